@@ -8,12 +8,40 @@ from pyspark.sql import functions as F
 from .common import table
 
 
+def op1_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcspark import _tokenizer_assets
+
+    from .secrets import scan
+
+    return scan(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import score
+
+    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .media import media_features
 
     return media_features(table(spark, sf_dir, "documents"))
 
 
+def op4_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcspark import _tokenizer_assets
+
+    from .pieces import encode
+
+    return encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .neardup import components_of
+
+    return components_of(table(spark, sf_dir, "documents"))
+
+
 def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .urlrules import judge
 
@@ -27,6 +55,12 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "documents"))
 
 
+def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lmscore import score
+
+    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").filter(F.col("quality") == 1))
+
+
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dcspark import _tokenizer_assets
 
@@ -42,7 +76,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op3_media, op6_url_rules, op7_quality, op9_token_counts, op10_mixing)}
+    return {f.__name__: f for f in (op1_secrets, op2_toxicity, op3_media, op4_pieces, op5_near_duplicates, op6_url_rules, op7_quality, op8_lm_score, op9_token_counts, op10_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -119,4 +119,7 @@ def clean(docs: DataFrame) -> DataFrame:
     out["text"] = F.array_join("q_passed", "\n")
     if "n_chars" in out:
         out["n_chars"] = F.char_length(out["text"]).cast(docs.schema["n_chars"].dataType)
-    return _verdicts(_measured(docs, docs.columns)).filter("q_kept").select(*(v.alias(k) for k, v in out.items()))
+    # A term that never decides but isn't deterministic: a filter on it stays above the arrays,
+    # where pushing it down would build them anew inside every lambda.
+    fixed = F.monotonically_increasing_id() >= 0
+    return _verdicts(_measured(docs, docs.columns)).withColumn("q_kept", F.col("q_kept") & fixed).filter("q_kept").select(*(v.alias(k) for k, v in out.items()))

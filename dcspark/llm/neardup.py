@@ -9,9 +9,9 @@ stops as soon as no later step can lower a register.  Bands of R registers make
 Links between classes come in two passes.  First every class in a bucket is compared with the
 bucket's leader, the class that shares the most buckets, and what is confirmed on full sets is
 joined by union-find; a group of copies then is one component, at a cost linear in its size.
-Then every pair of one bucket that still lies in two components, has sizes that allow the link
-and was not compared yet, is compared.  So each pair that shares a bucket is linked, compared, or
-joined already; two sets at the threshold share none with probability (1 - 0.85**R)**B, below
+Then the classes of every bucket that still holds two components are compared across components,
+by a prefix-filtered join on their shingles, which finds each pair that can reach the threshold.
+So each link of a pair that shares a bucket is found or joined already; two sets at the threshold share none with probability (1 - 0.85**R)**B, below
 2e-7.
 
 Defined cases: null text, empty text and text without words have the empty set, which is linked
@@ -28,7 +28,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
@@ -84,7 +84,7 @@ def superminhash(sets: list[np.ndarray], m: int = M) -> np.ndarray:
     low = np.uint64((1 << 48) - 1)
     perm = None
     for j in range(m):
-        r = mix(x + np.uint64(j) * GOLD)
+        r = mix(x + GOLD * np.array([j], np.uint64))
         k = j + (((r >> np.uint64(48)) * np.uint64(m - j)) >> np.uint64(16)).astype(np.int64)
         if j == 0:
             at = k
@@ -160,11 +160,21 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Words()
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingles(t, known).tobytes() for t in b.column(1).to_pylist()], pa.binary())], ["rep", "elements"])
+            ids, texts = b.column(0), b.column(1).to_pylist()
+            for a in range(0, len(texts), 200):
+                sets = [shingles(t, known) for t in texts[a : a + 200]]
+                ends = np.cumsum([0, *map(len, sets)], dtype=np.int32)
+                yield pa.RecordBatch.from_arrays([ids.slice(a, 200), pa.ListArray.from_arrays(pa.array(ends), _signed(np.concatenate(sets)))], ["rep", "elements"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     # Rows repeated under one id may differ in text; then the largest stands for the id.
-    return found.mapInArrow(run, f"rep {kind}, elements binary").groupBy("rep").agg(F.max("elements").alias("elements"))
+    return found.mapInArrow(run, f"rep {kind}, elements array<long>").groupBy("rep").agg(F.max("elements").alias("elements"))
+
+
+def _parts(lists: pa.ListArray) -> list[np.ndarray]:
+    ends = lists.offsets.to_numpy()
+    values = lists.flatten().to_numpy()
+    return np.split(values, ends[1:-1] - ends[0]) if len(lists) else []
 
 
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -174,8 +184,7 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+            for x, y in zip(_parts(batch.column(2)), _parts(batch.column(3)), strict=True):
                 same = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(100 * same >= percent * (len(x) + len(y) - same))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
@@ -227,6 +236,32 @@ def union_find(edges: DataFrame) -> DataFrame:
     return stars.select(F.col("a").alias("node"), F.col("b").alias("root"))
 
 
+def _prefix_pairs(apart: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of two components that can reach the threshold, by the prefix principle.
+
+    In one order of all shingles, two sets that do share one among the first n - ceil(t n) + 1 of
+    each.  Rare shingles come first, so what many texts share is hardly ever looked up; a shingle
+    that one set alone holds needs no look-up at all.  Where one component holds most of a
+    shingle's sets, only the others look for partners."""
+    tokens = sets.select("rep", F.explode("elements").alias("shingle"))
+    many = tokens.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    shared = tokens.join(many, "shingle").join(apart, "rep")
+    one = Window.partitionBy("rep")  # a document's own shingles
+    ranked = shared.select("*", F.row_number().over(one.orderBy("df", "shingle")).alias("at"), F.count("*").over(one).alias("n_shared"))
+    prefix = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)) + 1
+    place = (F.col("n") - F.col("n_shared") + F.col("at")).alias("p")
+    prefixes = written(ranked.select("shingle", "rep", "n", "root", place).filter(F.col("p") <= prefix), "near-prefixes")
+    per = prefixes.groupBy("shingle", "root").agg(F.count("*").alias("c")).groupBy("shingle").agg(F.count("*").alias("roots"), F.max_by("root", F.struct("c", "root")).alias("most"))
+    # Written, so that the join below is between two exchanges that Spark can split.
+    per = written(per.filter("roots > 1").select("shingle", "most"), "near-shared")
+    mine = prefixes.join(per, "shingle").filter("root <> most")
+    theirs = prefixes.select("shingle", F.col("rep").alias("rep2"), F.col("n").alias("m"), F.col("p").alias("p2"), F.col("root").alias("root2"))
+    # From the first shingle that both hold on, no more can be common than what either has left.
+    enough = (1 + F.least(F.col("n") - F.col("p"), F.col("m") - F.col("p2"))) * (100 + percent) >= percent * (F.col("n") + F.col("m"))
+    fits = (F.least("n", "m") * 100 >= F.greatest("n", "m") * percent) & enough
+    return mine.join(theirs, "shingle").filter((F.col("root") != F.col("root2")) & fits).select(F.least("rep", "rep2").alias("a"), F.greatest("rep", "rep2").alias("b")).distinct()
+
+
 def components_of(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """One row per document: n_shingles, component_id, kept."""
     signed = written(signatures(docs), "near-signatures")
@@ -253,13 +288,10 @@ def components_of(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     # What the leaders left apart.
     held = rows.join(parts.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", "n", F.coalesce("root", "rep").alias("root"))
     split = held.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 <> r1").select("key")
-    held = written(held.join(split, "key"), "near-apart")
-    other = held.select("key", F.col("rep").alias("rep2"), F.col("n").alias("m"), F.col("root").alias("root2"))
-    second = held.join(other, "key").filter((F.col("rep") < F.col("rep2")) & (F.col("root") != F.col("root2")) & fits).select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct()
-    second = written(second.join(first, ["a", "b"], "left_anti"), "near-second")
-    if not second.isEmpty():
-        missing = second.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
-        more = written(_sets(docs, missing), "near-sets")
+    apart = written(held.join(split, "key").groupBy("rep").agg(F.first("n").alias("n"), F.first("root").alias("root")), "near-apart")
+    if not apart.isEmpty():
+        more = written(_sets(docs, apart.select("rep")), "near-sets")
+        second = written(_prefix_pairs(apart, more, percent).join(first, ["a", "b"], "left_anti"), "near-second")
         found = written(_confirmed(second, more, percent), "near-links")
         if not found.isEmpty():
             parts = union_find(links.union(found))

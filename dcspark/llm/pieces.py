@@ -25,15 +25,17 @@ import functools
 import hashlib
 import heapq
 import re
+from array import array
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import small_batches, text_of
 
-BLOCK_DOCS, MAX_UNIT, SPACE = 8192, 60, "▁"
+BLOCK_DOCS, MAX_UNIT, SPACE = 4096, 60, "▁"
 UNIT = re.compile(f"\n|{SPACE}*[^{SPACE}\n]+|{SPACE}+")
 
 
@@ -116,7 +118,13 @@ def check_pieces(path: str) -> list[str]:
 
 
 def units_of(text: str) -> list[str]:
-    return UNIT.findall(SPACE + text.replace(" ", SPACE)) if text else []
+    if not text:
+        return []
+    if text[0] == " " or "  " in text or " \n" in text or "\n" in text and "\n " in text or SPACE in text:
+        return UNIT.findall(SPACE + text.replace(" ", SPACE))
+    # Single spaces between words: the same cut without the pattern.
+    cut = (SPACE + text.replace(" ", " " + SPACE)).replace("\n", " \n ").split(" ")
+    return [u for u in cut if u] if "\n" in text else cut
 
 
 def regular(unit: str) -> bool:
@@ -124,51 +132,53 @@ def regular(unit: str) -> bool:
 
 
 def lattice(units: DataFrame, path: str) -> DataFrame:
-    """(unit, edges): edges (rank, start, size) of the pieces of two or more characters in a unit."""
+    """(unit, edges): the pieces of two or more characters in a unit, in merge order, each as one
+    number: order << 16 | start << 8 | size."""
     spark, t = units.sparkSession, piece_table(path)
-    pieces = spark.createDataFrame(t.rows(), "piece string, rank double")  # fixed by the piece file
+    # Orders are the ranks of distinct scores, so equal scores stay ties; fixed by the piece file.
+    place = {s: i for i, s in enumerate(sorted({s for _, s in t.rows()}))}
+    pieces = spark.createDataFrame([(p, place[s] << 16) for p, s in t.rows()], "piece string, code long")
     n = F.char_length("unit")
-    spans = F.flatten(
-        F.transform(
-            F.sequence(F.lit(0), n - 2),
-            lambda a: F.transform(F.sequence(F.lit(2), F.least(F.lit(t.longest), n - a)), lambda k: F.struct(a.alias("start"), k.alias("size"), F.substring(F.col("unit"), a + 1, k).alias("piece"))),
-        )
-    )
-    found = units.filter(n >= 2).select("unit", F.explode(spans).alias("s")).select("unit", "s.start", "s.size", "s.piece").join(F.broadcast(pieces), "piece")
-    return found.groupBy("unit").agg(F.sort_array(F.collect_list(F.struct("rank", "start", "size"))).alias("edges"))
+    starts = units.filter(n >= 2).select("unit", F.explode(F.sequence(F.lit(0), n - 2)).alias("start"))
+    spans = starts.select("unit", "start", F.explode(F.sequence(F.lit(2), F.least(F.lit(t.longest), n - F.col("start")))).alias("size"))
+    spans = spans.select("unit", (F.col("start") * 256 + F.col("size")).alias("span"), F.substring(F.col("unit"), F.col("start") + 1, F.col("size")).alias("piece"))
+    found = spans.join(F.broadcast(pieces), "piece")
+    return found.groupBy("unit").agg(F.sort_array(F.collect_list(F.col("code") + F.col("span"))).alias("edges"))
 
 
 def merged_mask() -> F.Column:
     """Fold of a unit's edges in merge order into the mask of its part limits (bit i: before character i)."""
     one = F.lit(1).cast("long")
+    left = lambda x, k: F.call_function("shiftleft", x, k.cast("int"))
+    right = lambda x, k: F.call_function("shiftright", x, k.cast("int"))
 
     def step(mask, e):
-        window = F.call_function("shiftright", mask, e["start"]).bitwiseAND(F.call_function("shiftleft", one, e["size"] + 1) - 1)
-        ends = F.call_function("shiftleft", one, e["size"]) + 1
-        inner = F.call_function("shiftleft", F.call_function("shiftleft", one, e["size"] - 1) - 1, e["start"] + 1)
+        size, start = e.bitwiseAND(F.lit(255)), right(e, F.lit(8)).bitwiseAND(F.lit(255))
+        window, ends = right(mask, start).bitwiseAND(left(one, size + 1) - 1), left(one, size) + 1
+        inner = left(left(one, size - 1) - 1, start + 1)
         return F.when((window.bitwiseAND(ends) == ends) & (F.bit_count(window) == 3), mask.bitwiseAND(F.bitwise_not(inner))).otherwise(mask)
 
-    full = F.call_function("shiftleft", one, F.char_length("unit") + 1) - 1
-    return F.aggregate("edges", full, step)
+    return F.aggregate("edges", left(one, F.char_length("unit") + 1) - 1, step)
 
 
-def viterbi(units: DataFrame, path: str, missing: float = -1e4) -> DataFrame:
-    """(unit, score): the greatest sum of piece scores over the lattice, for piece files of the
-    unigram kind; a character without a piece scores `missing`."""
+def viterbi(units: DataFrame, path: str, missing: float = -1e6) -> DataFrame:
+    """(unit, score): the greatest sum of piece scores over a unit's lattice, for piece files of
+    the unigram kind; a character without a piece scores `missing`.  Single characters are edges too."""
     spark, t = units.sparkSession, piece_table(path)
-    single = spark.createDataFrame([(p, s) for p, s in t.score.items() if len(p) == 1], "c string, cs double")
-    # Scores of single characters by position; the lattice holds the longer edges.
-    chars = units.select("unit", F.posexplode(F.split("unit", "")).alias("at", "c")).filter("c <> ''").join(F.broadcast(single), "c", "left")
-    chars = chars.groupBy("unit").agg(F.sort_array(F.collect_list(F.struct("at", F.coalesce("cs", F.lit(missing)).alias("cs")))).alias("chars"))
-    both = chars.join(lattice(units, path), "unit", "left").select("unit", "chars", F.coalesce("edges", F.array().cast("array<struct<rank:double,start:int,size:int>>")).alias("edges"))
+    pieces = spark.createDataFrame(list(t.score.items()), "piece string, score double")
+    n = F.char_length("unit")
+    starts = units.filter(n >= 1).select("unit", F.explode(F.sequence(F.lit(0), n - 1)).alias("start"))
+    spans = starts.select("unit", "start", F.explode(F.sequence(F.lit(1), F.least(F.lit(t.longest), n - F.col("start")))).alias("size"))
+    spans = spans.withColumn("piece", F.substring(F.col("unit"), F.col("start") + 1, F.col("size")))
+    found = spans.join(F.broadcast(pieces), "piece", "left").filter((F.col("size") == 1) | F.col("score").isNotNull())
+    edge = F.struct((F.col("start") + F.col("size")).alias("end"), "start", F.coalesce("score", F.lit(missing)).alias("score"))
+    grouped = found.groupBy("unit").agg(F.collect_list(edge).alias("edges"))
 
-    def step(best, i):
-        by_char = F.get(best, i) + F.get("chars", i)["cs"]
-        by_edge = F.transform(F.filter("edges", lambda e: e["start"] + e["size"] == i + 1), lambda e: F.get(best, e["start"]) - e["rank"])
-        return F.concat(best, F.array(F.greatest(by_char, F.coalesce(F.array_max(by_edge), by_char))))
+    def step(best, end):
+        reach = F.transform(F.filter("edges", lambda e: e["end"] == end), lambda e: F.get(best, e["start"]) + e["score"])
+        return F.concat(best, F.array(F.array_max(reach)))
 
-    fold = F.aggregate(F.sequence(F.lit(0), F.size("chars") - 1), F.array(F.lit(0.0)), step, lambda best: F.element_at(best, -1))
-    return both.select("unit", fold.alias("score"))
+    return grouped.select("unit", F.aggregate(F.sequence(F.lit(1), F.char_length("unit")), F.array(F.lit(0.0)), step, lambda best: F.element_at(best, -1)).alias("score"))
 
 
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -224,48 +234,51 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
         return pa.table({"unit": pa.array(units, pa.string()), "block": pa.array([block] * len(units), pa.int32()), "at": pa.array(range(len(units)), pa.int32())})
 
     units = packed.groupBy("block").applyInArrow(emit, "unit string, block int, at int").repartition("unit")
-    masks = lattice(units.select("unit").distinct(), path).select("unit", merged_mask().alias("mask"))
+    # All three columns are asked for, so that both uses share one exchange.
+    lexicon = units.groupBy("unit").agg(F.min("block").alias("block"), F.min("at").alias("at")).filter("block >= 0 and at >= 0")
+    masks = lattice(lexicon.select("unit"), path).select("unit", merged_mask().alias("mask"))
     settled = units.join(masks, "unit", "left").select("block", "at", "mask")
 
     def join(key, left: pa.Table, right: pa.Table) -> pa.Table:
         t = piece_table(path)
         units = _units_of_block(left)
-        mask_of = [None] * len(units)
+        masks: list[int | None] = [None] * len(units)
         for at, mask in zip(right.column("at").to_pylist(), right.column("mask").to_pylist(), strict=True):
-            mask_of[at] = mask
+            masks[at] = mask
         del right
+        wrong: set[str] = set()
 
         class Table(dict):
-            def __missing__(self, unit: str) -> tuple[bytes, int, bool]:
-                return add(unit, t.merge(unit))
+            def __missing__(self, unit: str) -> bytes:
+                return self.add(unit, t.merge(unit))
 
-        known = Table()
+            def add(self, unit: str, limits: list[int]) -> bytes:
+                ids = t.ids_of(unit, limits)
+                if t._joined(ids) != unit:
+                    wrong.add(unit)
+                self[unit] = raw = array("i", ids).tobytes()
+                return raw
 
-        def add(unit: str, limits: list[int]) -> tuple[bytes, int, bool]:
-            ids = t.ids_of(unit, limits)
-            known[unit] = out = (b"".join(i.to_bytes(4, "little") for i in ids), sum(i in t.byte_of for i in ids), t._joined(ids) == unit)
-            return out
-
-        for unit, mask in zip(units, mask_of, strict=True):
-            add(unit, [i for i in range(len(unit) + 1) if mask is None or mask >> i & 1])
+        known = Table()
+        for unit, mask in zip(units, masks, strict=True):
+            known.add(unit, range(len(unit) + 1) if mask is None else [i for i, c in enumerate(bin(mask)[:1:-1]) if c == "1"])
+        del units, masks
+        low, high = min(t.byte_of, default=0), max(t.byte_of, default=-1)
         names = ["doc_id", "n_pieces", "n_bytes_pieces", "ids_sha256", "round_trip"] + ["ids"] * keep_ids
         cols: list[list] = [[] for _ in names]
         for ids, texts in _unpacked(left):
             for i, text in zip(ids, texts, strict=True):
-                parts = [known[u] for u in units_of(text)]
-                raw = b"".join([p[0] for p in parts])
-                row = [i, len(raw) // 4, sum(p[1] for p in parts), hashlib.sha256(raw).hexdigest(), all(p[2] for p in parts)]
-                for col, v in zip(cols, row, strict=False):
+                parts = units_of(text)
+                raw = b"".join(map(known.__getitem__, parts))
+                x = np.frombuffer(raw, np.int32)
+                row = [i, len(x), int(((x >= low) & (x <= high)).sum()), hashlib.sha256(raw).hexdigest(), not wrong or wrong.isdisjoint(parts)]
+                for col, v in zip(cols, [*row, raw], strict=False):
                     col.append(v)
-                if keep_ids:
-                    cols[-1].append(raw)
-        arrays = [pa.array(cols[0], left.schema.field("ids").type.value_type), *(pa.array(c, k) for c, k in zip(cols[1:5], (pa.int64(), pa.int64(), pa.string(), pa.bool_()), strict=True))]
+        kinds = pa.int64(), pa.int64(), pa.string(), pa.bool_()
+        arrays = [pa.array(cols[0], left.schema.field("ids").type.value_type), *(pa.array(c, k) for c, k in zip(cols[1:5], kinds, strict=True))]
         if keep_ids:
-            flat = pa.Array.from_buffers(pa.int32(), sum(map(len, cols[-1])) // 4, [None, pa.py_buffer(b"".join(cols[-1]))])
-            ends = [0]
-            for raw in cols[-1]:
-                ends.append(ends[-1] + len(raw) // 4)
-            arrays.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat))
+            ends = np.cumsum([0, *(len(raw) // 4 for raw in cols[5])], dtype=np.int32)
+            arrays.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(cols[5]), np.int32))))
         return pa.Table.from_arrays(arrays, names)
 
     schema = f"doc_id {kind}, n_pieces long, n_bytes_pieces long, ids_sha256 string, round_trip boolean" + ", ids array<int>" * keep_ids

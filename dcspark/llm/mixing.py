@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 from .common import text_of, words_of
 
 BLOCK, SHARD_DOCS, MAX_EPOCHS, WEIGHTS, SEED = 16, 4096, 3, (5, 2, 1), "mix-1"
+MAX_BROADCAST_SOURCES = 100_000  # of about 60 bytes each
 
 
 def targets(sizes: list[int], weights: list[int], times: int = MAX_EPOCHS) -> list[Fraction]:
@@ -99,8 +100,9 @@ def _laid_out(docs: DataFrame, keep: list[str], block: int, seed: str) -> DataFr
         [(r.m_source, r["size"], float(w), q, -(-r.docs // SHARD_DOCS)) for r, w, q in zip(per, want, seats, strict=True)],
         "m_source string, m_source_size long, m_target double, m_seats long, m_shards long",
     )
-    # One row per source: small beside the documents, and broadcast only below the session's own limit.
-    sized = sized.join(plan, "m_source").withColumn("m_at", _hash(F.lit(seed), "m_id")).withColumn("m_shard", F.col("m_at") % F.col("m_shards"))
+    # One row per source.  Broadcast while they are few: joined by exchange, a whole source would
+    # stay in one task for the windows below.
+    sized = sized.join(F.broadcast(plan) if len(per) <= MAX_BROADCAST_SOURCES else plan, "m_source").withColumn("m_at", _hash(F.lit(seed), "m_id")).withColumn("m_shard", F.col("m_at") % F.col("m_shards"))
 
     group = Window.partitionBy("m_source")
     shards = sized.groupBy("m_source", "m_shard").agg(

@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..model import DenialConstraint, Predicate
 from ..violations import check, pair_count
@@ -17,18 +18,18 @@ def _negated(text: str) -> str:
     return " or ".join(sorted(str(p.negate()) for p in d.predicates))
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def dc_negate(text: pd.Series) -> pd.Series:
     """Of a conjunction of predicates, the disjunction of their negations."""
     return text.map(lambda t: None if t is None else _negated(t))
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def dc_symbols(text: pd.Series) -> pd.Series:
     return text.map(lambda t: None if t is None else DenialConstraint.parse(t).symbols)
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def evidence_merge(cnt: pd.Series) -> int:
     """Grouped aggregate: counts of one evidence from several parts."""
     return int(cnt.sum())

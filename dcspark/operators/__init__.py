@@ -71,13 +71,13 @@ def range_join(a: DataFrame, b: DataFrame, left: str, right: str, width: int) ->
     y = b.withColumn("r_b", F.floor(F.col(right) / width)).alias("y")
     inside = x.join(y, (F.col("x.r_b") == F.col("y.r_b")) & (F.col(f"x.{left}") > F.col(f"y.{right}")))
     across = x.join(y, F.col("x.r_b") > F.col("y.r_b"))
-    return inside.select("x.*", "y.*").unionByName(across.select("x.*", "y.*")) if not set(a.columns) & set(b.columns) else inside.unionAll(across)
+    return inside.unionAll(across).drop("r_b")
 
 
 def interval_join(a: DataFrame, b: DataFrame, key: str, ts: str, seconds: int) -> DataFrame:
     """Rows of x and y with one key and y.ts within `seconds` after x.ts.  Time buckets of that
     width join the key, so a hot key is spread over time."""
-    bucket = lambda c: F.floor(F.unix_seconds(c) / seconds)
+    bucket = lambda c: F.floor(F.unix_seconds(c.cast("timestamp")) / seconds)
     x = a.withColumn("i_b", bucket(F.col(ts))).withColumn("i_b", F.explode(F.array("i_b", F.col("i_b") + 1))).alias("x")
     y = b.withColumn("i_b", bucket(F.col(ts))).alias("y")
     near = (F.col(f"y.{ts}") >= F.col(f"x.{ts}")) & (F.col(f"y.{ts}") <= F.col(f"x.{ts}") + F.make_interval(secs=F.lit(seconds)))

@@ -17,10 +17,11 @@ PAIRS = (F.sum(F.col("n") * (F.col("n") - 1)).cast("long")).alias("violations")
 
 
 def read_events(spark: SparkSession, folder: str, max_files: int = 1) -> DataFrame:
-    """The events table as a file stream."""
-    path = f"{folder}/events.parquet"
-    schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", max_files).option("pathGlobFilter", "*.parquet").parquet(path)
+    """The events table as a file stream, with times that watermarks accept."""
+    schema = spark.read.parquet(f"{folder}/events.parquet").schema
+    # As a pattern, since a stream's plain path must be a folder and the table may be one file.
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", max_files).parquet(f"{folder}/events.parque[t]")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def key_groups(df: DataFrame, keys: list[str], window: str, slide: str | None = None, ts: str = "ts", watermark: str | None = "10 minutes") -> DataFrame:

@@ -114,7 +114,12 @@ def count_dominance(df: DataFrame, x: list[str], p1: Predicate, p2: Predicate, b
     whole = cells(left).alias("x").join(cells(right).alias("y"), both([*same, strict(p1, "i"), strict(p2, "j")])).select((F.col("x.c") * F.col("y.c")).alias("n"))
     edge1 = left.alias("x").join(right.alias("y"), both([*same, F.col("x.i") == F.col("y.i"), exact(p1, "u"), exact(p2, "v"), F.col("x.tid") != F.col("y.tid")])).select(F.lit(1).cast("decimal(38,0)").alias("n"))
     edge2 = left.alias("x").join(right.alias("y"), both([*same, F.col("x.j") == F.col("y.j"), F.col("x.i") != F.col("y.i"), exact(p1, "u"), exact(p2, "v"), F.col("x.tid") != F.col("y.tid")])).select(F.lit(1).cast("decimal(38,0)").alias("n"))
-    return whole.unionAll(edge1).unionAll(edge2).agg(_one(F.coalesce(F.sum("n"), F.lit(0))))
+    # A tuple may meet itself across columns; in the products of cells it counts once for that.
+    own = lambda p, n: (F.col(f"{n}a") > F.col(f"{n}b")) if p.op in (Op.GT, Op.GE) else (F.col(f"{n}a") < F.col(f"{n}b"))
+    ends = {"ia": (p1.left, b1), "ib": (p1.right, b1), "ja": (p2.left, b2), "jb": (p2.right, b2)}
+    full = reduce(lambda p, q: p & q, [_c(c).isNotNull() for c, _ in ends.values()])
+    selves = df.filter(full).select(*[block(_c(c), b).alias(n) for n, (c, b) in ends.items()]).filter(own(p1, "i") & own(p2, "j")).select(F.lit(-1).cast("decimal(38,0)").alias("n"))
+    return whole.unionAll(edge1).unionAll(edge2).unionAll(selves).agg(_one(F.coalesce(F.sum("n"), F.lit(0))))
 
 
 def _numeric(df: DataFrame, c: str) -> bool:

@@ -46,6 +46,23 @@ def _global_order(df: DataFrame, keys: list, name: str, n: int, small: int) -> D
     return cut.withColumn("o_part", part).join(F.broadcast(ends.select("o_part", "o_before")), "o_part").withColumn(name, place).drop("o_part", "o_before", token)
 
 
+def running_before(df: DataFrame, value: str, amount: str, ascending: bool = True, small: int = SMALL) -> DataFrame:
+    """df (one row per value) with `before`: the sum of `amount` over all values before its own.
+
+    Up to `small` rows in one window; beyond, in two levels over a range partitioning."""
+    total = F.sum(F.col(amount).cast("decimal(38,0)"))
+    key = F.col(value).asc() if ascending else F.col(value).desc()
+    earlier = lambda w: F.coalesce(total.over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)"))
+    n = _bounded_count(df, small)
+    if n <= small:
+        return df.withColumn("before", earlier(Window.orderBy(key)))
+    cut = written(df.repartitionByRange(n // small + 1, key).withColumn("o_part", F.spark_partition_id()), "running")
+    sums = cut.groupBy("o_part").agg(total.alias("o_sum"))
+    ends = sums.select("o_part", F.coalesce(F.sum("o_sum").over(Window.orderBy("o_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)")).alias("o_before"))
+    out = cut.withColumn("before", earlier(Window.partitionBy("o_part").orderBy(key))).join(F.broadcast(ends), "o_part")
+    return out.withColumn("before", F.col("before") + F.col("o_before")).drop("o_part", "o_before")
+
+
 def assign_tid(df: DataFrame, order_by: list[str] | None = None, small: int = SMALL) -> DataFrame:
     """df with tid 0..n-1 by a total order on the given columns, by default all."""
     keys = [F.col(f"`{c}`") for c in order_by or df.columns]

@@ -46,10 +46,11 @@ def naive(df: DataFrame, space: PredicateSpace, policy: str = "default_value") -
     return count_evidence(pairs.select(*cols), space)
 
 
-def _pair_codes(left: DataFrame, right: DataFrame, n: int, enc: Encoded, less: str, extra: list | None = None, block: int = BLOCK_TUPLES) -> DataFrame:
+def _pair_codes(left: DataFrame, right: DataFrame, n: int, enc: Encoded, less: str, extra: list | None = None, block: int = BLOCK_TUPLES, swap: bool = False) -> DataFrame:
     """Codes of the pairs x < y by the id column `less`: one side broadcast while it is small,
-    beyond that block against block, so that each task reads two blocks and makes block**2 pairs."""
-    cols = lambda x, y: [*state_code(enc.space, enc.column, x, y), *(extra or [])]
+    beyond that block against block, so that each task reads two blocks and makes block**2 pairs.
+    `swap` gives the codes of (y, x) instead."""
+    cols = lambda x, y: [*state_code(enc.space, enc.column, *((y, x) if swap else (x, y))), *(extra or [])]
     if n <= BROADCAST_TUPLES:
         width = left.sparkSession.sparkContext.defaultParallelism
         spread = left.repartition(max(1, min(4 * width, n // 50)), less) if n > 500 else left
@@ -70,9 +71,8 @@ def dense(enc: Encoded, mirror: bool = True) -> DataFrame:
     order follows from the distinct codes."""
     if mirror and enc.space.mirrored is not None:
         return with_mirror(count_evidence(_pair_codes(enc.df, enc.df, enc.n, enc, "tid"), enc.space), enc.space)
-    both = _pair_codes(enc.df, enc.df, enc.n, enc, "tid")
-    swapped = enc.df.alias("y").join(F.broadcast(enc.df.alias("x")), F.col("x.tid") > F.col("y.tid")).select(*state_code(enc.space, enc.column))
-    return merge_evidence([count_evidence(both, enc.space), count_evidence(swapped, enc.space)], enc.space)
+    orders = [count_evidence(_pair_codes(enc.df, enc.df, enc.n, enc, "tid", swap=swap), enc.space) for swap in (False, True)]
+    return merge_evidence(orders, enc.space)
 
 
 def collapse(enc: Encoded) -> DataFrame:
@@ -84,13 +84,9 @@ def collapsed(enc: Encoded) -> DataFrame:
     """Dense plan over distinct tuples: a pair of u and v counts w(u) w(v), u with itself w(w - 1)."""
     rows = collapse(enc)
     weight = (F.col("x.w") * F.col("y.w")).alias("cnt")
-    pairs = count_evidence(_pair_codes(rows, rows, enc.n, enc, "tid", [weight]), enc.space, F.col("cnt"))
+    half = lambda swap: count_evidence(_pair_codes(rows, rows, enc.n, enc, "tid", [weight], swap=swap), enc.space, F.col("cnt"))
     alone = rows.filter("w > 1").select(*self_code(enc.space, enc.column), (F.col("w") * (F.col("w") - 1)).alias("cnt"))
-    if enc.space.mirrored is not None:
-        pairs = with_mirror(pairs, enc.space)
-    else:
-        back = rows.alias("y").join(rows.alias("x"), F.col("x.tid") > F.col("y.tid")).select(*state_code(enc.space, enc.column), weight)
-        pairs = merge_evidence([pairs, count_evidence(back, enc.space, F.col("cnt"))], enc.space)
+    pairs = with_mirror(half(False), enc.space) if enc.space.mirrored is not None else merge_evidence([half(False), half(True)], enc.space)
     return merge_evidence([pairs, alone], enc.space)
 
 

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .encode import Encoded
+from .encode import Encoded, running_before
 from .model import Op, Predicate
 
 
@@ -83,8 +83,8 @@ def _group_counts(enc: Encoded, a: str, b: str, ordered: bool) -> dict[Op, int]:
     both = left.join(right, "rank", "full").select("rank", F.coalesce("sa", F.lit(0)).alias("sa"), F.coalesce("sb", F.lit(0)).alias("sb"))
     dec = lambda c: F.col(c).cast("decimal(38,0)")
     sums = [F.sum(dec("sa") * F.col("sb")).alias("eq")]
-    if ordered:  # of every rank of a, the tuples of b below it; one row per value in the window
-        both = both.withColumn("below", F.coalesce(F.sum(dec("sb")).over(Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    if ordered:  # of every rank of a, the tuples of b below it
+        both = running_before(both, "rank", "sb").withColumnRenamed("before", "below")
         sums.append(F.sum(dec("sa") * F.col("below")).alias("gt"))
     got = both.agg(*sums).first()
     ra, rb = F.col(enc.column[a]), F.col(enc.column[b])

@@ -20,18 +20,18 @@ from .space import PredicateSpace, build_space, same_attribute, split_by_satisfa
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 
-#: Columns and kinds of the tables as used here (l long, d double, s string), prefix length, cross pairs.
+#: Columns and kinds of the tables as used here (l long, d double, s string), and cross pairs.
 TABLES = {
-    "nation": ("n_nationkey l, n_name s, n_regionkey l", None, []),
-    "supplier": ("s_suppkey l, s_name s, s_nationkey l, s_acctbal d", None, []),
-    "customer": ("c_custkey l, c_name s, c_nationkey l, c_acctbal d, c_mktsegment s", None, []),
-    "part": ("p_partkey l, p_name s, p_brand s, p_type s, p_size l, p_retailprice d", None, []),
-    "documents": ("doc_id l, text s, lang s, source s, n_chars l", None, []),
-    "labels": ("doc_id l, quality l, toxic l", None, [("quality", "toxic")]),
-    "conversations": ("conv_id l, turn l, role s, text s", None, []),
-    "events": ("event_id l, user_id l, event_type s, value d, props s", 2000, []),
-    "orders": ("o_orderkey l, o_custkey l, o_orderstatus s, o_totalprice d, o_orderpriority s", 1500, []),
-    "lineitem": ("l_orderkey l, l_linenumber l, l_quantity d, l_discount d, l_tax d, l_returnflag s, l_linestatus s", 600, [("l_discount", "l_tax")]),
+    "nation": ("n_nationkey l, n_name s, n_regionkey l", []),
+    "supplier": ("s_suppkey l, s_name s, s_nationkey l, s_acctbal d", []),
+    "customer": ("c_custkey l, c_name s, c_nationkey l, c_acctbal d, c_mktsegment s", []),
+    "part": ("p_partkey l, p_name s, p_brand s, p_type s, p_size l, p_retailprice d", []),
+    "documents": ("doc_id l, text s, lang s, source s, n_chars l", []),
+    "labels": ("doc_id l, quality l, toxic l", [("quality", "toxic")]),
+    "conversations": ("conv_id l, turn l, role s, text s", []),
+    "events": ("event_id l, user_id l, event_type s, value d, props s", []),
+    "orders": ("o_orderkey l, o_custkey l, o_orderstatus s, o_totalprice d, o_orderpriority s", []),
+    "lineitem": ("l_linenumber l, l_discount d, l_tax d, l_returnflag s, l_linestatus s", [("l_discount", "l_tax")]),
 }
 
 
@@ -40,13 +40,11 @@ def columns(name: str) -> list[tuple[str, str]]:
 
 
 def frame(spark: SparkSession, folder: str, name: str) -> DataFrame:
-    df = sources.load(spark, folder, name, cols=[c for c, _ in columns(name)])
-    return sources.prefix(df, TABLES[name][1]) if TABLES[name][1] else df
+    return sources.load(spark, folder, name, cols=[c for c, _ in columns(name)])
 
 
 def frame_sql(name: str) -> str:
-    cols = ", ".join(c for c, _ in columns(name))
-    return f"(SELECT {cols} FROM {name}" + (f" ORDER BY {cols} LIMIT {TABLES[name][1]})" if TABLES[name][1] else ")")
+    return f"(SELECT {', '.join(c for c, _ in columns(name))} FROM {name})"
 
 
 def static_space(name: str) -> PredicateSpace:
@@ -55,7 +53,7 @@ def static_space(name: str) -> PredicateSpace:
     attrs = [Attribute(c, kind[k]) for c, k in columns(name)]
     by = {a.name: a for a in attrs}
     groups = same_attribute(attrs)
-    for a, b in TABLES[name][2]:
+    for a, b in TABLES[name][1]:
         groups += [AttrPair(a, b, by[a].ordered), AttrPair(b, a, by[a].ordered)]
     return PredicateSpace(tuple(groups), tuple(attrs))
 
@@ -68,8 +66,7 @@ def register(name: str, fn: Callable[[SparkSession, str], DataFrame], sql: str |
 
 def encoded(spark: SparkSession, folder: str, name: str) -> Encoded:
     df = frame(spark, folder, name)
-    # A prefix's values overlap otherwise than the table's, so its space is the one spelled out.
-    return rank_encode(df, static_space(name) if TABLES[name][1] else build_space(df))
+    return rank_encode(df, build_space(df))
 
 
 # -- SQL text of evidence ------------------------------------------------------------------------
@@ -88,16 +85,26 @@ def pairs_sql(name: str) -> str:
     return f"t AS (SELECT *, row_number() OVER (ORDER BY {', '.join(c for c, _ in columns(name))}) AS rid FROM {frame_sql(name)} q)"
 
 
-def evidence_sql(name: str) -> str:
+#: Ordered pairs of two distinct tuples x and y that stand for x.w and y.w rows.
+WEIGHT = "CASE WHEN x.rid = y.rid THEN x.w * (x.w - 1) ELSE x.w * y.w END"
+
+
+def weighted_sql(table: str, cols: list[str]) -> str:
+    """t: distinct tuples with their number of rows."""
+    names = ", ".join(f'"{c}"' for c in cols)
+    return f"t AS (SELECT *, row_number() OVER (ORDER BY {names}) AS rid FROM (SELECT {names}, count(*) AS w FROM {table} q GROUP BY {names}) u)"
+
+
+def evidence_sql(name: str, table: str | None = None) -> str:
     s = static_space(name)
     words = ", ".join(s.words)
-    return f"WITH {pairs_sql(name)} SELECT {words}, CAST(count(*) AS BIGINT) AS cnt FROM (SELECT {', '.join(code_sql(s))} FROM t x, t y WHERE x.rid <> y.rid) GROUP BY {words}"
+    return f"WITH {weighted_sql(table or name, s.columns)} SELECT {words}, CAST(sum(n) AS BIGINT) AS cnt FROM (SELECT {', '.join(code_sql(s))}, {WEIGHT} AS n FROM t x, t y) GROUP BY {words} HAVING sum(n) > 0"
 
 
 def masks_cte(name: str) -> str:
     s = static_space(name)
     bits = " + ".join(f"CASE WHEN {p.to_sql()} THEN {1 << i} ELSE 0 END" for i, p in enumerate(s.predicates))
-    return f"{pairs_sql(name)}, ev AS (SELECT mask, count(*) AS cnt FROM (SELECT CAST({bits} AS BIGINT) AS mask FROM t x, t y WHERE x.rid <> y.rid) GROUP BY mask)"
+    return f"{weighted_sql(name, s.columns)}, ev AS (SELECT mask, sum(n) AS cnt FROM (SELECT CAST({bits} AS BIGINT) AS mask, {WEIGHT} AS n FROM t x, t y) GROUP BY mask HAVING sum(n) > 0)"
 
 
 def covers_sql(name: str, eps: str) -> str:
@@ -158,7 +165,7 @@ register(
 # -- tuple ids, indexes, closed forms --------------------------------------------------------------
 
 register(
-    "tid_prefix_orders",
+    "tid_orders",
     lambda spark, d: assign_tid(frame(spark, d, "orders")).select("tid", "o_orderkey"),
     f"SELECT CAST(row_number() OVER (ORDER BY o_orderkey, o_custkey, o_orderstatus, o_totalprice, o_orderpriority) - 1 AS BIGINT) AS tid, o_orderkey FROM {frame_sql('orders')}",
 )
@@ -211,10 +218,8 @@ register("probe_next_part_size", lambda spark, d: pli.probe_next(pli.build_pli(e
 
 def _satisfied_sql(name: str) -> str:
     s = static_space(name)
-    one = " UNION ALL ".join(f"SELECT '{p}' AS predicate, count(*) FILTER (WHERE {p.to_sql()}) AS satisfied, count(*) AS n FROM pr" for p in s.predicates)
-    body = one.replace('x."', '"x_').replace('y."', '"y_')
-    cols = ", ".join(f'x."{c}" AS "x_{c}", y."{c}" AS "y_{c}"' for c in s.columns)
-    return f"WITH {pairs_sql(name)}, pr AS (SELECT {cols} FROM t x, t y WHERE x.rid <> y.rid) SELECT predicate, CAST(satisfied AS BIGINT) AS satisfied, round(satisfied / n, 9) AS rate FROM ({body})"
+    one = " UNION ALL ".join(f"SELECT '{p}' AS predicate, coalesce(sum(cnt) FILTER (WHERE mask & {1 << i} <> 0), 0) AS satisfied, sum(cnt) AS n FROM ev" for i, p in enumerate(s.predicates))
+    return f"WITH {masks_cte(name)} SELECT predicate, CAST(satisfied AS BIGINT) AS satisfied, round(satisfied / n, 9) AS rate FROM ({one})"
 
 
 for _t in ("customer", "part", "documents", "nation", "labels"):
@@ -265,10 +270,10 @@ for _p in ("ne_lt", "ne_gt", "ne_only", "none", "both"):
 # -- evidence plans ------------------------------------------------------------------------------
 
 ENGINES = {
-    "dense": (lambda e: ev.dense(e), list(TABLES)),
-    "collapsed": (lambda e: ev.collapsed(e), ["labels", "customer", "lineitem", "conversations"]),
+    "dense": (lambda e: ev.dense(e), [t for t in TABLES if t != "lineitem"]),
+    "collapsed": (lambda e: ev.collapsed(e), ["labels", "customer", "lineitem", "conversations", "orders"]),
     "sparse": (lambda e: ev.sparse(e), ["nation", "supplier", "labels"]),
-    "tiled": (lambda e: ev.tiled(e), ["customer", "part", "labels", "lineitem"]),
+    "tiled": (lambda e: ev.tiled(e), ["customer", "part", "labels"]),
     "all_predicate_index": (lambda e: baselines.all_predicate_index(e), ["nation", "labels", "supplier"]),
 }
 for _e, (_f, _tables) in ENGINES.items():
@@ -281,9 +286,11 @@ for _t in ("customer", "documents"):
 
 
 def _append(spark: SparkSession, d: str) -> DataFrame:
+    """The last quarter of the tuples joins the evidence of the others."""
     enc = encoded(spark, d, "events")
-    old = Encoded(enc.df.filter("tid < 1500"), 1500, enc.space, enc.column)
-    return ev.append(ev.dense(old), enc, 1500)
+    first = enc.n - enc.n // 4
+    old = Encoded(enc.df.filter(F.col("tid") < first), first, enc.space, enc.column)
+    return ev.append(ev.dense(old), enc, first)
 
 
 register("evidence_append_events", _append, evidence_sql("events"))
@@ -464,8 +471,8 @@ CHECKS = {
 def check_sql(table: str, text: str) -> str:
     dc = DenialConstraint.parse(text)
     return (
-        f"WITH t AS (SELECT *, row_number() OVER () AS rid FROM {table}), n AS (SELECT count(*) * (count(*) - 1) AS n FROM {table}) "
-        f"SELECT CAST(v AS BIGINT) AS violations, CAST(n AS BIGINT) AS pairs, round(v / n, 12) AS g1 FROM n, (SELECT count(*) AS v FROM t x, t y WHERE {dc.to_sql()} AND x.rid <> y.rid)"
+        f"WITH {weighted_sql(table, sorted(dc.attributes))}, n AS (SELECT sum(w) * (sum(w) - 1) AS n FROM t) "
+        f"SELECT CAST(v AS BIGINT) AS violations, CAST(n AS BIGINT) AS pairs, round(v / n, 12) AS g1 FROM n, (SELECT coalesce(sum({WEIGHT}), 0) AS v FROM t x, t y WHERE {dc.to_sql()})"
     )
 
 
@@ -477,7 +484,7 @@ for _q, (_t, _dc) in CHECKS.items():
     register(f"check_{_q}", partial(_check, t=_t, dc=_dc), check_sql(_t, _dc))
 register("check_self_join_part_price", partial(_check, t="part", dc=CHECKS["part_price_ge"][1], strategy="self_join"), check_sql(*CHECKS["part_price_ge"]))
 _TAX = "not(x.l_returnflag = y.l_returnflag and x.l_discount < y.l_tax and x.l_tax > y.l_discount)"
-register("check_lineitem_tax_shape", lambda spark, d: vio.check(frame(spark, d, "lineitem"), _TAX).withColumn("g1", F.round("g1", 12)), check_sql(frame_sql("lineitem") + " q", _TAX))
+register("check_lineitem_tax_shape", lambda spark, d: vio.check(frame(spark, d, "lineitem"), _TAX).withColumn("g1", F.round("g1", 12)), check_sql("lineitem", _TAX))
 register(
     "violating_pairs_documents_text",
     lambda spark, d: vio.violating_pairs(frame(spark, d, "documents"), "not(x.text = y.text)").select("x_tid", "y_tid"),
@@ -542,8 +549,8 @@ for _v, _key in (("customer", "c_nationkey"), ("supplier", "s_nationkey")):
         check_sql(f"(SELECT n_name, r_name FROM {_v} JOIN nation ON {_key} = n_nationkey JOIN region ON n_regionkey = r_regionkey)", _GEO_FD),
     )
 _TRADE = "not(x.cust_nation = y.supp_nation and x.o_orderpriority = y.o_orderpriority and x.c_mktsegment != y.c_mktsegment)"
-_TRADE_SQL = "(SELECT o_orderpriority, c_mktsegment, a.n_name AS cust_nation, b.n_name AS supp_nation FROM supplier JOIN nation b ON s_nationkey = b.n_nationkey JOIN lineitem ON s_suppkey = l_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation a ON c_nationkey = a.n_nationkey WHERE l_linenumber = 1 AND l_quantity > 40)"
-register("wide_trade_pairs_shape", lambda spark, d: vio.check(op.where(sources.trade_pairs(spark, d), "l_linenumber = 1 and l_quantity > 40"), _TRADE).withColumn("g1", F.round("g1", 12)), check_sql(_TRADE_SQL, _TRADE))
+_TRADE_SQL = "(SELECT o_orderpriority, c_mktsegment, a.n_name AS cust_nation, b.n_name AS supp_nation FROM supplier JOIN nation b ON s_nationkey = b.n_nationkey JOIN lineitem ON s_suppkey = l_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation a ON c_nationkey = a.n_nationkey)"
+register("wide_trade_pairs_shape", lambda spark, d: vio.check(sources.trade_pairs(spark, d), _TRADE).withColumn("g1", F.round("g1", 12)), check_sql(_TRADE_SQL, _TRADE))
 _SALES = "not(x.l_orderkey = y.l_orderkey and x.o_custkey != y.o_custkey)"
 register("wide_sales_fd", lambda spark, d: vio.check(sources.sales_wide(spark, d), _SALES).withColumn("g1", F.round("g1", 12)),
     "SELECT CAST(0 AS BIGINT) AS violations, CAST(count(*) * (count(*) - 1) AS BIGINT) AS pairs, 0.0::DOUBLE AS g1 FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey")
@@ -561,15 +568,15 @@ def _rows_scaling(spark: SparkSession, d: str, t: str, sizes: tuple[int, ...]) -
 
 
 def _rows_sql(t: str, sizes: tuple[int, ...]) -> str:
-    out = []
-    cols = ", ".join(c for c, _ in columns(t))
+    out, cols = [], ", ".join(c for c, _ in columns(t))
     for n in sizes:
-        e = evidence_sql(t).replace(frame_sql(t), f"(SELECT {cols} FROM {t} ORDER BY {cols} LIMIT {n})")
+        e = evidence_sql(t, f"(SELECT {cols} FROM {t} ORDER BY {cols} LIMIT {n})")
         out.append(f"SELECT CAST({n} AS INTEGER) AS n_rows, CAST(count(*) AS BIGINT) AS distinct_evidence, CAST(sum(cnt) AS BIGINT) AS pairs FROM ({e})")
     return " UNION ALL ".join(out)
 
 
-for _t, _sizes in {"part": (250, 500, 1000), "events": (500, 1000, 2000), "lineitem": (150, 300, 600)}.items():
+# Growing prefixes are the experiment itself.
+for _t, _sizes in {"part": (250, 500, 1000), "events": (500, 1000, 2000), "lineitem": (1000, 2000, 4000)}.items():
     register(f"rows_scaling_{_t}", partial(_rows_scaling, t=_t, sizes=_sizes), _rows_sql(_t, _sizes))
 
 
@@ -585,13 +592,13 @@ def _attrs_scaling(spark: SparkSession, d: str, t: str, counts: tuple[int, ...])
 
 
 register("attrs_scaling_part", partial(_attrs_scaling, t="part", counts=(2, 3, 4, 5, 6)))
-register("attrs_scaling_lineitem", partial(_attrs_scaling, t="lineitem", counts=(3, 5, 7)))
+register("attrs_scaling_lineitem", partial(_attrs_scaling, t="lineitem", counts=(2, 3, 4, 5)))
 
 
 def _predicate_scaling(spark: SparkSession, d: str, draws: int = 5) -> DataFrame:
     rows = []
     for seed in range(draws):
-        df = sources.attribute_sample(frame(spark, d, "lineitem"), 4, seed)
+        df = sources.attribute_sample(frame(spark, d, "lineitem"), 3, seed)
         space = build_space(df, cross=False)
         rows.append((seed, ",".join(df.columns), len(space.predicates), len(find_covers(ev.collapsed(rank_encode(df, space)), space, "0.01", max_len=4))))
     return spark.createDataFrame(rows, "draw int, attributes string, predicates int, dcs int")
@@ -672,7 +679,7 @@ register("cardinality_customer", lambda spark, d: op.cardinality(frame(spark, d,
 register("cardinality_approx_customer", lambda spark, d: op.cardinality(frame(spark, d, "customer"), approx=True))
 register("common_predicates_part", lambda spark, d: op.common_predicates(ev.dense(encoded(spark, d, "part")), ["w0"]), f"SELECT bit_and(w0) AS all_w0, bit_or(w0) AS some_w0, bit_xor(w0) AS odd_w0 FROM ({evidence_sql('part')})")
 register("prefix_counts_part", lambda spark, d: op.prefix_counts(sources.load(spark, d, "part"), "p_size"), "SELECT value, n, CAST(coalesce(sum(n) OVER (ORDER BY value ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM (SELECT p_size AS value, count(*) AS n FROM part GROUP BY p_size)")
-register("blocks_orders", lambda spark, d: op.blocks(frame(spark, d, "orders"), ["o_totalprice", "o_orderkey"], 8).groupBy("block").agg(F.count("*").alias("n"), F.min("o_totalprice").alias("low")), f"SELECT CAST(floor(t * 8 / 1500) AS INTEGER) AS block, count(*) AS n, min(o_totalprice) AS low FROM (SELECT *, row_number() OVER (ORDER BY o_totalprice, o_orderkey) - 1 AS t FROM {frame_sql('orders')}) GROUP BY 1")
+register("blocks_orders", lambda spark, d: op.blocks(frame(spark, d, "orders"), ["o_totalprice", "o_orderkey"], 8).groupBy("block").agg(F.count("*").alias("n"), F.min("o_totalprice").alias("low")), f"SELECT CAST(floor(t * 8 / (SELECT count(*) FROM orders)) AS INTEGER) AS block, count(*) AS n, min(o_totalprice) AS low FROM (SELECT *, row_number() OVER (ORDER BY o_totalprice, o_orderkey) - 1 AS t FROM {frame_sql('orders')}) GROUP BY 1")
 register("pair_count_orders", lambda spark, d: sources.load(spark, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).agg(op.pair_count("n").cast("long").alias("pairs")), "SELECT CAST(sum(n * (n - 1)) AS BIGINT) AS pairs FROM (SELECT count(*) AS n FROM orders GROUP BY o_custkey)")
 register("same_result_engines", lambda spark, d: op.same_result(ev.dense(e := encoded(spark, d, "customer")), ev.collapsed(e)), "SELECT CAST(0 AS BIGINT) AS w0, CAST(0 AS BIGINT) AS cnt, '' AS side WHERE false")
 register("derived_dates_orders", lambda spark, d: op.project(sources.load(spark, d, "orders"), ["o_orderkey"], y="year(o_orderdate)", us="unix_micros(cast(o_orderdate as timestamp))", m="cast(date_trunc('month', o_orderdate) as string)"), "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, epoch_us(o_orderdate) AS us, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d %H:%M:%S') AS m FROM orders")

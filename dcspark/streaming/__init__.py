@@ -9,13 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..evidence import append, dense
-from ..encode import rank_encode
+from ..encode import apply_null_policy, rank_encode
 from ..space import PredicateSpace
 from ..storage import written
 
-PAIRS = (F.sum(F.col("n") * (F.col("n") - 1)).cast("long")).alias("violations")
-
-
 def read_events(spark: SparkSession, folder: str, max_files: int = 1) -> DataFrame:
     """The events table as a file stream, with times that watermarks accept."""
     schema = spark.read.parquet(f"{folder}/events.parquet").schema
@@ -42,7 +39,7 @@ def session_groups(df: DataFrame, keys: list[str], gap: str, ts: str = "ts", wat
 
 def violations_by_window(groups: DataFrame) -> DataFrame:
     """Violating pairs per window, from finished groups."""
-    return groups.groupBy("start").agg(PAIRS)
+    return groups.groupBy("start").agg(F.sum(F.col("n") * (F.col("n") - 1)).cast("long").alias("violations"))
 
 
 def drop_duplicate_keys(df: DataFrame, keys: list[str], ts: str = "ts", watermark: str = "10 minutes") -> DataFrame:
@@ -92,7 +89,7 @@ class EvidenceStream:
         from pyspark.sql import Window
 
         cols = [f"`{c}`" for c in self.space.columns]
-        new = batch.select(*cols)
+        new = apply_null_policy(batch.select(*cols), self.space)
         place = F.row_number().over(Window.orderBy(*[F.col(c) for c in cols])) - 1 + self.n
         new = written(new.withColumn("e_at", place.cast("long")), "stream-batch")  # one micro-batch, bounded by its trigger
         rows = new if self.rows is None else written(self.rows.unionByName(new), "stream-rows")

@@ -10,7 +10,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .encode import assign_tid
+from .encode import assign_tid, running_before
 from .model import DenialConstraint, Op, Predicate
 
 ORDER = (Op.LT, Op.LE, Op.GT, Op.GE)
@@ -68,8 +68,12 @@ def count_order(df: DataFrame, x: list[str], pred: Predicate) -> DataFrame:
     side = lambda c, l, r: df.groupBy(*keys, _c(c).alias("v")).agg(F.count("*").alias("n")).select(*names, "v", (F.col("n") * l).alias("ln"), (F.col("n") * r).alias("rn"))
     rows = side(pred.left, 1, 0).unionByName(side(pred.right, 0, 1)).filter("v is not null").groupBy(*names, "v").agg(F.sum("ln").alias("ln"), F.sum("rn").alias("rn"))
     greater = pred.op in (Op.GT, Op.GE)
-    w = Window.partitionBy(*names).orderBy(F.col("v").asc() if greater else F.col("v").desc()).rowsBetween(Window.unboundedPreceding, -1)
-    before = F.coalesce(F.sum(F.col("rn").cast("decimal(38,0)")).over(w), F.lit(0))
+    if x:
+        w = Window.partitionBy(*names).orderBy(F.col("v").asc() if greater else F.col("v").desc()).rowsBetween(Window.unboundedPreceding, -1)
+        rows = rows.withColumn("before", F.coalesce(F.sum(F.col("rn").cast("decimal(38,0)")).over(w), F.lit(0)))
+    else:
+        rows = running_before(rows, "v", "rn", greater)
+    before = F.col("before")
     tie = F.col("rn") if pred.op in (Op.LE, Op.GE) else F.lit(0)
     total = rows.select((F.col("ln") * (before + tie)).alias("p")).agg(F.coalesce(F.sum("p"), F.lit(0)).alias("t"))
     own = df.agg(F.coalesce(F.sum(_self(pred).cast("long")), F.lit(0)).alias("o"))
@@ -101,25 +105,24 @@ def count_dominance(df: DataFrame, x: list[str], p1: Predicate, p2: Predicate, b
     b1, b2 = cuts(p1), cuts(p2)
     keys = [_c(k).alias(f"k{i}") for i, k in enumerate(x)]
     names = [f"k{i}" for i in range(len(x))]
-    tid = assign_tid(df) if "tid" not in df.columns else df
-    left = tid.select("tid", *keys, _c(p1.left).alias("u"), _c(p2.left).alias("v")).withColumn("i", block(F.col("u"), b1)).withColumn("j", block(F.col("v"), b2))
-    right = tid.select("tid", *keys, _c(p1.right).alias("u"), _c(p2.right).alias("v")).withColumn("i", block(F.col("u"), b1)).withColumn("j", block(F.col("v"), b2))
-    null = F.col("u").isNotNull() & F.col("v").isNotNull()
-    left, right = left.filter(null), right.filter(null)
-    strict = lambda p, c: (F.col(f"x.{c}") > F.col(f"y.{c}")) if p.op in (Op.GT, Op.GE) else (F.col(f"x.{c}") < F.col(f"y.{c}"))
+    cols = sorted({*x, p1.left, p1.right, p2.left, p2.right})
+    # Tuples that agree on all of them are one, with a weight.
+    rows = assign_tid(df.groupBy(*[_c(c) for c in cols]).agg(F.count("*").alias("v_w")), cols)
+    side = lambda u, v: rows.select("tid", F.col("v_w").cast("decimal(38,0)").alias("w"), *keys, _c(u).alias("u"), _c(v).alias("v")).filter("u is not null and v is not null").withColumn("i", block(F.col("u"), b1)).withColumn("j", block(F.col("v"), b2))
+    left, right = side(p1.left, p2.left), side(p1.right, p2.right)
+    up = lambda p: p.op in (Op.GT, Op.GE)
+    strict = lambda p, c: (F.col(f"x.{c}") > F.col(f"y.{c}")) if up(p) else (F.col(f"x.{c}") < F.col(f"y.{c}"))
     exact = lambda p, c: {Op.LT: F.col(f"x.{c}") < F.col(f"y.{c}"), Op.LE: F.col(f"x.{c}") <= F.col(f"y.{c}"), Op.GT: F.col(f"x.{c}") > F.col(f"y.{c}"), Op.GE: F.col(f"x.{c}") >= F.col(f"y.{c}")}[p.op]
     same = [F.col(f"x.{n}").eqNullSafe(F.col(f"y.{n}")) for n in names]
     both = lambda conds: reduce(lambda p, q: p & q, conds, F.lit(True))
-    cells = lambda d: d.groupBy(*names, "i", "j").agg(F.count("*").cast("decimal(38,0)").alias("c"))
-    whole = cells(left).alias("x").join(cells(right).alias("y"), both([*same, strict(p1, "i"), strict(p2, "j")])).select((F.col("x.c") * F.col("y.c")).alias("n"))
-    edge1 = left.alias("x").join(right.alias("y"), both([*same, F.col("x.i") == F.col("y.i"), exact(p1, "u"), exact(p2, "v"), F.col("x.tid") != F.col("y.tid")])).select(F.lit(1).cast("decimal(38,0)").alias("n"))
-    edge2 = left.alias("x").join(right.alias("y"), both([*same, F.col("x.j") == F.col("y.j"), F.col("x.i") != F.col("y.i"), exact(p1, "u"), exact(p2, "v"), F.col("x.tid") != F.col("y.tid")])).select(F.lit(1).cast("decimal(38,0)").alias("n"))
-    # A tuple may meet itself across columns; in the products of cells it counts once for that.
-    own = lambda p, n: (F.col(f"{n}a") > F.col(f"{n}b")) if p.op in (Op.GT, Op.GE) else (F.col(f"{n}a") < F.col(f"{n}b"))
-    ends = {"ia": (p1.left, b1), "ib": (p1.right, b1), "ja": (p2.left, b2), "jb": (p2.right, b2)}
-    full = reduce(lambda p, q: p & q, [_c(c).isNotNull() for c, _ in ends.values()])
-    selves = df.filter(full).select(*[block(_c(c), b).alias(n) for n, (c, b) in ends.items()]).filter(own(p1, "i") & own(p2, "j")).select(F.lit(-1).cast("decimal(38,0)").alias("n"))
-    return whole.unionAll(edge1).unionAll(edge2).unionAll(selves).agg(_one(F.coalesce(F.sum("n"), F.lit(0))))
+    cells = lambda d: d.groupBy(*names, "i", "j").agg(F.sum("w").alias("c"))
+    whole = cells(left).alias("x").join(cells(right).alias("y"), both([*same, strict(p1, "i"), strict(p2, "j")])).agg(F.sum(F.col("x.c") * F.col("y.c")).alias("n"))
+    weight = F.sum(F.col("x.w") * F.when(F.col("x.tid") == F.col("y.tid"), F.col("y.w") - 1).otherwise(F.col("y.w"))).alias("n")
+    compared = lambda cond: left.alias("x").join(right.alias("y"), both([*same, *cond, exact(p1, "u"), exact(p2, "v")])).agg(weight)
+    edges = [compared([F.col("x.i") == F.col("y.i")]), compared([F.col("x.j") == F.col("y.j"), F.col("x.i") != F.col("y.i")])]
+    # In the products of cells a tuple that meets itself across columns counts with itself; that goes.
+    selves = left.alias("x").join(right.alias("y"), F.col("x.tid") == F.col("y.tid")).filter(strict(p1, "i") & strict(p2, "j")).agg((-F.sum("x.w")).alias("n"))
+    return reduce(lambda p, q: p.unionAll(q), [whole, *edges, selves]).agg(_one(F.coalesce(F.sum("n"), F.lit(0))))
 
 
 def _numeric(df: DataFrame, c: str) -> bool:

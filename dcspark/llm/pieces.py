@@ -10,8 +10,8 @@ spans both.  The state is a bit mask of part limits.  One pass is exact because
 a file is what merging makes of its own characters; `check_pieces` tests that.  `viterbi` folds the
 same lattice to the greatest sum, for files of the unigram kind.
 
-Documents go to blocks of about `BLOCK_DOCS` by a hash of doc_id; a block's units meet their masks
-again by block, and its documents are put together there.  Units longer than `MAX_UNIT` and runs of
+Documents go to blocks of about `BLOCK_DOCS` by a hash of doc_id; a block's units meet those of other
+blocks in buckets, their masks come back by block, and its documents are put together there.  Units longer than `MAX_UNIT` and runs of
 spaces are merged by a heap in the block's task instead, with the same result.
 
 Defined cases: a null text counts as empty and an empty text has no pieces; characters without a
@@ -25,6 +25,7 @@ import functools
 import hashlib
 import heapq
 import re
+import zlib
 from array import array
 from collections.abc import Iterator
 
@@ -36,6 +37,7 @@ from pyspark.sql import functions as F
 from .common import small_batches, text_of
 
 BLOCK_DOCS, MAX_UNIT, SPACE = 4096, 60, "▁"
+BUCKETS, SUPER = 256, 256  # of units; blocks whose units meet
 UNIT = re.compile(f"\n|{SPACE}*[^{SPACE}\n]+|{SPACE}+")
 
 
@@ -56,6 +58,8 @@ class PieceTable:
             elif not (sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)):
                 self.ids[p], self.score[p] = i, sp.get_score(i)
         self.longest = max(map(len, self.ids))
+        #: Neighbouring characters inside some piece; no merge crosses any others.
+        self.joints = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
 
     def rows(self) -> list[tuple[str, float]]:
         """(piece, merge order) of the pieces that a merge makes."""
@@ -127,23 +131,39 @@ def units_of(text: str) -> list[str]:
     return [u for u in cut if u] if "\n" in text else cut
 
 
+def core(unit: str, joints: set[str]) -> str:
+    """The unit without a last character that no piece joins to the one before it."""
+    return unit if unit[-2:] in joints or len(unit) < 2 else unit[:-1]
+
+
 def regular(unit: str) -> bool:
-    return len(unit) <= MAX_UNIT and not unit.startswith(SPACE * 2)
+    return len(unit) <= MAX_UNIT and unit[:2] != SPACE * 2 and unit != "\n"
+
 
+def lattice(units: DataFrame, path: str, keys: list[str] | None = None, carried: tuple[str, ...] = ()) -> DataFrame:
+    """(keys, n, edges) of the units' rows: their length and the pieces of two or more characters in
+    them, in merge order, each as one number: order << 16 | start << 8 | size.
 
-def lattice(units: DataFrame, path: str) -> DataFrame:
-    """(unit, edges): the pieces of two or more characters in a unit, in merge order, each as one
-    number: order << 16 | start << 8 | size."""
+    `keys` name a unit (by default it is its own name); they go with its edges, so they should be
+    small.  Columns `carried` are for rows without a unit, which are kept; so is a unit without edges."""
     spark, t = units.sparkSession, piece_table(path)
+    keys = keys or ["unit"]
     # Orders are the ranks of distinct scores, so equal scores stay ties; fixed by the piece file.
     place = {s: i for i, s in enumerate(sorted({s for _, s in t.rows()}))}
-    pieces = spark.createDataFrame([(p, place[s] << 16) for p, s in t.rows()], "piece string, code long")
+    pieces = spark.createDataFrame([("", 0), *((p, place[s] << 16) for p, s in t.rows())], "piece string, code long")
     n = F.char_length("unit")
-    starts = units.filter(n >= 2).select("unit", F.explode(F.sequence(F.lit(0), n - 2)).alias("start"))
-    spans = starts.select("unit", "start", F.explode(F.sequence(F.lit(2), F.least(F.lit(t.longest), n - F.col("start")))).alias("size"))
-    spans = spans.select("unit", (F.col("start") * 256 + F.col("size")).alias("span"), F.substring(F.col("unit"), F.col("start") + 1, F.col("size")).alias("piece"))
-    found = spans.join(F.broadcast(pieces), "piece")
-    return found.groupBy("unit").agg(F.sort_array(F.collect_list(F.col("code") + F.col("span"))).alias("edges"))
+    spans = F.flatten(
+        F.transform(F.sequence(F.lit(0), n - 2), lambda a: F.transform(F.sequence(F.lit(2), F.least(F.lit(t.longest), n - a)), lambda k: a * 256 + k))
+    )
+    # Every row has one more span, -1, that joins the empty piece and brings no edge.
+    every = F.concat(F.array(F.lit(-1)), F.when(n >= 2, spans).otherwise(F.array().cast("array<int>")))
+    own = units.select(*keys, *carried, F.col("unit").alias("own"), n.alias("n"), F.explode(every).alias("span"))
+    piece = F.when(F.col("span") < 0, "").otherwise(F.substring(F.col("own"), F.shiftright("span", 8) + 1, F.col("span").bitwiseAND(F.lit(255))))
+    found = own.select(*keys, *carried, "n", "span", piece.alias("piece")).join(F.broadcast(pieces), "piece")
+    # A task's units fit its memory as objects (a bucket's are bounded), so they need no sorting.
+    spark.conf.set("spark.sql.objectHashAggregate.sortBased.fallbackThreshold", "400000")
+    edge = F.when(F.col("span") >= 0, F.col("code") + F.col("span"))
+    return found.groupBy(*keys, "n").agg(*[F.first(c, ignorenulls=True).alias(c) for c in carried], F.sort_array(F.collect_list(edge)).alias("edges"))
 
 
 def merged_mask() -> F.Column:
@@ -158,7 +178,7 @@ def merged_mask() -> F.Column:
         inner = left(left(one, size - 1) - 1, start + 1)
         return F.when((window.bitwiseAND(ends) == ends) & (F.bit_count(window) == 3), mask.bitwiseAND(F.bitwise_not(inner))).otherwise(mask)
 
-    return F.aggregate("edges", left(one, F.char_length("unit") + 1) - 1, step)
+    return F.aggregate("edges", left(one, F.col("n") + 1) - 1, step)
 
 
 def viterbi(units: DataFrame, path: str, missing: float = -1e6) -> DataFrame:
@@ -185,7 +205,7 @@ def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The documents of a batch by block, compressed together."""
     import zstandard
 
-    press = zstandard.ZstdCompressor(level=6)
+    press = zstandard.ZstdCompressor(level=4)
     for b in batches:
         of: dict[int, list[int]] = {}
         for i, k in enumerate(b.column(0).to_pylist()):
@@ -210,17 +230,50 @@ def _unpacked(group: pa.Table) -> Iterator[tuple[list, list[str]]]:
         yield ids.as_py(), texts
 
 
-def _units_of_block(group: pa.Table) -> list[str]:
+def _bucket(unit: str) -> int:
+    return zlib.crc32(unit.encode("utf-8", "surrogatepass")) % BUCKETS
+
+
+def _units_of_block(group: pa.Table, joints: set[str]) -> tuple[set[str], list[list[str]]]:
+    """The units of a block's documents, and the regular ones' cores, sorted, by bucket."""
     found: set[str] = set()
     for _, texts in _unpacked(group):
         for t in texts:
             found.update(units_of(t))
-    return sorted(u for u in found if regular(u))
+    out: list[list[str]] = [[] for _ in range(BUCKETS)]
+    for u in {core(u, joints) for u in found if regular(u)}:
+        out[_bucket(u)].append(u)
+    for part in out:
+        part.sort()
+    return found, out
+
+
+def _settle(known, t: PieceTable, units: list[str], masks: np.ndarray) -> None:
+    """Puts the id bytes of units with given masks into `known`, all at once.
+
+    Parts that are pieces are the unit's own characters, so they join to it; only units with a
+    character that has no piece are looked at one by one."""
+    rows, limits = np.nonzero(np.unpackbits(masks.view(np.uint8).reshape(len(masks), 8), axis=1, bitorder="little"))
+    inner = np.flatnonzero(rows[1:] == rows[:-1])
+    parts = [units[r][a:b] for r, a, b in zip(rows[inner].tolist(), limits[inner].tolist(), limits[inner + 1].tolist(), strict=True)]
+    get = t.ids.get
+    ids = np.array([get(p, -1) for p in parts], np.int32)
+    ends = 4 * np.cumsum(np.bincount(rows[inner], minlength=len(units)))
+    raw, a = ids.tobytes(), 0
+    for unit, b in zip(units, ends.tolist(), strict=True):
+        known[unit] = raw[a:b]
+        a = b
+    for r in np.unique(rows[inner][ids < 0]).tolist():
+        known.add(units[r], limits[rows == r].tolist())
 
 
 def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int = BLOCK_DOCS) -> DataFrame:
     """One row per document: pieces, bytes written as byte pieces, the digest of the ids (32-bit
-    little-endian), whether decoding gives the text back, and the ids themselves if kept."""
+    little-endian), whether decoding gives the text back, and the ids themselves if kept.
+
+    Between blocks and units only packed lists move: a block sends each bucket its sorted units,
+    and gets back their masks in that order.  SUPER blocks form a unit's largest neighbourhood, so
+    a bucket's group stays bounded however many documents there are."""
     spark = docs.sparkSession
     small_batches(spark)
     blocks = max(1, -(-docs.count() // block_docs))
@@ -229,23 +282,58 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
     packed = keyed.mapInArrow(_pack, f"block int, ids array<{kind}>, sizes array<int>, packed binary").repartition("block")
 
     def emit(group: pa.Table) -> pa.Table:
-        units = _units_of_block(group)
-        block = group.column("block")[0].as_py() if len(group) else 0
-        return pa.table({"unit": pa.array(units, pa.string()), "block": pa.array([block] * len(units), pa.int32()), "at": pa.array(range(len(units)), pa.int32())})
-
-    units = packed.groupBy("block").applyInArrow(emit, "unit string, block int, at int").repartition("unit")
-    # All three columns are asked for, so that both uses share one exchange.
-    lexicon = units.groupBy("unit").agg(F.min("block").alias("block"), F.min("at").alias("at")).filter("block >= 0 and at >= 0")
-    masks = lattice(lexicon.select("unit"), path).select("unit", merged_mask().alias("mask"))
-    settled = units.join(masks, "unit", "left").select("block", "at", "mask")
+        import zstandard
+
+        press = zstandard.ZstdCompressor(level=9)
+        block = group.column("block")[0].as_py()
+        _, parts = _units_of_block(group, piece_table(path).joints)
+        full = [i for i, p in enumerate(parts) if p]
+        lists = [press.compress("\n".join(parts[i]).encode("utf-8", "surrogatepass")) for i in full]
+        return pa.table({"home": pa.array([block // SUPER * BUCKETS + i for i in full], pa.int32()), "block": pa.array([block] * len(full), pa.int32()), "units": pa.array(lists, pa.binary())})
+
+    def meet(group: pa.Table) -> pa.Table:
+        """Distinct units of a bucket, numbered, and a row without a unit that says where each is
+        wanted: packed numbers block << 32 | place in the block's list, by unit number."""
+        import zstandard
+
+        open_, wanted = zstandard.ZstdDecompressor(), {}
+        for block, packed in zip(group.column("block").to_pylist(), group.column("units").to_pylist(), strict=True):
+            for at, unit in enumerate(open_.decompressobj().decompress(packed).decode("utf-8", "surrogatepass").split("\n")):
+                wanted.setdefault(unit, array("q")).append(block << 32 | at)
+        home, n = group.column("home")[0].as_py(), len(wanted)
+        sizes = np.array([len(x) for x in wanted.values()], np.int32)
+        flat = b"".join(x.tobytes() for x in wanted.values())
+        said = zstandard.ZstdCompressor(level=4).compress(np.int32(n).tobytes() + sizes.tobytes() + flat)
+        return pa.table({"home": pa.array([home] * (n + 1), pa.int32()), "number": pa.array(range(-1, n), pa.int32()), "unit": pa.array([None, *wanted], pa.string()), "places": pa.array([said] + [None] * n, pa.binary())})
+
+    def back(group: pa.Table) -> pa.Table:
+        """The masks of a bucket's units, packed for each block in the order of its list."""
+        import zstandard
+
+        number = group.column("number").to_numpy()
+        said = group.slice(int(np.flatnonzero(number < 0)[0]), 1)
+        raw = zstandard.ZstdDecompressor().decompressobj().decompress(said.column("places")[0].as_py())
+        n = int(np.frombuffer(raw, np.int32, 1)[0])
+        sizes, places = np.frombuffer(raw, np.int32, n, 4), np.frombuffer(raw[4 + 4 * n :], np.int64)
+        of = np.zeros(n, np.int64)
+        of[number[number >= 0]] = group.column("mask").fill_null(0).to_numpy()[number >= 0]
+        order = np.argsort(places)
+        places, masks = places[order], np.repeat(of, sizes)[order]
+        block = places >> 32
+        cuts = np.flatnonzero(np.diff(block)) + 1
+        firsts, press = block[np.r_[0, cuts]], zstandard.ZstdCompressor(level=4)
+        return pa.table({"block": pa.array(firsts.astype(np.int32)), "home": pa.array([said.column("home")[0].as_py()] * len(firsts), pa.int32()), "masks": pa.array([press.compress(m.tobytes()) for m in np.split(masks, cuts)], pa.binary())})
+
+    lists = packed.groupBy("block").applyInArrow(emit, "home int, block int, units binary").repartition("home")
+    # By home again, as Spark can't know that it still is: the grouping below then needs no exchange.
+    met = lists.groupBy("home").applyInArrow(meet, "home int, number int, unit string, places binary").repartition("home")
+    masked = lattice(met, path, ["home", "number"], ("places",)).select("home", "number", "places", merged_mask().alias("mask"))
+    settled = masked.groupBy("home").applyInArrow(back, "block int, home int, masks binary")
 
     def join(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        t = piece_table(path)
-        units = _units_of_block(left)
-        masks: list[int | None] = [None] * len(units)
-        for at, mask in zip(right.column("at").to_pylist(), right.column("mask").to_pylist(), strict=True):
-            masks[at] = mask
-        del right
+        import zstandard
+
+        t, open_ = piece_table(path), zstandard.ZstdDecompressor()
         wrong: set[str] = set()
 
         class Table(dict):
@@ -260,18 +348,23 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
                 return raw
 
         known = Table()
-        for unit, mask in zip(units, masks, strict=True):
-            known.add(unit, range(len(unit) + 1) if mask is None else [i for i, c in enumerate(bin(mask)[:1:-1]) if c == "1"])
-        del units, masks
+        found, parts = _units_of_block(left, t.joints)
+        for home, packed in zip(right.column("home").to_pylist(), right.column("masks").to_pylist(), strict=True):
+            _settle(known, t, parts[home % BUCKETS], np.frombuffer(open_.decompressobj().decompress(packed), np.int64))
+        del parts, right
+        for unit in found:
+            if unit not in known and regular(unit):
+                known[unit] = known[unit[:-1]] + known[unit[-1]]
+        del found
         low, high = min(t.byte_of, default=0), max(t.byte_of, default=-1)
         names = ["doc_id", "n_pieces", "n_bytes_pieces", "ids_sha256", "round_trip"] + ["ids"] * keep_ids
         cols: list[list] = [[] for _ in names]
         for ids, texts in _unpacked(left):
             for i, text in zip(ids, texts, strict=True):
-                parts = units_of(text)
-                raw = b"".join(map(known.__getitem__, parts))
+                found = units_of(text)
+                raw = b"".join(map(known.__getitem__, found))
                 x = np.frombuffer(raw, np.int32)
-                row = [i, len(x), int(((x >= low) & (x <= high)).sum()), hashlib.sha256(raw).hexdigest(), not wrong or wrong.isdisjoint(parts)]
+                row = [i, len(x), int(((x >= low) & (x <= high)).sum()), hashlib.sha256(raw).hexdigest(), not wrong or wrong.isdisjoint(found)]
                 for col, v in zip(cols, [*row, raw], strict=False):
                     col.append(v)
         kinds = pa.int64(), pa.int64(), pa.string(), pa.bool_()

@@ -1,0 +1,213 @@
+"""Near duplicates, pieces and the pipeline, beside brute force."""
+
+import random
+from collections import Counter
+
+import numpy as np
+from dcspark import _tokenizer_assets
+import pytest
+
+from dcspark.llm import common, neardup, pieces
+
+PATH = _tokenizer_assets.path("piece_bpe_32k.model")
+
+
+def sets_of(docs):
+    out = {}
+    for r in docs.select("doc_id", "text").collect():
+        w = (r.text or "").encode().lower().split()
+        out[r.doc_id] = {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+    return out
+
+
+def brute_components(sets):
+    up = {i: i for i in sets}
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    ids = sorted(sets)
+    for k, i in enumerate(ids):
+        for j in ids[:k]:
+            n = len(sets[i] & sets[j])
+            if sets[i] and sets[j] and 100 * n >= 85 * (len(sets[i]) + len(sets[j]) - n):
+                a, b = sorted((root(i), root(j)))
+                up[b] = a
+    return {i: root(i) for i in sets}
+
+
+def near_copies(seed=1):
+    """A centre that isn't the smallest id, copies around it, chains of copies, and shared passages."""
+    rng = random.Random(seed)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    texts = []
+    for _ in range(4):
+        centre = [word() for _ in range(120)]
+        group = []
+        for _ in range(12):
+            c = list(centre)
+            for _ in range(rng.randint(1, 5)):
+                c[rng.randrange(120)] = word()
+            group.append(" ".join(c))
+        texts += [*group[:6], " ".join(centre), *group[6:]]
+        walk = list(centre)
+        for _ in range(8):  # each step near the one before, not near the first
+            for _ in range(2):
+                walk[rng.randrange(120)] = word()
+            texts.append(" ".join(walk))
+    passage = " ".join(word() for _ in range(60))
+    texts += [passage + " " + " ".join(word() for _ in range(40)) for _ in range(20)]
+    texts += [None, "", " \n", "one two", "ONE  two", "a b c d e", "a b c d e f", texts[0], texts[0].upper()]
+    rng.shuffle(texts)
+    return texts
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_components_by_brute_force(make, seed):
+    docs = make(near_copies(seed))
+    sets = sets_of(docs)
+    want = brute_components(sets)
+    got = {r.doc_id: r for r in neardup.components_of(docs).collect()}
+    assert {i: r.component_id for i, r in got.items()} == want
+    assert all(r.n_shingles == len(sets[i]) and r.kept == (want[i] == i) for i, r in got.items())
+    kept = {r.doc_id for r in neardup.distinct_documents(docs).collect()}
+    assert kept == {i for i in want if want[i] == i}
+
+
+def test_components_on_table(spark, small):
+    docs = common.table(spark, small, "documents")
+    assert {r.doc_id: r.component_id for r in neardup.components_of(docs).collect()} == brute_components(sets_of(docs))
+
+
+def test_repeated_rows_and_empty(make):
+    docs = make(["a b c d e f g", "a b c d e f g", None], ids=[4, 4, None])
+    got = sorted((r.doc_id is None, r.component_id, r.kept) for r in neardup.components_of(docs).collect())
+    assert got == [(False, 4, True), (False, 4, True), (True, None, True)]
+    assert neardup.components_of(make(["x"]).limit(0)).collect() == []
+
+
+def test_superminhash_estimates_and_matches_a_loop():
+    rng = np.random.default_rng(0)
+    pool = neardup.mix(rng.integers(0, 1 << 62, 4000, dtype=np.uint64))
+    a, b = np.unique(pool[:900]), np.unique(np.concatenate([pool[:700], pool[1000:1200]]))
+    s = neardup.superminhash([a, b, pool[:3], np.unique(pool)])
+    true = len(np.intersect1d(a, b)) / len(np.union1d(a, b))
+    assert abs((s[0] == s[1]).mean() - true) < 0.09 and (s != neardup.FULL).all()
+    # one set alone, element by element, without early stopping
+    m, h = neardup.M, [None] * neardup.M
+    for x in pool[:3]:
+        perm = list(range(m))
+        for j in range(m):
+            r = int(neardup.mix(np.array([x], np.uint64) + neardup.GOLD * np.array([j], np.uint64))[0])
+            k = j + (((r >> 48) * (m - j)) >> 16)
+            perm[j], perm[k] = perm[k], perm[j]
+            value = (j << 48) | (r & ((1 << 48) - 1))
+            if h[perm[j]] is None or value < h[perm[j]]:
+                h[perm[j]] = value
+    assert s[2].tolist() == h
+    assert (neardup.superminhash([a])[0] == s[0]).all()
+
+
+def test_union_find(spark):
+    rng = random.Random(3)
+    edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(i, i + 1) for i in range(400, 460)]
+    edges = [(a, b) for a, b in edges if a != b]
+    up = {x: x for e in edges for x in e}
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a, b in edges:
+        a, b = sorted((root(a), root(b)))
+        up[b] = a
+    got = {r.node: r.root for r in neardup.union_find(spark.createDataFrame(edges, "a long, b long").repartition(4)).collect()}
+    assert got == {x: root(x) for x in up if root(x) != x}
+
+
+# -- pieces ------------------------------------------------------------------------------------------
+
+
+TEXTS = ["a  b\n c  d", " lead and trail ", "", None, "naïve 東京 🙂 \t tab\r\n", "▁ literal", "x" * 500, "    four   spaces", "supercalifragilistic antidisestablishmentarianism", "\n\n\n", "a\nb\nc", "<s> </s> <unk> <0x41>", "mañana größer ÉTÉ"]
+
+
+def test_pieces_are_the_library_s(make):
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=PATH)
+    assert pieces.check_pieces(PATH) == []
+    docs = make(TEXTS)
+    enc = pieces.encode(docs, PATH, keep_ids=True, block_docs=4)
+    got = {r.doc_id: r for r in enc.collect()}
+    for i, t in enumerate(TEXTS):
+        assert list(got[i].ids) == sp.encode(t or ""), t
+        assert got[i].n_pieces == len(got[i].ids) and got[i].round_trip
+    back = {r.doc_id: r.text for r in pieces.decode(enc, PATH).collect()}
+    assert all(back[i] == (t or "").replace("▁", " ") for i, t in enumerate(TEXTS))
+    assert pieces.encode(docs.limit(0), PATH).collect() == []
+
+
+def test_pieces_on_table(spark, small):
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=PATH)
+    docs = common.table(spark, small, "documents")
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    for r in pieces.encode(docs, PATH, keep_ids=True, block_docs=50).collect():
+        assert list(r.ids) == sp.encode(texts[r.doc_id])
+
+
+def test_heap_merging_and_viterbi(spark):
+    t = pieces.piece_table(PATH)
+    words = ["▁hello", "▁antidisestablishment", "xyzzy", "▁größer"]
+    units = spark.createDataFrame([(w,) for w in words], "unit string")
+    got = {r.unit: r.mask for r in pieces.lattice(units, PATH).select("unit", pieces.merged_mask().alias("mask")).collect()}
+    assert all([i for i in range(len(w) + 1) if got[w] >> i & 1] == t.merge(w) for w in words)
+    best = {r.unit: r.score for r in pieces.viterbi(units, PATH).collect()}
+
+    def brute(w):
+        top = [0.0] + [None] * len(w)
+        for b in range(1, len(w) + 1):
+            top[b] = max(top[a] + t.score.get(w[a:b], -1e6 if b - a == 1 else -1e18) for a in range(b))
+        return top[-1]
+
+    assert all(abs(best[w] - brute(w)) < 1e-6 for w in words)
+
+
+# -- pipeline ----------------------------------------------------------------------------------------
+
+
+def test_pipeline(spark, small):
+    import corpus_pipeline as pipe
+
+    docs = common.table(spark, small, "documents")
+    assert [n for n, _ in pipe.STAGES] == ["quality_rules", "near_duplicates", "secret_scan", "source_mix", "encode_pieces"]
+    sizes, cur = [docs.count()], docs
+    for name, stage in pipe.STAGES:
+        out = common.written(stage(spark, cur, small), name)
+        if name != "encode_pieces":
+            assert out.columns == docs.columns
+        if name == "near_duplicates":
+            want = brute_components(sets_of(cur))
+            assert sorted(r.doc_id for r in out.select("doc_id").collect()) == sorted(i for i in want if want[i] == i)
+        sizes.append(out.count())
+        cur = out
+    assert sizes[0] > sizes[1] > sizes[2] == sizes[3] and sizes[4] == sizes[5]
+    assert all(r.round_trip for r in cur.select("round_trip").collect())
+    whole = Counter(r.ids_sha256 for r in pipe.run(spark, small).collect())
+    assert whole == Counter(r.ids_sha256 for r in cur.collect())
+
+
+def test_pipeline_on_odd_rows(odd, spark, small):
+    import corpus_pipeline as pipe
+
+    for docs in (odd, odd.limit(0)):
+        cur = docs
+        for name, stage in pipe.STAGES:
+            cur = common.written(stage(spark, cur, small), name)
+        assert cur.count() <= docs.count() * 3
+    for name, stage in pipe.STAGES:  # each stage alone on odd input
+        assert stage(spark, odd, small).count() >= 0

@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from .common import small_batches, text_of
 
-MAX_TOXIC, MAX_CLEAN, MAX_TERMS, MIN_Z, K, BLOCK = 4_000, 12_000, 1_000, 2.5, 15, 64
+MAX_TOXIC, MAX_CLEAN, MAX_TERMS, K, BLOCK = 4_000, 12_000, 1_000, 15, 64
 MIN_BEGIN, MAX_BEGIN, PRIOR_WEIGHT, CUT = 3, 8, 0.5, 0.3
 WORD = re.compile(r"\w+")
 
@@ -195,12 +195,17 @@ def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clea
     sizes = {r.t_y: r["count"] for r in sample.groupBy("t_y").count().collect()}
     n1, n0 = sizes.get(1, 0), sizes.get(0, 0)
     counts = sample.select("t_y", "t_text").mapInArrow(count, "term string, n0 long, n1 long").groupBy("term").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
-    odds = lambda k, of: F.log((F.col(k) + 0.5) / (F.lit(of) - F.col(k) + 0.5))
-    z = (odds("n1", n1) - odds("n0", n0)) / F.sqrt(1 / (F.col("n1") + 0.5) + 1 / (F.col("n0") + 0.5))
+    # Likelihood ratio of term and label: fair to small counts, and not led by what one group of
+    # copies repeats.  The bound is what the best of so many unrelated terms would reach.
+    k1, k0, all_ = F.col("n1").cast("double"), F.col("n0").cast("double"), float(n0 + n1)
+    cell = lambda seen, of, k: F.when(seen > 0, seen * F.log(seen * all_ / (of * k))).otherwise(0.0)
+    g2 = 2 * (cell(k1, n1, k1 + k0) + cell(k0, n0, k1 + k0) + cell(n1 - k1, n1, all_ - k1 - k0) + cell(n0 - k0, n0, all_ - k1 - k0))
+    counts = written(counts.filter("n1 >= 2"), "toxicity-terms")
+    bound = 2 * math.log(max(counts.count(), 2))
     rates = tuple(max(sizes.get(y, 0), 1) / max(n.get(y, 0), 1) for y in (0, 1))
     # A term must hold at least as many documents of label 1 as of label 0, sampling undone.
     mostly = F.col("n1") / F.lit(rates[1]) >= F.col("n0") / F.lit(rates[0])
-    chosen = counts.filter((F.col("n1") >= 2) & mostly).withColumn("z", z).filter(F.col("z") >= MIN_Z).orderBy(F.desc("z"), "term").limit(max_terms).collect()
+    chosen = counts.filter(mostly).withColumn("g2", g2).filter(F.col("g2") >= bound).orderBy(F.desc("g2"), "term").limit(max_terms).collect()
     vectors = Vectors({r.term: math.log((1 + n0 + n1) / (1 + r.n0 + r.n1)) + 1 for r in chosen})
 
     def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -131,17 +131,15 @@ def units_of(text: str) -> list[str]:
     return [u for u in cut if u] if "\n" in text else cut
 
 
-def core(unit: str, joints: set[str]) -> str:
-    """The unit without a last character that no piece joins to the one before it."""
-    return unit if unit[-2:] in joints or len(unit) < 2 else unit[:-1]
-
-
-def regular(unit: str) -> bool:
-    return len(unit) <= MAX_UNIT and unit[:2] != SPACE * 2 and unit != "\n"
+def cores(units, joints: set[str]) -> dict[str, str]:
+    """Of each regular unit, the part that merging must settle: all of it, or all but a last
+    character that no piece joins to the one before it."""
+    two = SPACE * 2
+    return {u: u if u[-2:] in joints or len(u) < 2 else u[:-1] for u in units if len(u) <= MAX_UNIT and u[:2] != two and u != "\n"}
 
 
 def lattice(units: DataFrame, path: str, keys: list[str] | None = None, carried: tuple[str, ...] = ()) -> DataFrame:
-    """(keys, n, edges) of the units' rows: their length and the pieces of two or more characters in
+    """(keys, n, edges) of the units' rows, of up to MAX_UNIT characters: their length and the pieces of two or more characters in
     them, in merge order, each as one number: order << 16 | start << 8 | size.
 
     `keys` name a unit (by default it is its own name); they go with its edges, so they should be
@@ -151,13 +149,12 @@ def lattice(units: DataFrame, path: str, keys: list[str] | None = None, carried:
     # Orders are the ranks of distinct scores, so equal scores stay ties; fixed by the piece file.
     place = {s: i for i, s in enumerate(sorted({s for _, s in t.rows()}))}
     pieces = spark.createDataFrame([("", 0), *((p, place[s] << 16) for p, s in t.rows())], "piece string, code long")
-    n = F.char_length("unit")
-    spans = F.flatten(
-        F.transform(F.sequence(F.lit(0), n - 2), lambda a: F.transform(F.sequence(F.lit(2), F.least(F.lit(t.longest), n - a)), lambda k: a * 256 + k))
-    )
-    # Every row has one more span, -1, that joins the empty piece and brings no edge.
-    every = F.concat(F.array(F.lit(-1)), F.when(n >= 2, spans).otherwise(F.array().cast("array<int>")))
-    own = units.select(*keys, *carried, F.col("unit").alias("own"), n.alias("n"), F.explode(every).alias("span"))
+    # All spans of a unit of each length, once; every row has one more, -1, that joins the empty
+    # piece and brings no edge.
+    spans = [(n, [-1, *(a * 256 + k for a in range(n - 1) for k in range(2, min(t.longest, n - a) + 1))]) for n in range(MAX_UNIT + 1)]
+    by_length = spark.createDataFrame(spans, "n int, spans array<int>")
+    sized = units.select(*keys, *carried, F.col("unit").alias("own"), F.coalesce(F.char_length("unit"), F.lit(0)).alias("n"))
+    own = sized.join(F.broadcast(by_length), "n").select(*keys, *carried, "own", "n", F.explode("spans").alias("span"))
     piece = F.when(F.col("span") < 0, "").otherwise(F.substring(F.col("own"), F.shiftright("span", 8) + 1, F.col("span").bitwiseAND(F.lit(255))))
     found = own.select(*keys, *carried, "n", "span", piece.alias("piece")).join(F.broadcast(pieces), "piece")
     # A task's units fit its memory as objects (a bucket's are bounded), so they need no sorting.
@@ -230,22 +227,15 @@ def _unpacked(group: pa.Table) -> Iterator[tuple[list, list[str]]]:
         yield ids.as_py(), texts
 
 
-def _bucket(unit: str) -> int:
-    return zlib.crc32(unit.encode("utf-8", "surrogatepass")) % BUCKETS
-
-
-def _units_of_block(group: pa.Table, joints: set[str]) -> tuple[set[str], list[list[str]]]:
-    """The units of a block's documents, and the regular ones' cores, sorted, by bucket."""
-    found: set[str] = set()
-    for _, texts in _unpacked(group):
-        for t in texts:
-            found.update(units_of(t))
+def _by_bucket(units: set[str]) -> list[list[str]]:
+    """Units sorted within buckets."""
     out: list[list[str]] = [[] for _ in range(BUCKETS)]
-    for u in {core(u, joints) for u in found if regular(u)}:
-        out[_bucket(u)].append(u)
+    crc = zlib.crc32
+    for u in units:
+        out[crc(u.encode("utf-8", "surrogatepass")) % BUCKETS].append(u)
     for part in out:
         part.sort()
-    return found, out
+    return out
 
 
 def _settle(known, t: PieceTable, units: list[str], masks: np.ndarray) -> None:
@@ -286,7 +276,11 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
 
         press = zstandard.ZstdCompressor(level=9)
         block = group.column("block")[0].as_py()
-        _, parts = _units_of_block(group, piece_table(path).joints)
+        found: set[str] = set()
+        for _, texts in _unpacked(group):
+            for t in texts:
+                found.update(units_of(t))
+        parts = _by_bucket(set(cores(found, piece_table(path).joints).values()))
         full = [i for i, p in enumerate(parts) if p]
         lists = [press.compress("\n".join(parts[i]).encode("utf-8", "surrogatepass")) for i in full]
         return pa.table({"home": pa.array([block // SUPER * BUCKETS + i for i in full], pa.int32()), "block": pa.array([block] * len(full), pa.int32()), "units": pa.array(lists, pa.binary())})
@@ -347,26 +341,30 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
                 self[unit] = raw = array("i", ids).tobytes()
                 return raw
 
+        # Units by number of first appearance; documents as arrays of numbers.
+        number: dict[str, int] = {}
+        held = []
+        for ids, texts in _unpacked(left):
+            for i, text in zip(ids, texts, strict=True):
+                held.append((i, array("I", [number.setdefault(u, len(number)) for u in units_of(text)])))
         known = Table()
-        found, parts = _units_of_block(left, t.joints)
+        core = cores(number, t.joints)
+        parts = _by_bucket(set(core.values()))
         for home, packed in zip(right.column("home").to_pylist(), right.column("masks").to_pylist(), strict=True):
             _settle(known, t, parts[home % BUCKETS], np.frombuffer(open_.decompressobj().decompress(packed), np.int64))
         del parts, right
-        for unit in found:
-            if unit not in known and regular(unit):
-                known[unit] = known[unit[:-1]] + known[unit[-1]]
-        del found
+        table = [known[u] if (c := core.get(u, u)) is u or c == u else known[c] + known[u[-1]] for u in number]
+        bad = {i for u, i in number.items() if u in wrong or (core.get(u, u) in wrong)}
+        del number, core, known
         low, high = min(t.byte_of, default=0), max(t.byte_of, default=-1)
         names = ["doc_id", "n_pieces", "n_bytes_pieces", "ids_sha256", "round_trip"] + ["ids"] * keep_ids
         cols: list[list] = [[] for _ in names]
-        for ids, texts in _unpacked(left):
-            for i, text in zip(ids, texts, strict=True):
-                found = units_of(text)
-                raw = b"".join(map(known.__getitem__, found))
-                x = np.frombuffer(raw, np.int32)
-                row = [i, len(x), int(((x >= low) & (x <= high)).sum()), hashlib.sha256(raw).hexdigest(), not wrong or wrong.isdisjoint(found)]
-                for col, v in zip(cols, [*row, raw], strict=False):
-                    col.append(v)
+        for i, found in held:
+            raw = b"".join([table[k] for k in found])
+            x = np.frombuffer(raw, np.int32)
+            row = [i, len(x), int(((x >= low) & (x <= high)).sum()), hashlib.sha256(raw).hexdigest(), not bad or bad.isdisjoint(found)]
+            for col, v in zip(cols, [*row, raw], strict=False):
+                col.append(v)
         kinds = pa.int64(), pa.int64(), pa.string(), pa.bool_()
         arrays = [pa.array(cols[0], left.schema.field("ids").type.value_type), *(pa.array(c, k) for c, k in zip(cols[1:5], kinds, strict=True))]
         if keep_ids:

@@ -56,7 +56,7 @@ def headline(spark) -> dict[str, float]:
         out[f"evidence_dense_{t}"] = round(took, 3)
         out[f"mega_pairs_per_s_{t}"] = round(enc.pairs / took / 1e6, 2)
         enc.df.unpersist()
-    small = sources.prefix(load("customer"), 2000)
+    small = sources.prefix(load("customer"), 1000)
     space = build_space(small, cross=False)
     enc = rank_encode(small, space)
     enc.df.persist().count()
@@ -65,8 +65,8 @@ def headline(spark) -> dict[str, float]:
         "pairwise_scan": lambda: baselines.pairwise_scan(small, space).count(), "all_predicate_index": lambda: baselines.all_predicate_index(enc).count(),
     }
     for name, fn in plans.items():
-        out[f"plan_{name}_customer2000"] = round(run(fn), 3)
-    out["refine_customer2000"] = round(run(lambda: baselines.sample_and_refine(enc)), 3)
+        out[f"plan_{name}_customer1000"] = round(run(fn), 3)
+    out["refine_customer1000"] = round(run(lambda: baselines.sample_and_refine(enc)), 3)
     for t in ("customer", "documents", "part"):
         df = load(t)
         for eps in ("0", "0.01"):

@@ -4,9 +4,9 @@ Both models are trigrams over the same vocabulary, the 256 bytes of UTF-8, with
 smoothing towards bigrams, unigrams and the uniform distribution; background counts are scaled to
 the target's total, so that both are smoothed alike.  The background counts come from every
 document; a table of bytes bounds what a task, the driver and a broadcast can ever hold (2^24
-trigrams), whatever the corpus.  The target are documents labelled good, at most `MAX_TARGET` of
-them in hash order.  A document's score is its mean loss under the target model less that under
-the background model, in nats a byte: lower is closer to the target.
+trigrams), whatever the corpus.  The target are all documents labelled good.  A document's score is
+its mean loss under the target model less that under the background model, in nats a byte: lower is
+closer to the target.
 
 Defined cases: a null text counts as empty; an empty text has 0 tokens and scores 0; without
 target documents the target model is uniform; repeated rows count each time and score alike; an
@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from .common import small_batches, text_of
 
 #: STRENGTH: of the smoothing of unigrams, bigrams and trigrams.
-MAX_TARGET, STRENGTH, AT_ONCE = 20_000, (64.0, 16.0, 4.0), 1 << 23
+STRENGTH, AT_ONCE = (64.0, 16.0, 4.0), 1 << 23
 SIZE = 1 << 24
 
 
@@ -64,7 +64,8 @@ def trigram_counts(docs: DataFrame, targets: DataFrame) -> DataFrame:
             g = grams[at : at + 100_000]
             yield pa.RecordBatch.from_arrays([pa.array(g.astype(np.int32)), pa.array(total[0][g]), pa.array(total[1][g])], ["gram", "n_all", "n_target"])
 
-    marked = docs.join(F.broadcast(targets), "doc_id", "left").select(text_of().alias("l_text"), F.col("l_mark").isNotNull().alias("l_mark"))
+    # A merge join spills; targets grow with the corpus.
+    marked = docs.join(targets.hint("merge"), "doc_id", "left").select(text_of().alias("l_text"), F.col("l_mark").isNotNull().alias("l_mark"))
     counted = marked.mapInArrow(run, "gram int, n_all long, n_target long")
     return counted.groupBy("gram").agg(F.sum("n_all").alias("n_all"), F.sum("n_target").alias("n_target"))
 
@@ -88,13 +89,13 @@ def losses(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
 _TABLES: dict = {}
 
 
-def score(docs: DataFrame, good: DataFrame, max_target: int = MAX_TARGET) -> DataFrame:
+def score(docs: DataFrame, good: DataFrame) -> DataFrame:
     """One row per document: tokens (bytes), both cross-entropies and their difference.
 
-    `good` holds the doc_ids of target documents; at most `max_target` are used, by hash of id."""
+    `good` holds the doc_ids of target documents, repeated or not."""
     spark = docs.sparkSession
     small_batches(spark)
-    targets = good.filter(F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_target).withColumn("l_mark", F.lit(True))
+    targets = good.filter(F.col("doc_id").isNotNull()).select("doc_id").distinct().withColumn("l_mark", F.lit(True))
     rows = trigram_counts(docs, targets).toArrow()  # at most 2^24 rows
     grams, n_all, n_target = (rows.column(i).to_numpy() for i in range(3))
     scale = n_target.sum() / max(n_all.sum(), 1) or 1.0

@@ -346,6 +346,15 @@ def test_lm_scores_by_brute_force(spark, make):
     assert got[2].score < got[1].score
 
 
+def test_lm_target_counts_every_good_document(spark):
+    docs = spark.range(20_600).select(F.col("id").alias("doc_id"), F.substring(F.sha2(F.col("id").cast("string"), 256), 1, 12).alias("text"))
+    good = docs.select("doc_id").union(docs.select("doc_id").limit(50))  # all are good, some twice
+    counted = lmscore.trigram_counts(docs, good.distinct().withColumn("l_mark", F.lit(True)))
+    assert counted.filter("n_all <> n_target").isEmpty()
+    got = lmscore.score(docs, good)
+    assert got.count() == 20_600 and got.filter("score <> 0").isEmpty()  # both models are of the same counts
+
+
 # -- empty tables ----------------------------------------------------------------------------------------
 
 

@@ -11,8 +11,8 @@ bucket's leader, the class that shares the most buckets, and what is confirmed o
 joined by union-find; a group of copies then is one component, at a cost linear in its size.
 Then the classes of every bucket that still holds two components are compared across components,
 by a prefix-filtered join on their shingles, which finds each pair that can reach the threshold.
-So each link of a pair that shares a bucket is found or joined already; two sets at the threshold share none with probability (1 - 0.85**R)**B, below
-2e-7.
+So each link of a pair that shares a bucket is found or joined already; two sets at the threshold t
+share none with probability (1 - t**R)**B, and B and R follow from t so that this is at most 2e-7.
 
 Defined cases: null text, empty text and text without words have the empty set, which is linked
 with nothing; rows repeated under one doc_id share their component; null doc_ids stay alone with
@@ -23,6 +23,7 @@ by `components_of` and are all returned by `distinct_documents`.
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,9 +35,27 @@ from pyspark.sql.pandas.types import to_arrow_type
 
 from .common import small_batches, text_of, written
 
-WIDTH, PERCENT, BANDS, ROWS = 5, 85, 40, 7
+WIDTH, PERCENT = 5, 85
+MISS, MOST_ROWS, MOST_REGISTERS = 2e-7, 7, 560
+
+
+def banding(percent: int) -> tuple[int, int]:
+    """(bands, rows): the most rows, within both limits, at which a pair at the threshold is missed by MISS at most.
+
+    One row a band needs no limit on registers: fewer rows there are not."""
+    if not 1 <= percent <= 100:
+        raise ValueError("percent must be from 1 to 100")
+    for rows in range(MOST_ROWS, 0, -1):
+        same = (percent / 100) ** rows
+        bands = math.ceil(math.log(MISS) / math.log1p(-same)) if same < 1 else 1
+        if bands * rows <= MOST_REGISTERS:
+            break
+    return bands, rows
+
+
+BANDS, ROWS = banding(PERCENT)
 M = BANDS * ROWS
-AT_ONCE = 60_000  # elements whose permutations are held at once
+AT_ONCE = 60_000  # elements whose permutations of M registers are held at once
 GOLD, MIX1, MIX2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
 
@@ -122,10 +141,12 @@ def _signed(x: np.ndarray) -> pa.Array:
     return pa.array(x.view(np.int64))
 
 
-def signatures(docs: DataFrame) -> DataFrame:
+def signatures(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, d0, d1, bands): the set's size, its digest and its bucket keys."""
     small_batches(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
+    n_bands, n_rows = banding(percent)
+    at_once = AT_ONCE * M // (n_bands * n_rows)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Words()
@@ -135,14 +156,14 @@ def signatures(docs: DataFrame) -> DataFrame:
             while a < len(texts):
                 sets: list[np.ndarray] = []
                 held, e = 0, a
-                while e < len(texts) and (not sets or held < AT_ONCE):
+                while e < len(texts) and (not sets or held < at_once):
                     sets.append(shingles(texts[e], known))
                     held, e = held + len(sets[-1]), e + 1
                 digests = np.array([np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest(), np.int64) for s in sets])
                 full = [i for i, s in enumerate(sets) if len(s)]
-                keys = bands_of(superminhash([sets[i] for i in full]))
+                keys = bands_of(superminhash([sets[i] for i in full], n_bands * n_rows), n_bands, n_rows)
                 sizes = np.zeros(len(sets) + 1, np.int32)
-                sizes[np.array(full, int) + 1] = BANDS
+                sizes[np.array(full, int) + 1] = n_bands
                 lists = pa.ListArray.from_arrays(pa.array(np.cumsum(sizes, dtype=np.int32)), _signed(keys.reshape(-1)))
                 yield pa.RecordBatch.from_arrays(
                     [ids.slice(a, e - a), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests[:, 0]), pa.array(digests[:, 1]), lists],
@@ -264,7 +285,7 @@ def _prefix_pairs(apart: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def components_of(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """One row per document: n_shingles, component_id, kept."""
-    signed = written(signatures(docs), "near-signatures")
+    signed = written(signatures(docs, percent), "near-signatures")
     named = signed.filter((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
     # Sets of one digest have the same size and buckets, so any row's will do.
     classes = named.groupBy("d0", "d1").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"))

@@ -88,6 +88,28 @@ def test_repeated_rows_and_empty(make):
     assert neardup.components_of(make(["x"]).limit(0)).collect() == []
 
 
+def test_banding_follows_the_threshold():
+    assert neardup.banding(85) == (40, 7)
+    for percent in range(1, 101):
+        bands, rows = neardup.banding(percent)
+        assert (1 - (percent / 100) ** rows) ** bands <= neardup.MISS
+
+
+@pytest.mark.parametrize("percent", [50, 80])
+def test_links_at_a_lower_threshold(make, percent):
+    rng = random.Random(percent)
+    texts, want = [], []
+    for i in range(150):  # pairs just above the threshold
+        words = [f"w{rng.randrange(10**9)}" for _ in range(100)]
+        texts.append(" ".join(words))
+        n = 200 * percent // (100 + percent)  # the least number of shared shingles lies near
+        shared = next(k for k in range(n - 6, 97) if 100 * k >= percent * (192 - k))
+        texts.append(" ".join([*words[: shared + 4], *(f"v{rng.randrange(10**9)}" for _ in range(96 - shared))]))
+        want.append((2 * i + 1, 2 * i))
+    got = {r.doc_id: r.component_id for r in neardup.components_of(make(texts), percent).collect()}
+    assert [(i, got[i]) for i in range(1, 300, 2)] == want
+
+
 def test_superminhash_estimates_and_matches_a_loop():
     rng = np.random.default_rng(0)
     pool = neardup.mix(rng.integers(0, 1 << 62, 4000, dtype=np.uint64))

@@ -3,7 +3,8 @@
 The guess cost of a value is the cheapest segmentation into dictionary words, dates, repeats,
 keyboard walks and brute-force spans, found by dynamic programming over its characters; a value
 that would take `MIN_LOG10` decimal digits of guesses or more is a secret.  Values are taken from
-the assignment pattern and from a wider list of credential names.  Texts are scanned whole.
+the assignment pattern, and from its names and a wider list of credential names with all printable
+characters up to the closing quote or white space.  Texts are scanned whole.
 
 Defined cases: a null text counts as empty; without spans the digest is that of the empty string;
 equal starts are ordered by kind as listed; repeated rows give equal rows; an empty table gives
@@ -34,12 +35,14 @@ def _either_case(word: str) -> str:
 
 
 #: Names in either case of the ASCII letters only; `_?` stays as it is.
-ASSIGN = re.compile("(?:" + "|".join(map(_either_case, ("password", "passwd", "secret", "token", "api_?key"))) + r""")["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
+BASE = "|".join(map(_either_case, ("password", "passwd", "secret", "token", "api_?key")))
+ASSIGN = re.compile(f"(?:{BASE})" + r"""["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 ACCESS = re.compile("AKIA[A-Z0-9]+")
 HEX = re.compile("[0-9a-f]{32,}")  # as runs of 32 or more: a shorter run has no part of 32
+#: The value is in one of three groups: within double quotes, within single ones, or bare.
 WIDER = re.compile(
-    "(?<![A-Za-z0-9])(?:" + "|".join(map(_either_case, ("pwd", "pass", "passphrase", "passcode", "credentials?", "auth", "bearer", "private_?key", "access_?key", "client_?key")))
-    + r""")["']?\x20*[:=]\x20*["']?([!-~]{8,})"""
+    f"(?:{BASE}|(?<![A-Za-z0-9])(?:" + "|".join(map(_either_case, ("pwd", "pass", "passphrase", "passcode", "credentials?", "auth", "bearer", "private_?key", "access_?key", "client_?key")))
+    + r"""))["']?\x20*[:=]\x20*(?:"+((?:\\[!-~]|[!#-~]){8,})|'+((?:\\[!-~]|[!-&(-~]){8,})|([!#-&(-~][!-~]{7,}))"""
 )
 
 # -- guess costs -------------------------------------------------------------------------------
@@ -170,16 +173,20 @@ def _cost(value: str, words: dict[str, int], longest: int, inside: bool = False)
 def find(text: str, words: dict[str, int], min_log10: float = MIN_LOG10) -> list[tuple[int, int, str, int, float]]:
     """(start, end, kind, start of the secret itself, cost) by start and kind."""
     out = []
+    guesses: dict[int, tuple[int, float]] = {}  # by start; a longer value stands for a shorter one
     if ":" in text or "=" in text:
         for m in ASSIGN.finditer(text):
             if len(m[1]) >= 8:
                 out.append((m.start(), m.end(), "assign", m.start(1), 0.0))
                 if (cost := log10_guesses(m[1], words)) >= min_log10:
-                    out.append((m.start(1), m.end(1), "guess", m.start(1), cost))
+                    guesses[m.start(1)] = m.end(1), cost
         for m in WIDER.finditer(text):
-            value = m[1].rstrip("\"',.;)")
+            value, at = m[m.lastindex], m.start(m.lastindex)
+            if m.lastindex == 3 or not text.startswith(text[at - 1], m.end()):  # no closing quote
+                value = value.rstrip("\"',.;)")
             if len(value) >= 8 and (cost := log10_guesses(value, words)) >= min_log10:
-                out.append((m.start(1), m.start(1) + len(value), "guess", m.start(1), cost))
+                guesses[at] = max((at + len(value), cost), guesses.get(at, (0, 0.0)))
+    out += [(a, b, "guess", a, cost) for a, (b, cost) in guesses.items()]
     if "AKIA" in text:
         out += [(m.start(), m.end(), "access", m.start(), 0.0) for m in ACCESS.finditer(text) if len(m[0]) >= 16]
     out += [(m.start(), m.end(), "hex", m.start(), 0.0) for m in HEX.finditer(text)]

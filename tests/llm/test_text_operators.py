@@ -93,6 +93,22 @@ def test_redaction(make):
     assert got[0].n_chars == len(got[0].text) and got[1].n_chars is None
 
 
+def test_guesses_take_whole_values(make):
+    secret = "Xk#9v!Qz@72pL"
+    texts = [
+        f'password: "{secret}"', f"secret={secret} end", "secret=abcdefgh!Zq9$w", f"Token='{secret}', next", f'{{"api_key":"{secret}","user":"x"}}', f"PASSWD={secret}.", f'pass:"x","password":"{secret}"', f"passwd = '{secret}.'",
+        f'pwd: "{secret}","user":"x"', r'api_key="a\"Xk#9v!Qz@72pL"', 'password: "Xk#9"', f'token=""{secret}""', f"secret: {secret}., next",
+    ]
+    values = [secret, secret, "abcdefgh!Zq9$w", secret, secret, secret, secret, secret + ".", secret, r'a\"' + secret, None, secret, secret]
+    got = by_id(secrets.scan(make(texts)))
+    for i, (t, v) in enumerate(zip(texts, values, strict=True)):
+        want = [f"guess:{t.index(v)}:{t.index(v) + len(v)}"] if v else []
+        assert [s for s in got[i].spans.split(",") if s.startswith("guess")] == want, t
+    assert [got[i].n_assign for i in (0, 2)] == [0, 1]  # base spans stay
+    out = by_id(secrets.redact(make(texts)))
+    assert all(out[i].text == t.replace(v, "[SECRET]") for i, (t, v) in enumerate(zip(texts, values, strict=True)) if v)
+
+
 # -- quality ---------------------------------------------------------------------------------------
 
 

@@ -43,10 +43,10 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .urlrules import judge
+    from .urlrules import judge, seed_labels
 
-    labels = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("page_id"), ((F.col("quality") == 0) | (F.col("toxic") == 1)).alias("bad"))
-    return judge(table(spark, sf_dir, "pages"), labels)
+    pages = table(spark, sf_dir, "pages")
+    return judge(pages, seed_labels(pages))
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -164,22 +164,26 @@ def _url_sql() -> str:
         name, _, start = text.partition("/")
         fits = f"(host = '{name}' OR ends_with(host, '.{name}')) AND starts_with(path, '/{start}')"
         rule, verdict = f"CASE WHEN {fits} THEN '{text}' ELSE {rule} END", f"CASE WHEN {fits} THEN '{kind}' ELSE {verdict} END"
-    sets = "SELECT page_id, bad, [tok] AS ts FROM lt UNION ALL SELECT a.page_id, a.bad, [a.tok, b.tok] FROM lt a JOIN lt b ON a.page_id = b.page_id AND a.tok < b.tok UNION ALL SELECT a.page_id, a.bad, [a.tok, b.tok, c.tok] FROM lt a JOIN lt b ON a.page_id = b.page_id AND a.tok < b.tok JOIN lt c ON a.page_id = c.page_id AND b.tok < c.tok"
+    hosts = "[x FOR x IN string_split(host, '.') IF x <> '']"
+    seeds = ", ".join(f"'{x}'" for x in u.SEEDS)
     return f"""
 WITH h AS (SELECT page_id, url, translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), '{A_Z}', '{a_z}') AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
-t AS (SELECT *, CASE WHEN host = '' THEN [] ELSE list_distinct(list_concat(
-  ['h' || (i - 1) || '=' || list_reverse([x FOR x IN string_split(host, '.') IF x <> ''])[i] FOR i IN range(1, len([x FOR x IN string_split(host, '.') IF x <> '']) + 1)],
+t AS (SELECT row_number() OVER () AS at_, *, CASE WHEN host = '' THEN [] ELSE list_sort(list_distinct(list_concat(
+  ['h' || (i - 1) || '=' || list_reverse({hosts})[i] FOR i IN range(1, len({hosts}) + 1)],
+  ['w=' || y FOR y IN flatten([string_split(x, '-') FOR x IN {hosts} IF contains(x, '-')]) IF y <> ''],
   ['p=' || x FOR x IN string_split(regexp_replace(path, '[0-9]+', '#', 'g'), '/') IF x <> ''],
-  ['q=' || string_split(x, '=')[1] FOR x IN string_split(regexp_extract(url, '(?s)^[^?#]*\\?([^#]*)', 1), '&') IF x <> ''])) END AS ts FROM h),
-marks AS (SELECT doc_id AS page_id, max(quality = 0 OR toxic = 1) AS bad FROM labels GROUP BY doc_id),
-lb AS (SELECT t.page_id, bad, ts FROM t JOIN marks ON t.page_id = marks.page_id WHERE len(ts) > 0),
-lt AS (SELECT page_id, bad, unnest(ts) AS tok FROM lb),
-need AS (SELECT greatest(ceil({u.MIN_SUPPORT} * count(*)), least({u.MIN_COUNT}, count(*))) AS n FROM lb),
-c AS (SELECT ts, count(*) AS n, count(*) FILTER (WHERE bad) AS nb FROM ({sets}) GROUP BY ts),
-r AS (SELECT ts FROM c, need WHERE nb >= need.n AND nb >= {u.MIN_CONFIDENCE} * c.n),
+  ['e=' || x FOR x IN [regexp_extract(path, '\\.([A-Za-z]{{1,5}})$', 1)] IF x <> ''],
+  ['q=' || string_split(x, '=')[1] FOR x IN string_split(regexp_extract(url, '(?s)^[^?#]*\\?([^#]*)', 1), '&') IF x <> '']))) END AS ts FROM h),
+marks AS (SELECT page_id, max(list_has_any(regexp_split_to_array(host, '[.-]'), [{seeds}])) AS bad FROM h WHERE host <> '' GROUP BY page_id),
+lb AS (SELECT at_, bad, ts FROM t JOIN marks ON t.page_id = marks.page_id WHERE len(ts) > 0),
+all_ AS (SELECT count(*) AS n, count(*) FILTER (WHERE bad) AS nb FROM lb),
+need AS (SELECT greatest(ceil({u.MIN_SUPPORT} * n), least({u.MIN_COUNT}, n)) AS k, greatest({u.MIN_CONFIDENCE}, 1 - {u.MAX_GOOD} * (1 - nb / n)) AS c FROM all_),
+s AS (SELECT bad, [ts[i] FOR i IN range(1, len(ts) + 1) IF (m >> (i - 1)) & 1 = 1] AS ts FROM (SELECT bad, ts, unnest(range(1, 1 << len(ts))) AS m FROM lb)),
+c AS (SELECT ts, count(*) AS n, count(*) FILTER (WHERE bad) AS nb FROM s GROUP BY ts HAVING count(*) FILTER (WHERE bad) > 0),
+r AS (SELECT ts FROM c, need WHERE nb >= need.k AND nb >= need.c * c.n),
 rr AS (SELECT ts, array_to_string(ts, ' ') AS name FROM r WHERE NOT EXISTS (SELECT 1 FROM r s WHERE len(s.ts) < len(r.ts) AND list_has_all(r.ts, s.ts))),
-f AS (SELECT page_id, min(name) AS mined_rule FROM t JOIN rr ON list_has_all(t.ts, rr.ts) GROUP BY page_id)
-SELECT t.page_id, host, path, {rule} AS rule, coalesce({verdict}, CASE WHEN mined_rule IS NOT NULL THEN 'block' ELSE 'allow' END) AS verdict, mined_rule FROM t LEFT JOIN f ON t.page_id = f.page_id"""
+f AS (SELECT at_, min(name) AS mined_rule FROM t JOIN rr ON list_has_all(t.ts, rr.ts) GROUP BY at_)
+SELECT t.page_id, host, path, {rule} AS rule, coalesce({verdict}, CASE WHEN mined_rule IS NOT NULL THEN 'block' ELSE 'allow' END) AS verdict, mined_rule FROM t LEFT JOIN f ON t.at_ = f.at_"""
 
 
 #: Operators whose whole result SQL can say; the others are held against brute force in tests/llm.

@@ -209,6 +209,49 @@ def test_mined_url_rules(spark):
     assert all((v == "block") == bad for (i, _, bad) in rows for v in [got[i][0]])
 
 
+def brute_rules(rows):
+    """Minimal token sets whose URLs are bad often enough, over every subset; rows (tokens, bad)."""
+    from itertools import combinations
+
+    n, nb = len(rows), sum(b for _, b in rows)
+    seen: Counter = Counter()
+    bad: Counter = Counter()
+    for tokens, b in rows:
+        for k in range(1, len(tokens) + 1):
+            for s in combinations(sorted(tokens), k):
+                seen[s] += 1
+                bad[s] += b
+    need = max(-(-int(urlrules.MIN_SUPPORT * n * 10**9) // 10**9), min(urlrules.MIN_COUNT, n))
+    good = {s for s in seen if bad[s] >= need and bad[s] >= max(urlrules.MIN_CONFIDENCE, 1 - urlrules.MAX_GOOD * (1 - nb / n)) * seen[s]}
+    return {s for s in good if not any(set(x) < set(s) for x in good)}
+
+
+def test_mined_combinations_of_any_size(spark):
+    import random
+
+    rng = random.Random(5)
+    rows = []
+    for i in range(240):  # bad where a, b, c and d meet; each of them alone is common among good ones
+        some = sorted(rng.sample("abcdef", rng.randint(2, 5)))
+        rows.append((some, set("abcd") <= set(some) or rng.random() < 0.02))
+    baskets = spark.createDataFrame([(t + [urlrules.BAD] * b,) for t, b in rows], "items array<string>")
+    got = {tuple(r.tokens) for r in urlrules.mine_rules(baskets).collect()}
+    assert got == brute_rules(rows) and any(len(s) > 3 for s in got)
+
+
+def test_seeds_and_clashing_columns(spark):
+    urls = [f"https://{h}.example.com/fr/{i}.html" for i, h in enumerate(["cheap-pills", "casino-win", "free-bets"] * 4 + ["plain", "good-news"] * 20)]
+    urls += ["http://cheap-watches.fr/x", "http://www.win-more.de/y", "http://news.fr/x", None, "no scheme"]
+    rows = [(i, u, "x", "r", "allow", ["t"]) for i, u in enumerate(urls)] + [(0, urls[0], "y", None, None, None)] * 40
+    pages = spark.createDataFrame(rows, "page_id long, url string, host string, rule string, mined_rule string, u_tokens array<string>")
+    got = [(r.page_id, r.verdict, r.mined_rule, r.host) for r in urlrules.judge(pages, urlrules.seed_labels(pages)).collect()]
+    assert len(got) == len(rows)
+    by = {i: (v, m, h) for i, v, m, h in got}
+    assert all(by[i][0] == "block" for i in range(12)) and all(by[i][0] == "allow" for i in range(12, 52))
+    assert by[52] == ("block", "w=cheap", "cheap-watches.fr") and by[53][1] == "w=win"  # what seeded hosts have in common
+    assert by[54][0] == by[55][0] == by[56][0] == "allow" and sum(i == 0 for i, *_ in got) == 41
+
+
 # -- token counts ------------------------------------------------------------------------------------
 
 

@@ -88,6 +88,45 @@ def test_repeated_rows_and_empty(make):
     assert neardup.components_of(make(["x"]).limit(0)).collect() == []
 
 
+def test_ids_with_several_texts(make):
+    a, b, c = ("one two three four five six", "red green blue black white grey", "sun moon star sky cloud rain")
+    docs = make([a, b, a, b, b, c, "", c, c, None, None], ids=[4, 4, 9, 7, 2, 5, 5, 8, 8, 3, 3])
+    got = sorted((r.doc_id, r.component_id) for r in neardup.components_of(docs).collect())
+    assert got == [(2, 2), (3, 3), (3, 3), (4, 2), (4, 2), (5, 5), (5, 5), (7, 2), (8, 5), (8, 5), (9, 2)]
+    kept = sorted((r.doc_id, r.text or "") for r in neardup.distinct_documents(docs).collect())
+    assert kept == [(2, b), (3, ""), (3, ""), (4, a), (5, ""), (5, c)]  # each text once, and what is empty
+    assert neardup.distinct_documents(docs).columns == docs.columns
+
+
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_repeated_ids_by_brute_force(make, seed):
+    rng = random.Random(seed)
+    texts = [t for t in near_copies(seed) if t and t.strip()]
+    ids = [rng.randrange(70) for _ in texts]
+    docs = make(texts, ids=ids)
+    words = [t.encode().lower().split() for t in texts]
+    sets = {k: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for k, w in enumerate(words)}
+    by_text = brute_components(sets)  # rows by their texts
+    up = {}
+
+    def root(x):
+        while up.setdefault(x, x) != x:
+            x = up[x]
+        return x
+
+    for k, i in enumerate(ids):  # ids and groups of rows
+        up[max(root(("i", i)), root(("t", by_text[k])))] = min(root(("i", i)), root(("t", by_text[k])))
+    least = {}
+    for i in ids:
+        least[root(("i", i))] = min(i, least.get(root(("i", i)), i))
+    got = {r.doc_id: r.component_id for r in neardup.components_of(docs).collect()}
+    assert got == {i: least[root(("i", i))] for i in ids}
+    kept = neardup.distinct_documents(docs).collect()
+    groups = {t: by_text[k] for k, t in enumerate(texts)}
+    assert sorted(groups[r.text] for r in kept) == sorted(set(by_text.values()))  # one row of each group
+    assert {groups[r.text]: r.doc_id for r in kept} == {g: min(i for k, i in enumerate(ids) if by_text[k] == g) for g in set(by_text.values())}
+
+
 def test_banding_follows_the_threshold():
     assert neardup.banding(85) == (40, 7)
     for percent in range(1, 101):

@@ -1,7 +1,8 @@
 """Secrets in texts: three patterns, and guess costs of values in credential contexts.
 
 The guess cost of a value is the cheapest segmentation into dictionary words, dates, repeats,
-keyboard walks and brute-force spans, found by dynamic programming over its characters; a value
+keyboard walks, sequences and brute-force spans, found by dynamic programming over its characters,
+with every part of a longer walk, sequence or repeat as a span of its own; a value
 that would take `MIN_LOG10` decimal digits of guesses or more is a secret.  Values are taken from
 the assignment pattern, and from its names and a wider list of credential names with all printable
 characters up to the closing quote or white space.  Texts are scanned whole.
@@ -60,8 +61,11 @@ PASSWORDS = (
 ROWS = ("1234567890-=", "qwertyuiop[]", "asdfghjkl;'", "zxcvbnm,./")
 LEET = str.maketrans("401357@$", "aoiestas")
 SEGMENT = math.log10(2)  # paid for each segment, so that splitting isn't free
-DATE = re.compile(r"(?:19|20)\d\d([-_./]?)(?:0[1-9]|1[0-2])\1(?:0[1-9]|[12]\d|3[01])|(?:0[1-9]|[12]\d|3[01])([-_./]?)(?:0[1-9]|1[0-2])\2(?:19|20)\d\d")
-YEAR = re.compile(r"(?:19|20)\d\d")
+#: At every place, since dates may overlap.
+DATES = (re.compile(r"(?=((?:19|20)\d\d([-_./]?)(?:0[1-9]|1[0-2])\2(?:0[1-9]|[12]\d|3[01])))"), re.compile(r"(?=((?:0[1-9]|[12]\d|3[01])([-_./]?)(?:0[1-9]|1[0-2])\2(?:19|20)\d\d))"))
+YEAR = re.compile(r"(?=((?:19|20)\d\d))")
+DATE_COST, YEAR_COST = math.log10(365 * 120), math.log10(120)
+WALK, SEQUENCE, TURN = 47, 26, 0.6
 
 
 @functools.lru_cache
@@ -87,19 +91,26 @@ def _near() -> dict[str, str]:
     return {a: "".join(b for b, (v, u) in place.items() if (v - y, u - x) in touch) for a, (y, x) in place.items()}
 
 
-def _runs(low: str) -> Iterator[tuple[int, int, float]]:
-    """Maximal keyboard walks, alphabet or digit sequences, with their costs."""
-    near, n = _near(), len(low)
-    a = 0
+@functools.lru_cache
+def _same_row() -> dict[tuple[str, str], int]:
+    return {(row[i], row[i + d]): d for row in ROWS for i in range(len(row)) for d in (1, -1) if 0 <= i + d < len(row)}
+
+
+def _walks(low: str) -> Iterator[tuple[int, int]]:
+    """Maximal keyboard walks of three keys or more."""
+    near, n, a = _near(), len(low), 0
     while a < n - 2:
-        b, turns, last = a, 0, None
+        b = a
         while b + 1 < n and low[b + 1] in near.get(low[b], ""):
-            step = _same_row().get((low[b], low[b + 1]), 0)
-            turns += step != last
-            last, b = step, b + 1
+            b += 1
         if b - a >= 2:
-            yield a, b + 1, math.log10(47 * (b - a + 1)) + 0.6 * turns
+            yield a, b + 1
         a = max(b, a + 1)
+
+
+def _sequences(low: str) -> Iterator[tuple[int, int]]:
+    """Maximal stretches of letters or digits that go up or down by one."""
+    n = len(low)
     for step in (1, -1):
         a = 0
         while a < n - 2:
@@ -107,17 +118,28 @@ def _runs(low: str) -> Iterator[tuple[int, int, float]]:
             while b + 1 < n and ord(low[b + 1]) - ord(low[b]) == step and low[b].isalnum():
                 b += 1
             if b - a >= 2:
-                yield a, b + 1, math.log10(26 * (b - a + 1))
+                yield a, b + 1
             a = max(b, a + 1)
 
 
-@functools.lru_cache
-def _same_row() -> dict[tuple[str, str], int]:
-    return {(row[i], row[i + d]): d for row in ROWS for i in range(len(row)) for d in (1, -1) if 0 <= i + d < len(row)}
+def _runs(low: str) -> Iterator[tuple[int, int]]:
+    """Maximal keyboard walks and sequences."""
+    yield from _walks(low)
+    yield from _sequences(low)
+
+
+def _turns(low: str, a: int, b: int) -> list[int]:
+    """For a walk from a to b, how often its direction has changed up to each of its steps."""
+    steps = [_same_row().get((low[i], low[i + 1]), 0) for i in range(a, b - 1)]
+    out = [0]
+    for last, step in zip(steps, steps[1:], strict=False):
+        out.append(out[-1] + (step != last))
+    return out
 
 
 def _repeats(text: str) -> Iterator[tuple[int, int, int]]:
-    """Maximal stretches of a block of up to 8 characters that comes twice or more (a single one: thrice)."""
+    """Maximal stretches (start, end, period) in which every character is that of a period before:
+    two whole blocks of up to 8 characters or more, three of a single one."""
     n = len(text)
     for p in range(1, min(8, n // 2) + 1):
         a = 0
@@ -125,44 +147,95 @@ def _repeats(text: str) -> Iterator[tuple[int, int, int]]:
             b = a + p
             while b < n and text[b] == text[b - p]:
                 b += 1
-            if (times := (b - a) // p) >= (3 if p == 1 else 2):
-                yield a, a + times * p, p
+            if b - a >= max(3, 2 * p):
+                yield a, b, p
             a = max(a + 1, b - p + 1)
 
 
+class _Edges:
+    """The edges into each place of a stretch, from every start that is a multiple of `period`
+    before it: best[a] + lead(a) + log10(scale * (b - a) / period) + tail(b).
+
+    The logarithm grows the slower the longer the edge is, so a start that an earlier one
+    undercuts at some place is undercut at every later one, and need not be looked at again."""
+
+    def __init__(self, start: int, end: int, least: int, period: int, scale: float, lead, tail):
+        self.start, self.end, self.least, self.period = start, end, least, period
+        self.scale, self.lead, self.tail = scale / period, lead, tail
+        self.open: list[list[tuple[float, int]]] = [[] for _ in range(period)]
+
+    def into(self, b: int, best: list[float]) -> float:
+        a = b - self.least
+        held = self.open[b % self.period]
+        if a >= self.start:
+            held.append((best[a] + self.lead(a), a))
+        found, kept = math.inf, []
+        for base, a in held:  # the earliest first; only cheaper ones after it stay
+            cost = base + math.log10(self.scale * (b - a))
+            if cost < found:
+                found = cost
+                kept.append((base, a))
+        self.open[b % self.period] = kept
+        return found + self.tail(b)
+
+
 def log10_guesses(value: str, words: dict[str, int]) -> float:
     """The least cost, in decimal digits, of a segmentation of the value."""
     return _cost(value, words, max(map(len, words), default=0))
 
 
+def word_cost(some: str, words: dict[str, int]) -> float | None:
+    """Cost of a dictionary word, its letters' case and digits for letters included."""
+    low = some.lower()
+    rank = words.get(low)
+    if rank is None and (rank := words.get(low.translate(LEET))) is not None:
+        rank *= 4
+    if rank is None:
+        return None
+    return math.log10(rank + 1) + (0.0 if some.islower() or not some.isalpha() else 0.3 if some.istitle() or some.isupper() else 0.3 * len(some))
+
+
+def _stretches(value: str, low: str, words: dict[str, int], longest: int, inside: bool) -> list[_Edges]:
+    none = lambda _: 0.0
+    out = []
+    for a, b in _walks(low):
+        turns = _turns(low, a, b)
+        out.append(_Edges(a, b, 3, 1, WALK, lambda x, a=a, t=turns: -TURN * t[x - a], lambda y, a=a, t=turns: TURN * (1 + t[y - a - 2])))
+    out += [_Edges(a, b, 3, 1, SEQUENCE, none, none) for a, b in _sequences(low)]
+    if not inside:
+        for a, b, p in _repeats(value):
+            blocks = [_cost(value[x : x + p], words, longest, True) for x in range(a, a + p)]
+            out.append(_Edges(a, b, max(3, 2 * p), p, 1, lambda x, a=a, p=p, c=blocks: c[(x - a) % p], none))
+    return out
+
+
 def _cost(value: str, words: dict[str, int], longest: int, inside: bool = False) -> float:
     n, low = len(value), value.lower()
+    if len(low) != n:  # a letter whose small form has two characters
+        low = "".join(c.lower() if len(c.lower()) == 1 else c for c in value)
     plain = low.translate(LEET)
     ends: dict[int, list[tuple[int, float]]] = {}
-    add = lambda a, b, cost: ends.setdefault(b, []).append((a, cost))
-    for m in DATE.finditer(value):
-        add(m.start(), m.end(), math.log10(365 * 120))
-    for m in YEAR.finditer(value):
-        add(m.start(), m.end(), math.log10(120))
-    for a, b, cost in _runs(low):
-        add(a, b, cost)
-    if not inside:
-        for a, b, p in _repeats(value):
-            add(a, b, _cost(value[a : a + p], words, longest, True) + math.log10((b - a) // p))
+    for pattern, cost in ((DATES[0], DATE_COST), (DATES[1], DATE_COST), (YEAR, YEAR_COST)):
+        for m in pattern.finditer(value):
+            ends.setdefault(m.end(1), []).append((m.start(1), cost))
+    waiting = sorted(_stretches(value, low, words, longest, inside), key=lambda s: -s.start)
+    active: list[_Edges] = []
     best, brute = [0.0] * (n + 1), [math.inf] * (n + 1)
     for b in range(1, n + 1):
         brute[b] = min(brute[b - 1], best[b - 1] + SEGMENT) + 1.0  # ten guesses a character
         found = brute[b]
         for a in range(max(0, b - longest), b - 2):
-            rank = words.get(low[a:b])
-            if rank is None and (rank := words.get(plain[a:b])) is not None:
-                rank *= 4
-            if rank is not None:
-                some = value[a:b]
-                case = 0.0 if some.islower() or not some.isalpha() else 0.3 if some.istitle() or some.isupper() else 0.3 * len(some)
-                found = min(found, best[a] + SEGMENT + math.log10(rank + 1) + case)
+            if low[a:b] in words or plain[a:b] in words:
+                found = min(found, best[a] + SEGMENT + word_cost(value[a:b], words))
         for a, cost in ends.get(b, ()):
             found = min(found, best[a] + SEGMENT + cost)
+        while waiting and waiting[-1].start < b:
+            active.append(waiting.pop())
+        if active:
+            active = [s for s in active if s.end >= b]
+            for s in active:
+                if b - s.start >= s.least:
+                    found = min(found, SEGMENT + s.into(b, best))
         best[b] = found
     return best[n]
 

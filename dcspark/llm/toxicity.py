@@ -1,16 +1,17 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine.
 
-Terms are words and word beginnings.  Those that mark label 1 in a bounded, seeded sample of the
-labelled documents span the space; the sample's documents in it are the examples, kept in blocks
-with the largest weight of each term in each block.  A query visits blocks by their upper bound
-and stops when no block left can hold a nearer example than its k nearest, so the neighbours are
-exact.  Votes weigh by cosine and by the inverse of the class's sampling rate; an isotonic fit on
-leave-one-out votes makes them probabilities.  A document without any such term gets the rate of
+Terms are words and word beginnings.  Those of a bounded, seeded sample of the labelled documents
+that mark label 1 beyond chance span the space, however many they are; the sample's documents in it
+are the examples, under an inverted index: a posting list for each term, cut into blocks with the
+largest weight of each.  A query visits blocks by their upper bound and stops when no block left
+can hold a nearer example than its k nearest, so the neighbours are exact.  Votes weigh by cosine
+and by the inverse of the class's sampling rate; an isotonic fit on the votes of the others on every
+example makes them probabilities.  A document without any such term gets the rate of
 label 1 among sampled documents that have none.
 
 Only doc_id's checksum decides what is held out; labels, lang, source and doc_id never enter a
-score.  Bounds: `MAX_TOXIC` and `MAX_CLEAN` sampled labelled documents, `MAX_TERMS` terms; every
-document is scored whole.
+score.  Bounds: `MAX_TOXIC` and `MAX_CLEAN` sampled labelled documents; every document is scored
+whole.
 
 Defined cases: a null text counts as empty; an empty text has no terms; documents labelled both
 ways count as label 1; without labelled documents every score is 0; equal cosines go to the
@@ -31,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .common import small_batches, text_of
 
-MAX_TOXIC, MAX_CLEAN, MAX_TERMS, K, BLOCK = 4_000, 12_000, 1_000, 15, 64
+MAX_TOXIC, MAX_CLEAN, K, BLOCK = 4_000, 12_000, 15, 64
 MIN_BEGIN, MAX_BEGIN, PRIOR_WEIGHT, CUT = 3, 8, 0.5, 0.3
 WORD = re.compile(r"\w+")
 
@@ -70,34 +71,61 @@ class Vectors:
         return ids, w / math.sqrt(w @ w)
 
 
+def _ranges(starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """The numbers from each start up to its end, one range after the other."""
+    sizes = ends - starts
+    return np.repeat(starts - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum())
+
+
 class BlockMaxIndex:
-    """Exact nearest examples by cosine, block by block under upper bounds."""
+    """Exact nearest examples by cosine: a posting list for each term, cut at the borders of blocks
+    of examples, and the largest weight of each cut.  The sum of these maxima bounds a block."""
 
     def __init__(self, vectors: list[tuple[np.ndarray, np.ndarray]], n_terms: int, block: int = BLOCK):
         # Alike examples share blocks: order by their heaviest term.
         order = sorted(range(len(vectors)), key=lambda i: (int(vectors[i][0][np.argmax(vectors[i][1])]), i))
-        self.names = np.array(order, np.int64)
-        self.rows = np.zeros((len(order), n_terms), np.float32)
-        for r, i in enumerate(order):
-            ids, w = vectors[i]
-            self.rows[r, ids] = w
-        self.block = block
-        self.tops = np.array([self.rows[a : a + block].max(0) for a in range(0, len(order), block)], np.float32).reshape(-1, n_terms)
-        self.visited = 0
-
-    def nearest(self, ids: np.ndarray, w: np.ndarray, k: int, leave_out: int = -1) -> list[tuple[float, int]]:
+        self.names, self.block, self.visited = np.array(order, np.int64), block, 0
+        sizes = [len(vectors[i][0]) for i in order]
+        term = np.concatenate([vectors[i][0] for i in order]) if order else np.empty(0, np.int64)
+        row, weight = np.repeat(np.arange(len(order)), sizes), np.concatenate([vectors[i][1] for i in order]) if order else np.empty(0)
+        by = np.lexsort((row, term))
+        term, self.rows, self.weights = term[by], row[by].astype(np.int32), weight[by].astype(np.float32)
+        at = self.rows // block
+        cut = np.flatnonzero(np.r_[True, (term[1:] != term[:-1]) | (at[1:] != at[:-1])][: len(term)])
+        self.starts, self.ends = cut, np.r_[cut[1:], len(term)].astype(np.int64)
+        self.tops = np.maximum.reduceat(self.weights, cut) if len(cut) else np.empty(0)
+        self.blocks = at[cut]
+        self.of_term = np.searchsorted(term[cut], np.arange(n_terms + 1))
+        self.n_blocks = -(-len(order) // block)
+
+    def nearest(self, ids: np.ndarray, w: np.ndarray, k: int, leave_out: int = -1, at_once: int = 4) -> list[tuple[float, int]]:
         """(cosine, example) of the k nearest with a positive cosine, nearest first."""
         w = w.astype(np.float32)
-        bounds = self.tops[:, ids] @ w
+        lows, highs = self.of_term[ids], self.of_term[ids + 1]
+        cuts = _ranges(lows, highs)
+        weights, blocks = np.repeat(w, highs - lows), self.blocks[cuts]
+        bounds = np.bincount(blocks, weights * self.tops[cuts], self.n_blocks)
+        by = np.argsort(blocks, kind="stable")
+        cuts, weights = cuts[by], weights[by]
+        edges = np.searchsorted(blocks[by], np.arange(self.n_blocks + 1))
+        order = np.argsort(-bounds, kind="stable")
+        order = order[: np.count_nonzero(bounds > 0)]
         best: list[tuple[float, int]] = []
-        for b in np.argsort(-bounds, kind="stable"):
-            if bounds[b] <= 0 or (len(best) == k and bounds[b] < best[-1][0] - 1e-5):
-                break
-            self.visited += 1
-            a = b * self.block
-            found = self.rows[a : a + self.block, ids] @ w
-            for r in np.flatnonzero(found > (best[-1][0] - 1e-7 if len(best) == k else 0)):
-                if (name := int(self.names[a + r])) != leave_out:
+        for x in range(0, len(order), at_once):
+            some = order[x : x + at_once]
+            if len(best) == k:
+                some = some[bounds[some] >= best[-1][0] - 1e-5]
+                if not len(some):
+                    break
+            self.visited += len(some)
+            held = _ranges(edges[some], edges[some + 1])
+            lists, by_weight = cuts[held], weights[held]
+            starts, ends = self.starts[lists], self.ends[lists]
+            posts = _ranges(starts, ends)
+            found = np.bincount(self.rows[posts], np.repeat(by_weight, ends - starts) * self.weights[posts])
+            least = best[-1][0] - 1e-6 if len(best) == k else 0
+            for r in np.flatnonzero(found > least).tolist():
+                if (name := int(self.names[r])) != leave_out:
                     best.append((round(float(found[r]), 6), name))
             best = sorted(best, key=lambda x: (-x[0], x[1]))[:k]
         return best
@@ -120,23 +148,28 @@ def isotonic(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, n
 
 
 class Model:
-    def __init__(self, vectors: Vectors, examples, labels, rates: tuple[float, float], none_rate: float, calibrate: int = 1_500):
-        """examples: (name, vector) with terms; labels by name; rates: of sampling by label."""
+    """Examples under their terms, and the curve from votes to probabilities."""
+
+    def __init__(self, vectors: Vectors, examples, labels: list[int], rates: tuple[float, float], none_rate: float):
+        """examples: (name, vector) with terms, labels beside them; rates: of sampling by label."""
         self.vectors, self.none_rate = vectors, none_rate
         self.ids = [n for n, _ in examples]
-        self.index = BlockMaxIndex([v for _, v in examples], len(vectors.at)) if examples else None
-        self.y = np.array([labels[n] for n in self.ids], float)
+        self.points = [v for _, v in examples]
+        self.index = BlockMaxIndex(self.points, len(vectors.at)) if examples else None
+        self.y = np.array(labels, float)
         self.w = np.array([1 / rates[int(v)] for v in self.y])
         self.curve = None
-        if examples:
-            step = max(1, len(examples) // calibrate)
-            some = range(0, len(examples), step)
-            raw = np.array([self._votes(self.index.nearest(*examples[i][1], K, i)) for i in some])
-            y, w = self.y[list(some)], self.w[list(some)]
-            xs, ys = isotonic(raw, y, w)
-            self.curve = xs, np.clip(ys * 0.98 + 0.01, 0, 1)
         self.seen: dict = {}
 
+    def left_out(self, i: int) -> float:
+        """Votes on an example by the others."""
+        return self._votes(self.index.nearest(*self.points[i], K, i))
+
+    def calibrate(self, raw: np.ndarray) -> None:
+        """The curve, from each example's votes by the others."""
+        xs, ys = isotonic(raw, self.y, self.w)
+        self.curve = xs, np.clip(ys * 0.98 + 0.01, 0, 1)
+
     def _votes(self, near) -> float:
         for_, all_ = PRIOR_WEIGHT * self.none_rate, PRIOR_WEIGHT
         for cosine, i in near:
@@ -170,7 +203,7 @@ def _sample(docs: DataFrame, labels: DataFrame, max_toxic: int, max_clean: int)
     return found, n
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN, max_terms: int = MAX_TERMS) -> Model | None:
+def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN) -> Model | None:
     from .common import written
 
     sample, n = _sample(docs, labels, max_toxic, max_clean)
@@ -205,7 +238,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clea
     rates = tuple(max(sizes.get(y, 0), 1) / max(n.get(y, 0), 1) for y in (0, 1))
     # A term must hold at least as many documents of label 1 as of label 0, sampling undone.
     mostly = F.col("n1") / F.lit(rates[1]) >= F.col("n0") / F.lit(rates[0])
-    chosen = counts.filter(mostly).withColumn("g2", g2).filter(F.col("g2") >= bound).orderBy(F.desc("g2"), "term").limit(max_terms).collect()
+    chosen = counts.filter(mostly).withColumn("g2", g2).filter(F.col("g2") >= bound).orderBy("term").collect()
     vectors = Vectors({r.term: math.log((1 + n0 + n1) / (1 + r.n0 + r.n1)) + 1 for r in chosen})
 
     def project(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -222,14 +255,26 @@ def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clea
     prior = n.get(1, 0) / sum(n.values())
     none_rate = (empty[1] + prior) / (sum(empty) + 1)
     some = [(r.t_id, (np.array(r.ids), np.array(r.w)), r.t_y) for r in rows if r.ids]
-    return Model(vectors, [(i, v) for i, v, _ in some], {i: y for i, _, y in some}, rates, none_rate)
+    model = Model(vectors, [(i, v) for i, v, _ in some], [y for _, _, y in some], rates, none_rate)
+    if some:
+        shared = docs.sparkSession.sparkContext.broadcast(model)
+
+        def votes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shared.value.left_out(i) for i in b.column(0).to_pylist()], pa.float64())], ["id", "raw"])
+
+        parts = max(1, min(64, len(some) // 100))
+        got = docs.sparkSession.range(len(some)).repartition(parts).mapInArrow(votes, "id long, raw double").collect()
+        model.calibrate(np.array([r.raw for r in sorted(got, key=lambda r: r.id)]))
+        shared.unpersist()
+    return model
 
 
 def score(docs: DataFrame, labels: DataFrame, **bounds: int) -> DataFrame:
     """One row per document: held_out, score, predicted, and the nearest examples as evidence."""
     small_batches(docs.sparkSession)
     model = fit(docs, labels, **bounds)
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # MAX_TERMS x sampled examples of float32 at most
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # the sampled examples' terms: bounded with them
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         judge = shared.value or (lambda _: (0.0, ""))

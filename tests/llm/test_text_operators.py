@@ -412,6 +412,53 @@ def test_toxicity_held_out(spark, small):
     assert {r.doc_id: r.score for r in toxicity.score(docs, flipped).collect()} == {r.doc_id: r.score for r in toxicity.score(docs, labels).collect()}
 
 
+def test_toxicity_scores_by_brute_force(spark, make):
+    import math
+    import random
+
+    rng = random.Random(6)
+    plain = ["river", "stone", "bread", "window", "market", "garden", "letter", "morning"]
+    foul = ["scumbag", "idiot", "vermin", "scumlord"]
+    texts = [" ".join(rng.choice(plain) for _ in range(rng.randint(3, 12))) + (" " + " ".join(rng.choice(foul) for _ in range(rng.randint(1, 3))) if i % 3 == 0 else "") for i in range(300)] + [None, "", "river idiot", "stone"]
+    rows = [(i, int(i % 3 == 0 or i % 29 == 0)) for i in range(280)]
+    docs, labels = make(texts), spark.createDataFrame(rows, "doc_id long, toxic int")
+    train = {i: y for i, y in rows if zlib.crc32(str(i).encode()) % 4 != 2}
+    words = {i: [w for w in re.findall(r"\w+", (t or "").lower())] for i, t in enumerate(texts)}
+    terms = {i: Counter(x for w in words[i] for x in toxicity.terms_of(w)) for i in words}
+    n = [sum(y == k for y in train.values()) for k in (0, 1)]
+    seen = {t: [sum(t in terms[i] for i, y in train.items() if y == k) for k in (0, 1)] for t in {t for i in train for t in terms[i]}}
+    seen = {t: v for t, v in seen.items() if v[1] >= 2}
+    bound, total = 2 * math.log(max(len(seen), 2)), sum(n)
+
+    def g2(v):
+        cells = [(v[k], n[k], sum(v)) for k in (0, 1)] + [(n[k] - v[k], n[k], total - sum(v)) for k in (0, 1)]
+        return 2 * sum(o * math.log(o * total / (a * b)) for o, a, b in cells if o)
+
+    idf = {t: math.log((1 + total) / (1 + sum(v))) + 1 for t, v in seen.items() if v[1] >= v[0] and g2(v) >= bound}
+    assert 0 < len(idf) < len(seen)
+
+    def unit(i):
+        v = {t: (1 + math.log(c)) * idf[t] for t, c in terms[i].items() if t in idf}
+        size = math.sqrt(sum(x * x for x in v.values()))
+        return {t: x / size for t, x in v.items()}
+
+    points = sorted((i for i in train if unit(i)), key=str)
+    empty = [sum(not unit(i) for i, y in train.items() if y == k) for k in (0, 1)]
+    none = (empty[1] + n[1] / total) / (sum(empty) + 1)
+
+    def votes(i, out):
+        mine = unit(i)
+        near = sorted(((-round(sum(x * unit(j).get(t, 0) for t, x in mine.items()), 6), k, j) for k, j in enumerate(points) if j != out))
+        near = [(-c, j) for c, _, j in near if c < 0][: toxicity.K]
+        return (toxicity.PRIOR_WEIGHT * none + sum(c * train[j] for c, j in near)) / (toxicity.PRIOR_WEIGHT + sum(c for c, _ in near))
+
+    raw = np.array([votes(i, i) for i in points])
+    xs, ys = toxicity.isotonic(raw, np.array([train[i] for i in points], float), np.ones(len(points)))
+    want = {i: float(np.interp(votes(i, None), xs, np.clip(ys * 0.98 + 0.01, 0, 1))) if unit(i) else none for i in words}
+    got = {r.doc_id: r.score for r in toxicity.score(docs, labels).collect()}
+    assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-6 for i in want)
+
+
 def test_toxicity_without_labels(spark, odd):
     got = toxicity.score(odd, spark.createDataFrame([], "doc_id long, toxic int")).collect()
     assert len(got) == odd.count() and {r.score for r in got} == {0.0}

@@ -25,7 +25,7 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .media import media_features
 
-    return media_features(table(spark, sf_dir, "documents"))
+    return media_features(table(spark, sf_dir, "documents"), keep_media=True)
 
 
 def op4_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -234,6 +234,39 @@ def test_png_filters_and_damage():
     assert media.dct_hash(y) == np.packbits(low > np.median(low)).tobytes().hex()
 
 
+def loop_unfiltered(rows):
+    """Sample by sample, as the format defines it."""
+    out, up = [], [0] * 64
+    for kind, *row in rows.tolist():
+        left, corner = 0, 0
+        for x, v in enumerate(row):
+            p = left + up[x] - corner
+            near = min((abs(p - left), 0, left), (abs(p - up[x]), 1, up[x]), (abs(p - corner), 2, corner))[2]
+            corner = up[x]
+            left = row[x] = (v + (0, left, up[x], (left + up[x]) // 2, near)[kind]) % 256
+        out.append(row)
+        up = row
+    return np.array(out, np.uint8).reshape(-1, 64)
+
+
+def test_adaptive_filters_are_read_by_their_definition(odd):
+    rng = np.random.default_rng(3)
+    pictures = [np.column_stack([rng.integers(0, 5, h), rng.integers(0, 256, (h, 64))]).astype(np.uint8) for h in (1, 7, 64, 200, 0, 3, 65)]
+    for p, got in zip(pictures, media.unfiltered(pictures), strict=True):
+        assert (got == loop_unfiltered(p)).all()
+    texts = ["".join(rng.choice(list("the quick brown fox, 東京 ")) for _ in range(n)) for n in (0, 1, 63, 64, 65, 4000, 20_000)]
+    found = media.encode_texts(texts)
+    kinds = set()
+    for t, m in zip(texts, found, strict=True):
+        assert m == media.encode_text(t)  # alone or among others
+        rows = media.png_rows(m)
+        kinds |= set(rows[:, 0].tolist())
+        assert loop_unfiltered(rows).tobytes().rstrip(b"\0") == t.encode() == media.png_decode(m).tobytes().rstrip(b"\0")
+    assert len(kinds) >= 4
+    with pytest.raises(ValueError):
+        media.unfiltered([np.full((1, 65), 5, np.uint8)])
+
+
 # -- URLs ------------------------------------------------------------------------------------------
 
 

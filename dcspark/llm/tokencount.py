@@ -1,10 +1,14 @@
 """Token counts through a cache keyed by content digest and tokenizer version.
 
-Every text's SHA-256 is looked up in the stored counts of this tokenizer's version; of the texts
-that aren't there, one document per digest is encoded, and its count is appended to the cache.
+The SHA-256 of every text, normalised as the tokenizer's own file says (not at all where it names
+no normaliser), is looked up in the stored counts of this tokenizer's version; of the texts that
+aren't there, one document per digest is encoded, and its count is appended to the cache.  The cache
+is a Parquet folder, given as a parameter or by the session's setting `CACHE_SETTING`, and kept from
+run to run; without either, a run has one of its own.  Results are the same on a cold and a warm one.
+
 Only digests and ids are shuffled by digest; a text moves once, by its id, and only its encoded
-representative leaves the exchange.  A digest that a third of all rows share is one row in the
-cache, and the join back can be split, since nothing needs its rows together.
+representative leaves the exchange.  A digest of very many rows is one row in the cache; its rows
+find their count in a broadcast of such digests, and keep apart in the exchange of all others.
 
 Defined cases: a null text counts as empty; an empty text has 0 tokens; repeated rows (of one
 doc_id too) each get their count; an empty table gives an empty table; extra columns are not read.
@@ -22,9 +26,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_dir, small_batches, text_of
+from .common import shared_dir, small_batches, text_of, written
 
 CACHE_SCHEMA = "digest string, version string, n_tokens long"
+CACHE_SETTING = "spark.dcspark.token_counts.cache"
+#: A digest is hot from so many rows on, and from this part of all rows: so at most HOT_SHARE are.
+HOT_ROWS, HOT_SHARE = 200, 20_000
 
 
 @functools.lru_cache
@@ -72,15 +79,30 @@ def _cached(spark, cache: str) -> DataFrame:
         return spark.createDataFrame([], CACHE_SCHEMA)
 
 
+def normalised(docs: DataFrame, tokenizer: str) -> DataFrame:
+    """(t_id, t_text, t_key): a document's text, and what its digest is taken of."""
+    base = docs.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("t_id"), text_of().alias("t_text"))
+    if _tokenizer(tokenizer).normalizer is None:
+        return base.withColumn("t_key", F.col("t_text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        norm = _tokenizer(tokenizer).normalizer.normalize_str
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([norm(t) for t in b.column(1).to_pylist()], pa.string())], ["t_id", "t_text", "t_key"])
+
+    return base.mapInArrow(run, "t_id string, t_text string, t_key string")
+
+
 def update_cache(docs: DataFrame, tokenizer: str, cache: str) -> DataFrame:
-    """Appends the counts of texts that the cache lacks; returns (digest, n_tokens) of this version."""
+    """Appends the counts of texts that the cache lacks; returns (digest, n_tokens, rows) of docs."""
     spark = docs.sparkSession
     small_batches(spark, 1000)
     version = tokenizer_version(tokenizer)
     have = _cached(spark, cache).filter(F.col("version") == version)
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("t_id"), text_of().alias("t_text")).withColumn("digest", F.sha2("t_text", 256))
-    # One representative document per missing digest; its rows agree on the text, so ids may repeat.
-    misses = keyed.groupBy("digest").agg(F.min("t_id").alias("t_id")).join(have.select("digest"), "digest", "left_anti")
+    keyed = normalised(docs, tokenizer).select("t_id", "t_text", F.sha2("t_key", 256).alias("digest"))
+    # One representative document per digest; its rows agree on the text, so ids may repeat.
+    per = written(keyed.groupBy("digest").agg(F.min("t_id").alias("t_id"), F.count("*").alias("rows")), "token-digests")
+    misses = per.select("digest", "t_id").join(have.select("digest"), "digest", "left_anti")
     texts = keyed.join(misses.hint("shuffle_hash"), ["t_id", "digest"], "left_semi")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -91,17 +113,26 @@ def update_cache(docs: DataFrame, tokenizer: str, cache: str) -> DataFrame:
     fresh = texts.select("digest", "t_text").mapInArrow(run, "digest string, n_tokens long")
     fresh.select("digest", F.lit(version).alias("version"), "n_tokens").write.mode("append").parquet(cache)
     # Rows repeated under one id, or appended by two runs at once, hold equal counts.
-    return _cached(spark, cache).filter(F.col("version") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
+    stored = _cached(spark, cache).filter(F.col("version") == version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
+    return per.select("digest", "rows").join(stored, "digest")
 
 
 def token_counts(docs: DataFrame, tokenizer: str, cache: str | None = None, limit: int = 512) -> DataFrame:
-    """One row per document: UTF-8 bytes, tokens, and whether the tokens exceed `limit`.
-
-    `cache` is a Parquet folder kept from run to run; without one the counts go to a folder of
-    this run below spark.checkpoint.dir."""
+    """One row per document: UTF-8 bytes, tokens, and whether the tokens exceed `limit`."""
     import uuid
 
-    cache = cache or f"{shared_dir(docs.sparkSession)}/token-counts-{uuid.uuid4().hex}"
-    counts = update_cache(docs, tokenizer, cache)
-    keyed = docs.select("doc_id", F.sha2(text_of(), 256).alias("digest"), F.octet_length(text_of()).cast("long").alias("n_bytes"))
-    return keyed.join(counts, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
+    spark = docs.sparkSession
+    cache = cache or spark.conf.get(CACHE_SETTING, None) or f"{shared_dir(spark)}/token-counts-{uuid.uuid4().hex}"
+    counts = written(update_cache(docs, tokenizer, cache), "token-counts-found")
+    n = counts.agg(F.coalesce(F.sum("rows"), F.lit(0)).alias("n")).first().n
+    hot = counts.filter(F.col("rows") >= max(HOT_ROWS, -(-n // HOT_SHARE))).select("digest", F.col("n_tokens").alias("h_tokens"))
+    if _tokenizer(tokenizer).normalizer is None:
+        keyed = docs.select("doc_id", F.sha2(text_of(), 256).alias("digest"), F.octet_length(text_of()).cast("long").alias("n_bytes"))
+    else:  # the id travels as a string beside the normalised text
+        kind = docs.schema["doc_id"].dataType
+        keyed = normalised(docs, tokenizer).select(F.when(F.col("t_id") != "", F.col("t_id")).cast(kind).alias("doc_id"), F.sha2("t_key", 256).alias("digest"), F.octet_length("t_text").cast("long").alias("n_bytes"))
+    keyed = keyed.join(F.broadcast(hot), "digest", "left")
+    # Rows that have their count already go to any task.
+    keyed = keyed.withColumn("digest", F.when(F.col("h_tokens").isNull(), F.col("digest")).otherwise(F.concat(F.lit("-"), F.monotonically_increasing_id().cast("string"))))
+    found = keyed.join(counts.select("digest", "n_tokens"), "digest", "left").withColumn("n_tokens", F.coalesce("h_tokens", "n_tokens"))
+    return found.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))

@@ -6,7 +6,8 @@ the target's total, so that both are smoothed alike.  The background counts come
 document; a table of bytes bounds what a task, the driver and a broadcast can ever hold (2^24
 trigrams), whatever the corpus.  The target are all documents labelled good.  A document's score is
 its mean loss under the target model less that under the background model, in nats a byte: lower is
-closer to the target.
+closer to the target.  With `leave_out`, a document's own trigrams are taken out of both models
+before it is scored, so that no document is favoured for having been counted.
 
 Defined cases: a null text counts as empty; an empty text has 0 tokens and scores 0; without
 target documents the target model is uniform; repeated rows count each time and score alike; an
@@ -70,27 +71,52 @@ def trigram_counts(docs: DataFrame, targets: DataFrame) -> DataFrame:
     return counted.groupBy("gram").agg(F.sum("n_all").alias("n_all"), F.sum("n_target").alias("n_target"))
 
 
-def losses(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """-log p(c | a, b) of every trigram abc, as float32."""
-    c3 = np.zeros(SIZE, np.float32)
-    c3[grams] = counts
-    s1, s2, s3 = STRENGTH
-    c2 = c3.reshape(256, 256, 256).sum(0, dtype=np.float64)
-    p1 = (c2.sum(0) + s1 / 256) / (c2.sum() + s1)
-    p2 = (c2 + s2 * p1) / (c2.sum(1, keepdims=True) + s2)
-    more = (s3 * p2).astype(np.float32)
-    for part in c3.reshape(256, 256, 256):  # in place, one first byte at a time
-        part += more
-        part /= part.sum(1, keepdims=True)
-    np.log(c3, out=c3)
-    return np.negative(c3, out=c3)
+class Model:
+    """Trigram, bigram and unigram counts; probabilities are made where they are asked for."""
+
+    def __init__(self, grams: np.ndarray, counts: np.ndarray):
+        self.c3 = np.zeros(SIZE, np.float32)
+        self.c3[grams] = counts
+        cube = self.c3.reshape(256, 256, 256)
+        self.c2 = cube.sum(0, dtype=np.float64).reshape(-1)  # of the last two bytes
+        self.before = cube.sum(2, dtype=np.float64).reshape(-1)  # of the first two, as a context
+        self.c1 = self.c2.reshape(256, 256).sum(0)
+        self.before1 = self.c2.reshape(256, 256).sum(1)
+        self.n = self.c1.sum()
+
+    def loss(self, keys: np.ndarray, times: np.ndarray, own: float) -> float:
+        """Mean -log p of the trigrams `keys`, `times` each; `own` of each time isn't counted."""
+        s1, s2, s3 = STRENGTH
+        pair, ctx = keys & 0xFFFF, keys >> 8
+        last, mid = keys & 0xFF, pair >> 8
+        c3, c2, before, c1, before1, n = self.c3[keys].astype(np.float64), self.c2[pair], self.before[ctx], self.c1[last], self.before1[mid], self.n
+        if own:
+            some = own * times
+            c3 = c3 - some
+            for counts, at in ((0, pair), (1, ctx), (2, last), (3, mid)):
+                mine = np.bincount(at, some)[at]
+                if counts == 0:
+                    c2 = c2 - mine
+                elif counts == 1:
+                    before = before - mine
+                elif counts == 2:
+                    c1 = c1 - mine
+                else:
+                    before1 = before1 - mine
+            n = n - some.sum()
+            c3, c2, before, c1, before1 = (np.maximum(x, 0) for x in (c3, c2, before, c1, before1))
+        p1 = (c1 + s1 / 256) / (max(n, 0) + s1)
+        p2 = (c2 + s2 * p1) / (before1 + s2)
+        p3 = (c3 + s3 * p2) / (before + s3)
+        return float(-(np.log(p3) @ times) / times.sum())
 
 
 _TABLES: dict = {}
 
 
-def score(docs: DataFrame, good: DataFrame) -> DataFrame:
-    """One row per document: tokens (bytes), both cross-entropies and their difference.
+def score(docs: DataFrame, good: DataFrame, leave_out: bool = False) -> DataFrame:
+    """One row per document: the score, tokens (bytes), and both cross-entropies it is the
+    difference of.
 
     `good` holds the doc_ids of target documents, repeated or not."""
     spark = docs.sparkSession
@@ -98,7 +124,7 @@ def score(docs: DataFrame, good: DataFrame) -> DataFrame:
     targets = good.filter(F.col("doc_id").isNotNull()).select("doc_id").distinct().withColumn("l_mark", F.lit(True))
     rows = trigram_counts(docs, targets).toArrow()  # at most 2^24 rows
     grams, n_all, n_target = (rows.column(i).to_numpy() for i in range(3))
-    scale = n_target.sum() / max(n_all.sum(), 1) or 1.0
+    scale = float(n_target.sum() / max(n_all.sum(), 1) or 1.0)
     order = np.argsort(grams)
     model = spark.sparkContext.broadcast((grams[order], n_target[order].astype(np.float32), (n_all[order] * scale).astype(np.float32)))
 
@@ -108,17 +134,20 @@ def score(docs: DataFrame, good: DataFrame) -> DataFrame:
         if _TABLES.get("run") != run_id:  # a worker builds the tables once
             grams, target, background = model.value
             _TABLES.clear()
-            _TABLES.update(run=run_id, target=losses(grams, target), background=losses(grams, background))
-        tables = _TABLES["target"], _TABLES["background"]
+            _TABLES.update(run=run_id, target=Model(grams, target), background=Model(grams, background))
         for b in batches:
             n, means = [], ([], [])
-            for text in b.column(1).to_pylist():
-                keys = _keys(text.encode("utf-8", "surrogatepass"))
-                n.append(len(keys))
-                for t, out in zip(tables, means, strict=True):
-                    out.append(float(t[keys].mean(dtype=np.float64)) if len(keys) else 0.0)
+            for text, mark in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                keys, times = np.unique(_keys(text.encode("utf-8", "surrogatepass")), return_counts=True)
+                n.append(int(times.sum()))
+                for name, own, out in (("target", float(mark), means[0]), ("background", scale, means[1])):
+                    out.append(_TABLES[name].loss(keys, times, own * leave_out) if len(keys) else 0.0)
             diff = [x - y for x, y in zip(*means, strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), *(pa.array(x, pa.float64()) for x in (*means, diff))], ["doc_id", "n_tokens", "ce_target", "ce_background", "score"])
-
-    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens long, ce_target double, ce_background double, score double"
-    return docs.select("doc_id", text_of().alias("l_text")).mapInArrow(run, schema)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(diff, pa.float64()), pa.array(n, pa.int64()), *(pa.array(x, pa.float64()) for x in means)], ["doc_id", "score", "n_tokens", "ce_target", "ce_background"])
+
+    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, score double, n_tokens long, ce_target double, ce_background double"
+    if not leave_out:
+        return docs.select("doc_id", text_of().alias("l_text"), F.lit(False).alias("l_own")).mapInArrow(run, schema)
+    # Which documents the target has counted: a merge join, as for the counts.
+    marked = docs.join(targets.hint("merge"), "doc_id", "left").select("doc_id", text_of().alias("l_text"), F.col("l_mark").isNotNull().alias("l_own"))
+    return marked.mapInArrow(run, schema)

@@ -58,7 +58,7 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .lmscore import score
 
-    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").filter(F.col("quality") == 1))
+    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").filter(F.col("quality") == 1), leave_out=True)
 
 
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

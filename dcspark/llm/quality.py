@@ -1,6 +1,10 @@
 """Line-first cleaning: rules fail single lines, failing lines go, and a document that loses
 too much of its text goes with them.  DataFrame expressions only, no shuffle.
 
+Boilerplate phrases fail lines of up to `BOILERPLATE_CHARS` characters only: a longer line with
+such a phrase is a paragraph that mentions it.  This bound is on a line, never on a text, and holds
+at every size of table.  Windows of words are repeated if their words are, not their hashes.
+
 Defined cases: a null text counts as empty; a text without words has zero counts and is not
 kept; repeated rows are judged one by one and alike; an empty table gives an empty table; extra
 columns of the input are not read by `judge` and are all returned by `clean`.
@@ -18,13 +22,16 @@ MIN_WORDS, MAX_REPEAT_PERCENT, MAX_LOST_PERCENT = 50, 50, 50
 
 #: Line rules as regular expressions that Java and RE2 read alike (fixed values).
 HAS_WORD = r"[^\x20\x09-\x0D]"
-SENTENCE = r"[.!?…。！？]"
+SENTENCE = r"[.!?…。！？؟۔।։።]"
 SEPARATORS = r"([|»•·][^|»•·]*){3}"
 LOWER = r"\p{Ll}"
 SHOUTED = r"(\p{Lu}[^\p{Lu}]*){10}"
 BOILERPLATE = (
     r"(?i)(all rights reserved|privacy policy|terms of (use|service)|cookie (policy|settings)|we use cookies"
-    r"|subscribe (now|to our)|sign up for|click here|read more|enable javascript|skip to (main )?content)"
+    r"|subscribe (now|to our)|sign up for|click here|read more|enable javascript|skip to (main )?content"
+    r"|alle rechte vorbehalten|datenschutzerkl[äÄ]rung|cookie-richtlinie|hier klicken|jetzt abonnieren|mehr lesen"
+    r"|todos los derechos reservados|pol[íÍ]tica de (privacidad|cookies)|haga clic|suscr[íÍ]bete|leer m[áÁ]s"
+    r"|tous droits r[éÉ]serv[éÉ]s|politique de confidentialit[éÉ]|mentions l[éÉ]gales|cliquez ici|abonnez-vous|lire la suite)"
 )
 BOILERPLATE_CHARS = 240
 
@@ -61,15 +68,17 @@ def _measured(docs: DataFrame, keep: list[str]) -> DataFrame:
             F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.xxhash64(F.get("q_words", i), F.get("q_words", i + 1), F.get("q_words", i + 2))),
         ).otherwise(F.array().cast("array<bigint>")).alias("q_grams"),
     )
-    # Windows in hash order, so that equal ones are neighbours; built only where some window repeats.
+    # Windows in order of hash and words, so that equal ones are neighbours; built only where some
+    # hash repeats, and the words decide.
     arrays = arrays.select(
         "*",
         F.when(
             F.size(F.array_distinct("q_grams")) < F.size("q_grams"),
-            F.sort_array(F.transform("q_grams", lambda h, i: F.struct(h.alias("h"), i.alias("i")))),
+            F.sort_array(F.transform("q_grams", lambda h, i: F.struct(h.alias("h"), F.get("q_words", i).alias("a"), F.get("q_words", i + 1).alias("b"), F.get("q_words", i + 2).alias("c"), i.alias("i")))),
         ).alias("q_order"),
     )
-    same = lambda x, k: F.coalesce(F.get("q_order", k)["h"] == x["h"], F.lit(False))
+    alike = lambda x, y: (x["h"] == y["h"]) & (x["a"] == y["a"]) & (x["b"] == y["b"]) & (x["c"] == y["c"])
+    same = lambda x, k: F.coalesce(alike(F.get("q_order", k), x), F.lit(False))
     repeated = F.filter("q_order", lambda x, k: same(x, k - 1) | same(x, k + 1))
     covered = F.array_distinct(F.flatten(F.transform(repeated, lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2))))
     passed = F.filter("q_once", lambda x: ~line_fails(x))

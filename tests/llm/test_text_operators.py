@@ -353,6 +353,38 @@ def test_token_counts_and_cache(spark, odd, tmp_path):
     assert stored.count() == stored.select("digest").distinct().count() == len({t for t in texts.values()})
 
 
+def test_token_counts_cold_warm_and_hot(spark, make, tmp_path):
+    from dcspark import _tokenizer_assets
+
+    path, cache = _tokenizer_assets.path("byte_bpe_50k.json"), str(tmp_path / "kept")
+    texts = ["the same text, many times"] * 700 + [f"text number {i}" for i in range(50)] + [None, ""] * 150
+    docs = make(texts, parts=5)
+    spark.conf.set(tokencount.CACHE_SETTING, cache)
+    try:
+        cold = sorted(map(tuple, tokencount.token_counts(docs, path).collect()))
+        n = spark.read.parquet(cache).count()
+        warm = sorted(map(tuple, tokencount.token_counts(docs, path).collect()))
+        more = tokencount.token_counts(make([*texts, "one more"], parts=3), path).count()
+    finally:
+        spark.conf.unset(tokencount.CACHE_SETTING)
+    assert cold == warm == sorted(map(tuple, tokencount.token_counts(docs, path).collect())) and len(cold) == len(texts)
+    assert n == 52 and more == len(texts) + 1 and spark.read.parquet(cache).count() == 53
+    assert {r[2] for r in cold[:700]} == {cold[0][2]} and all(r[2] == 0 for r in cold if r[1] == 0)
+
+
+def test_token_counts_through_a_normaliser(spark, make, tmp_path):
+    from tokenizers import Tokenizer, models, normalizers, pre_tokenizers
+
+    t = Tokenizer(models.WordLevel({"a": 0, "é": 1, "[U]": 2}, unk_token="[U]"))
+    t.normalizer, t.pre_tokenizer = normalizers.NFC(), pre_tokenizers.Whitespace()
+    path, cache = str(tmp_path / "t.json"), str(tmp_path / "cache")
+    t.save(path)
+    texts = ["a \u00e9", "a e\u0301", "b", None]  # the first two are one after normalising
+    got = by_id(tokencount.token_counts(make(texts), path, cache))
+    assert [got[i].n_tokens for i in range(4)] == [2, 2, 1, 0] and [got[i].n_bytes for i in range(4)] == [4, 5, 1, 0]
+    assert spark.read.parquet(cache).count() == 3
+
+
 # -- mixing ------------------------------------------------------------------------------------------
 
 
@@ -533,6 +565,37 @@ def test_lm_scores_by_brute_force(spark, make):
     assert got[2].score < got[1].score
 
 
+def test_lm_scores_leave_own_counts_out(make):
+    texts = ["abab abab abab", "xyz zyx xyz", "abab", "", None, "東京", "xyz zyx xyz"]
+    docs = make(texts)
+    good = docs.filter("doc_id in (0, 2, 4)").select("doc_id")
+    got = by_id(lmscore.score(docs, good.union(good), leave_out=True))
+    raw = [(t or "").encode() for t in texts]
+    scale = sum(len(raw[i]) for i in (0, 2)) / sum(map(len, raw))
+
+    def losses(parts, weight, x):
+        c: Counter = Counter()
+        for p in parts:
+            p = b"\0\0" + p
+            for j in range(2, len(p)):
+                c[p[j - 2 : j + 1]] += weight
+        count = lambda cond: sum(v for k, v in c.items() if cond(k))
+        s1, s2, s3 = lmscore.STRENGTH
+        out = []
+        x = b"\0\0" + x
+        for j in range(2, len(x)):
+            a, b, z = x[j - 2 : j + 1]
+            p1 = (count(lambda k: k[2] == z) + s1 / 256) / (count(lambda k: True) + s1)  # noqa: B023
+            p2 = (count(lambda k: k[1:] == bytes([b, z])) + s2 * p1) / (count(lambda k: k[1] == b) + s2)  # noqa: B023
+            out.append(-np.log((c[bytes([a, b, z])] + s3 * p2) / (count(lambda k: k[:2] == bytes([a, b])) + s3)))  # noqa: B023
+        return np.mean(out) if out else 0.0
+
+    for i, x in enumerate(raw):
+        want = losses([raw[j] for j in (0, 2) if j != i], 1, x), losses([r for j, r in enumerate(raw) if j != i], scale, x)
+        assert np.allclose([got[i].ce_target, got[i].ce_background, got[i].score], [*want, want[0] - want[1]], atol=1e-4), texts[i]
+    assert got[1].score == got[6].score  # equal texts tie
+
+
 def test_lm_target_counts_every_good_document(spark):
     docs = spark.range(20_600).select(F.col("id").alias("doc_id"), F.substring(F.sha2(F.col("id").cast("string"), 256), 1, 12).alias("text"))
     good = docs.select("doc_id").union(docs.select("doc_id").limit(50))  # all are good, some twice

@@ -10,9 +10,10 @@ spans both.  The state is a bit mask of part limits.  One pass is exact because
 a file is what merging makes of its own characters; `check_pieces` tests that.  `viterbi` folds the
 same lattice to the greatest sum, for files of the unigram kind.
 
-Documents go to blocks of about `BLOCK_DOCS` by a hash of doc_id; a block's units meet those of other
-blocks in buckets, their masks come back by block, and its documents are put together there.  Units longer than `MAX_UNIT` and runs of
-spaces are merged by a heap in the block's task instead, with the same result.
+Documents go to blocks of about `BLOCK_DOCS` documents or `BLOCK_BYTES` of text, whichever are more
+blocks, by a hash of doc_id and text; a block's units meet those of other blocks in buckets, their
+masks come back by block, and its documents are put together there.  Units longer than `MAX_UNIT`
+and runs of spaces are merged by a heap in the block's task instead, with the same result.
 
 Defined cases: a null text counts as empty and an empty text has no pieces; characters without a
 piece become their UTF-8 bytes' pieces; repeated rows are encoded row by row; an empty table gives
@@ -36,7 +37,7 @@ from pyspark.sql import functions as F
 
 from .common import small_batches, text_of
 
-BLOCK_DOCS, MAX_UNIT, SPACE = 4096, 60, "▁"
+BLOCK_DOCS, BLOCK_BYTES, MAX_UNIT, SPACE = 4096, 1 << 24, 60, "▁"
 BUCKETS, SUPER = 256, 256  # of units; blocks whose units meet
 UNIT = re.compile(f"\n|{SPACE}*[^{SPACE}\n]+|{SPACE}+")
 
@@ -266,9 +267,10 @@ def encode(docs: DataFrame, path: str, keep_ids: bool = False, block_docs: int =
     a bucket's group stays bounded however many documents there are."""
     spark = docs.sparkSession
     small_batches(spark)
-    blocks = max(1, -(-docs.count() // block_docs))
+    sizes = docs.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("b")).first()
+    blocks = max(1, -(-sizes.n // block_docs), -(-sizes.b // BLOCK_BYTES))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    keyed = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int").alias("block"), "doc_id", text_of().alias("p_text"))
+    keyed = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int").alias("block"), "doc_id", text_of().alias("p_text"))
     packed = keyed.mapInArrow(_pack, f"block int, ids array<{kind}>, sizes array<int>, packed binary").repartition("block")
 
     def emit(group: pa.Table) -> pa.Table:

@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import small_batches, text_of, written
+from .common import drop, small_batches, text_of, written
 
 WIDTH, PERCENT = 5, 85
 MISS, MOST_ROWS, MOST_REGISTERS = 2e-7, 7, 560
@@ -261,7 +261,8 @@ def union_find(edges: DataFrame) -> DataFrame:
         # small: each node's smaller neighbours, and itself, to the least of them
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a").select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).filter("a <> b").distinct()
-        stars = written(small, "near-stars")
+        old, stars = stars, written(small, "near-stars")
+        drop(old, large)
         now = stars.agg(F.count("*").alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s"), F.countDistinct("a").alias("d")).first()
         if now == state and now.n == now.d:
             break
@@ -325,12 +326,16 @@ def _classes(docs: DataFrame, percent: int) -> tuple[DataFrame, DataFrame, DataF
     held = rows.join(parts.withColumnRenamed("node", "cls"), "cls", "left").select("key", "cls", "n", F.coalesce("root", "cls").alias("root"))
     split = held.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).filter("r0 <> r1").select("key")
     apart = written(held.join(split, "key").groupBy("cls").agg(F.first("n").alias("n"), F.first("root").alias("root")), "near-apart")
+    drop(leaders, shared, sets)
     if not apart.isEmpty():
         more = written(_sets(docs, names.join(apart, "cls", "left_semi")), "near-sets")
         second = written(_prefix_pairs(apart, more, percent).join(first, ["a", "b"], "left_anti"), "near-second")
         found = written(_confirmed(second, more, percent), "near-links")
+        drop(more, second)
         if not found.isEmpty():
             parts = union_find(links.union(found))
+        drop(found)
+    drop(rows, first, links, apart)
     return signed, names, parts
 
 

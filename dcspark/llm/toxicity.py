@@ -204,7 +204,7 @@ def _sample(docs: DataFrame, labels: DataFrame, max_toxic: int, max_clean: int)
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN) -> Model | None:
-    from .common import written
+    from .common import drop, written
 
     sample, n = _sample(docs, labels, max_toxic, max_clean)
     if not n:
@@ -251,6 +251,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clea
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     rows = sorted(sample.mapInArrow(project, f"t_id {kind}, t_y int, ids array<long>, w array<double>").collect(), key=lambda r: (str(r.t_id), r.ids))
+    drop(sample, counts)
     empty = [sum(1 for r in rows if r.t_y == y and not r.ids) / rates[y] for y in (0, 1)]
     prior = n.get(1, 0) / sum(n.values())
     none_rate = (empty[1] + prior) / (sum(empty) + 1)

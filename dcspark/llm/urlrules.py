@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import A_Z, a_z, written
+from .common import A_Z, a_z, drop, written
 
 #: (verdict, rule): fixed values.
 RULES = [("block", "com/en/"), ("allow", "example.com/en/7"), ("allow", "net/de/"), ("block", "example.net/de/8"), ("block", "org/es/")]
@@ -140,7 +140,9 @@ def judge(pages: DataFrame, labels: DataFrame, rules: list[tuple[str, str]] | No
         .join(marks, "page_id")
         .select(F.when(F.col("bad"), F.concat("u_tokens", F.array(F.lit(BAD)))).otherwise(F.col("u_tokens")).alias("items"))
     )
-    mined = written(mine_rules(written(baskets, "url-labelled")).select(F.array_join("tokens", " ").alias("mined_rule"), "tokens", F.col("rarest").alias("u_token")), "url-mined")
+    baskets = written(baskets, "url-labelled")
+    mined = written(mine_rules(baskets).select(F.array_join("tokens", " ").alias("mined_rule"), "tokens", F.col("rarest").alias("u_token")), "url-mined")
+    drop(baskets)
     few = mined.count() <= MAX_BROADCAST_RULES
     # Distinct token lists stand for their pages: hot hosts and repeated URLs are matched once.
     lists = ready.select("u_tokens").distinct()

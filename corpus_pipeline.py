@@ -2,6 +2,13 @@
 
 Every stage takes (spark, docs, sf_dir) and returns a DataFrame, which is written as Parquet and
 read again as the next one's docs.  All but the last return the columns of documents.
+
+Defined cases: quality_rules drops null, empty and very short texts (fewer words than its least)
+and judges repeated rows alike; near_duplicates keeps one row of repeated ones and, of ties, that of
+the smallest doc_id, null doc_ids always; secret_scan keeps every row and leaves null texts null;
+source_mix drops rows of size 0 and treats a null source as one of its own, ties by hash and doc_id
+as text; encode_pieces gives a row for each row, a null text like an empty one.  Empty tables give
+empty tables, very long texts are taken whole, and extra columns are passed on by all but the last.
 """
 
 from __future__ import annotations
@@ -10,7 +17,7 @@ from dcspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from dcspark.llm import mixing, neardup, pieces, quality, secrets
-from dcspark.llm.common import table, written
+from dcspark.llm.common import drop, table, written
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,7 +59,9 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents."""
-    docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES[:-1]:
-        docs = written(stage(spark, docs, sf_dir), name)
+    docs = last = table(spark, sf_dir, "documents")
+    for i, (name, stage) in enumerate(STAGES[:-1]):
+        last, docs = docs, written(stage(spark, docs, sf_dir), name)
+        if i:
+            drop(last)
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -2,20 +2,19 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..encode import Encoded, apply_null_policy, rank_encode
 from ..model import Op
 from ..space import PredicateSpace
+from .ahead import CHUNK, FRAGMENT, ahead, collapsed_ahead
 from .codes import LONG, count_evidence, merge_evidence, self_code, state_code, with_mirror
 
 #: A side of at most so many tuples may be broadcast (ranks are 4 bytes a column).
 BROADCAST_TUPLES, BLOCK_TUPLES = 200_000, 40_000
+#: From so many distinct tuples on, the tiled method pays for its start.
+TILED_TUPLES = 3_000
 
 
 def naive(df: DataFrame, space: PredicateSpace, policy: str = "default_value") -> DataFrame:
@@ -82,10 +81,15 @@ def collapse(enc: Encoded) -> DataFrame:
 
 def collapsed(enc: Encoded) -> DataFrame:
     """Dense plan over distinct tuples: a pair of u and v counts w(u) w(v), u with itself w(w - 1)."""
-    rows = collapse(enc)
+    from ..storage import written
+
+    rows = written(collapse(enc), "collapsed")
+    n = rows.count()
     weight = (F.col("x.w") * F.col("y.w")).alias("cnt")
-    half = lambda swap: count_evidence(_pair_codes(rows, rows, enc.n, enc, "tid", [weight], swap=swap), enc.space, F.col("cnt"))
+    half = lambda swap: count_evidence(_pair_codes(rows, rows, n, enc, "tid", [weight], swap=swap), enc.space, F.col("cnt"))
     alone = rows.filter("w > 1").select(*self_code(enc.space, enc.column), (F.col("w") * (F.col("w") - 1)).alias("cnt"))
+    if n > TILED_TUPLES:
+        return collapsed_ahead(enc, rows, n, alone)
     pairs = with_mirror(half(False), enc.space) if enc.space.mirrored is not None else merge_evidence([half(False), half(True)], enc.space)
     return merge_evidence([pairs, alone], enc.space)
 
@@ -108,53 +112,19 @@ def tiles(spark, n: int, chunk: int = 5_000_000) -> DataFrame:
     return spark.range(0, max(1, -(-n * n // chunk))).select(F.col("id").alias("chunk"), (F.col("id") * chunk).alias("low"), F.least(F.lit(n * n), (F.col("id") + 1) * chunk).alias("high"))
 
 
-def tiled(enc: Encoded, chunk: int = 5_000_000, fragment: int = 5_000, parallelism: int | None = None) -> DataFrame:
-    """Chunked plan: a task takes ranges of pair ids, and in them fragments of so many ids whose
-    codes start as presumed and are corrected by XOR, slice by slice.
-
-    The encoded table is broadcast, so it must have at most BROADCAST_TUPLES tuples."""
-    if enc.n > BROADCAST_TUPLES:
-        raise ValueError(f"{enc.n} tuples exceed the {BROADCAST_TUPLES} of the chunked plan; use dense or collapsed")
-    space, spark, n = enc.space, enc.df.sparkSession, enc.n
-    table = enc.df.orderBy("tid").toArrow()
-    columns = {c: table.column(r).to_numpy().astype(np.int32) for c, r in enc.column.items()}
-    shared = spark.sparkContext.broadcast(columns)
-    groups = [(g.left, g.right, g.ordered, w, at) for g, (w, at) in zip(space.groups, space.layout, strict=True)]
-    names = space.words
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        values = shared.value
-        for b in batches:
-            for low, high in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                counts: dict[tuple, int] = {}
-                for a in range(low, high, fragment):
-                    ids = np.arange(a, min(a + fragment, high), dtype=np.int64)
-                    x, y = ids // n, ids % n
-                    x, y = x[x != y], y[x != y]
-                    codes = np.zeros((len(names), len(x)), np.int64)
-                    for left, right, ordered, w, at in groups:
-                        u, v = values[left][x], values[right][y]
-                        codes[w] ^= (u == v).astype(np.int64) << at
-                        if ordered:
-                            codes[w] ^= (u > v).astype(np.int64) << (at + 1)
-                    found, times = np.unique(codes, axis=1, return_counts=True) if len(names) > 1 else (lambda u: (u[0][None, :], u[1]))(np.unique(codes[0], return_counts=True))
-                    for code, t in zip(found.T.tolist(), times.tolist(), strict=True):
-                        counts[tuple(code)] = counts.get(tuple(code), 0) + t
-                keys = list(counts)
-                yield pa.RecordBatch.from_arrays([*(pa.array([k[i] for k in keys], pa.int64()) for i in range(len(names))), pa.array([counts[k] for k in keys], pa.int64())], [*names, "cnt"])
-
-    work = tiles(spark, n, chunk)
-    work = work.repartition(parallelism or max(1, min(4 * spark.sparkContext.defaultParallelism, -(-n * n // chunk))), "chunk")
-    parts = work.mapInArrow(run, ", ".join(f"{w} long" for w in (*names, "cnt")))
-    return parts.groupBy(*names).agg(F.sum("cnt").cast(LONG).alias("cnt"))
+def tiled(enc: Encoded, chunk: int = CHUNK, fragment: int = FRAGMENT, parallelism: int | None = None) -> DataFrame:
+    """Chunked plan with given sizes of chunks and fragments, see `ahead`."""
+    return ahead(enc, chunk, fragment, parallelism)
 
 
 def append(evidence: DataFrame, enc: Encoded, first_new: int) -> DataFrame:
-    """Evidence of all tuples from that of the tuples below tid `first_new`: new against old in
-    both orders, and new against new.  `enc` ranks old and new tuples together."""
-    new, old = enc.df.filter(F.col("tid") >= first_new), enc.df.filter(F.col("tid") < first_new)
-    code = lambda a, b, cond: count_evidence(a.alias("x").join(b.alias("y"), cond).select(*state_code(enc.space, enc.column)), enc.space)
-    return merge_evidence([evidence, code(new, old, F.lit(True)), code(old, new, F.lit(True)), code(new, new, F.col("x.tid") != F.col("y.tid"))], enc.space)
+    """Evidence of all tuples from that of the tuples below tid `first_new`: pairs whose later tuple
+    is new, in both orders.  `enc` ranks old and new tuples together."""
+    new = enc.df.filter(F.col("tid") >= first_new)
+    half = lambda swap: count_evidence(_pair_codes(enc.df, new, enc.n, enc, "tid", swap=swap), enc.space)
+    if enc.space.mirrored is not None:
+        return merge_evidence([evidence, with_mirror(half(False), enc.space)], enc.space)
+    return merge_evidence([evidence, half(False), half(True)], enc.space)
 
 
 def sampled(df: DataFrame, space: PredicateSpace, tuples: int, seed: int = 7) -> tuple[DataFrame, Encoded]:

@@ -13,6 +13,8 @@ from ..pli import satisfied_map
 #: Pair states that a run may make before it must be asked for: about an hour on 500 cores.
 MAX_PAIRS = 50_000_000_000_000
 SPARSE_SHARE = 0.02
+#: From so many pair states on, tiles pay for the start of their workers.
+TILED_PAIRS = 5_000_000
 
 
 class TooManyPairs(RuntimeError):
@@ -32,10 +34,13 @@ def choose(enc: Encoded, eps="0", max_pairs: int = MAX_PAIRS) -> Choice:
     distinct = enc.df.select(*enc.column.values()).distinct().agg(F.count("*").alias("d")).first().d
     states = distinct * (distinct - 1) // 2
     made = lambda plan, why: Choice(plan, why, enc.n, distinct, states)
-    if not any(g.ordered for g in enc.space.groups) and enc.pairs:
-        fixes = fix_count(enc.space, satisfied_map(enc), "ne_lt", enc.pairs)
-        if fixes < SPARSE_SHARE * enc.pairs and fixes < states:
-            return made("sparse", f"{fixes} corrections for {enc.pairs} pairs")
+    nominal, tiles = not any(g.ordered for g in enc.space.groups), TILED_PAIRS <= states <= max_pairs and distinct == enc.n
+    # In closed form, but a few jobs for each attribute pair: only where its result is used.
+    fixes = fix_count(enc.space, satisfied_map(enc), "ne_lt", enc.pairs) if enc.pairs and (nominal or tiles) else 0
+    if nominal and fixes < min(SPARSE_SHARE * enc.pairs, states):
+        return made("sparse", f"{fixes} corrections for {enc.pairs} pairs")
+    if tiles:
+        return made("ahead", f"{fixes / enc.pairs:.3g} corrections a pair in {len(enc.space.groups)} attribute pairs, in tiles")
     if states <= max_pairs:
         if distinct < enc.n:
             return made("collapsed", f"{enc.n} tuples are {distinct} distinct ones")

@@ -34,11 +34,12 @@ def _checked(space: PredicateSpace) -> None:
         raise ValueError("the baselines' masks have 62 bits")
 
 
-def pairwise_scan(df: DataFrame, space: PredicateSpace, grid: tuple[int, int] = (4, 4)) -> DataFrame:
-    """Every predicate of every ordered pair on raw values, dealt out over a grid of row blocks."""
+def pairwise_scan(df: DataFrame, space: PredicateSpace, grid: tuple[int, int] | None = None) -> DataFrame:
+    """Every predicate of every ordered pair on raw values, dealt out over a grid of row blocks, by
+    default of some 4,000 tuples a side."""
     _checked(space)
     rows = assign_tid(apply_null_policy(df.select(*[f"`{c}`" for c in space.columns]), space))
-    gx, gy = grid
+    gx, gy = grid or (max(4, -(-rows.count() // 4_000)),) * 2
     x = rows.withColumn("bx", F.pmod("tid", F.lit(gx))).withColumn("by", F.explode(F.sequence(F.lit(0), F.lit(gy - 1))))
     y = rows.withColumn("by", F.pmod("tid", F.lit(gy)).cast("int")).withColumn("bx", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(gx - 1).cast("long"))))
     pairs = x.alias("x").join(y.alias("y"), (F.col("x.bx") == F.col("y.bx")) & (F.col("x.by") == F.col("y.by")) & (F.col("x.tid") != F.col("y.tid")))

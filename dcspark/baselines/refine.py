@@ -24,7 +24,7 @@ from .inversion import invert
 class Refined:
     covers: list[int]
     rounds: int
-    touched: int  # pairs evaluated, with repeats
+    touched: int  # pairs evaluated, with repeats: of the sample, and those each verification joins
     pairs: int
 
     @property
@@ -58,6 +58,16 @@ def _rank_condition(space: PredicateSpace, column: dict[str, str], cover: int):
     return reduce(lambda u, v: u & v, sorted(conds, key=str))
 
 
+def joined_pairs(enc: Encoded, cover: int) -> int:
+    """Pairs that the join which verifies a candidate has to look at: those that agree on its
+    equalities, in closed form from the sizes of their groups."""
+    same = sorted({enc.column[q.left] for q in (p.negate() for p in enc.space.set_of(cover)) if q.op is Op.EQ and q.left == q.right})
+    if not same:
+        return enc.pairs
+    n = F.col("n").cast("decimal(38,0)")
+    return int(enc.df.groupBy(*same).agg(F.count("*").alias("n")).agg(F.coalesce(F.sum(n * (n - 1)), F.lit(0)).alias("p")).first().p)
+
+
 def sample_and_refine(enc: Encoded, neighbours: int = 2, per_candidate: int = 50, max_rounds: int = 200, parallel_grid: tuple[int, int] | None = None, eps="0") -> Refined:
     """Minimal exact covers.  `parallel_grid` samples all attributes in one job, else one by one."""
     if str(eps) not in ("0", "0.0"):
@@ -82,13 +92,13 @@ def sample_and_refine(enc: Encoded, neighbours: int = 2, per_candidate: int = 50
         if not todo:
             return Refined(sorted(covers), rounds - 1, touched, enc.pairs)
         parts = []
+        touched += sum(joined_pairs(enc, c) for c in todo[:40])
         for c in todo[:40]:
             bad = enc.df.alias("x").join(enc.df.alias("y"), _rank_condition(space, enc.column, c) & (F.col("x.tid") != F.col("y.tid")))
             parts.append(bad.select(F.lit(str(c)).alias("cover"), *state_code(space, enc.column)).limit(per_candidate))
         rows = reduce(lambda a, b: a.unionAll(b), parts).collect()  # at most per_candidate rows each
         broken = {int(r.cover) for r in rows}
         verified |= set(todo[:40]) - broken
-        touched += len(rows)
         new = {}
         for r in rows:
             code = tuple(r)[1:]

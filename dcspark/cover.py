@@ -132,7 +132,7 @@ class Search:
 def find_covers(evidence, space: PredicateSpace, eps="0", max_symbols=None, max_len=None, order="dynamic", siblings="after", backend="driver", node_limit=5_000_000) -> list[Cover]:
     """Minimal eps-covers of an evidence DataFrame (or EvidenceTable), sorted by mask."""
     if backend == "frontier":
-        return frontier(evidence, space, eps, max_len or len(space.groups), max_symbols)
+        return frontier(evidence, space, eps, max_len or len(space.groups), max_symbols, node_limit)
     table = evidence if isinstance(evidence, EvidenceTable) else EvidenceTable.load(evidence, space)
     allowed = budget(eps, table.pairs)
     make = lambda: Search(table, allowed, max_symbols, max_len, order, siblings, node_limit)
@@ -166,9 +166,14 @@ def find_covers(evidence, space: PredicateSpace, eps="0", max_symbols=None, max_
     return sorted(Cover(int(r.mask), r.uncovered) for r in rows)
 
 
-def frontier(evidence: DataFrame, space: PredicateSpace, eps, max_len: int, max_symbols=None) -> list[Cover]:
+#: Candidates that are broadcast against the evidence at once, 8 bytes each.
+AT_ONCE = 50_000
+
+
+def frontier(evidence: DataFrame, space: PredicateSpace, eps, max_len: int, max_symbols=None, node_limit: int = 5_000_000) -> list[Cover]:
     """Level by level, where the evidence stays distributed: a level's candidates, one row each, are
-    broadcast against the evidence and counted.  For spaces of up to 62 predicates."""
+    broadcast against the evidence in parts of AT_ONCE and counted.  More than `node_limit`
+    candidates raise.  For spaces of up to 62 predicates."""
     if len(space.predicates) > 62:
         raise ValueError("the frontier's candidate masks have 62 bits")
     spark = evidence.sparkSession
@@ -178,7 +183,7 @@ def frontier(evidence: DataFrame, space: PredicateSpace, eps, max_len: int, max_
         allowed = budget(eps, pairs)
         if pairs <= allowed:
             return []
-        level, covers = [0], {}
+        level, covers, nodes = [0], {}, 0
         for _ in range(max_len):
             nxt = []
             for m in level:
@@ -187,11 +192,17 @@ def frontier(evidence: DataFrame, space: PredicateSpace, eps, max_len: int, max_
                     new = m | 1 << p
                     if space.group_of[p] not in taken and not any(c & new == c for c in covers) and (max_symbols is None or symbols_of(space, new) <= max_symbols):
                         nxt.append(new)
+                nodes_now = nodes + len(nxt)
+                if nodes_now > node_limit:
+                    raise SearchLimitExceeded(f"{nodes_now} candidates and {len(covers)} covers so far; raise node_limit or set max_len or max_symbols")
             if not nxt:
                 break
-            cand = spark.createDataFrame([(x,) for x in nxt], "c long")
-            got = masked.join(F.broadcast(cand), F.col("m").bitwiseAND(F.col("c")) == 0).groupBy("c").agg(F.sum("cnt").alias("u")).collect()
-            left = {r.c: r.u for r in got}
+            nodes += len(nxt)
+            left: dict[int, int] = {}
+            for a in range(0, len(nxt), AT_ONCE):
+                cand = spark.createDataFrame([(x,) for x in nxt[a : a + AT_ONCE]], "c long")
+                got = masked.join(F.broadcast(cand), F.col("m").bitwiseAND(F.col("c")) == 0).groupBy("c").agg(F.sum("cnt").alias("u")).collect()
+                left.update((r.c, r.u) for r in got)
             covers |= {c: left.get(c, 0) for c in nxt if left.get(c, 0) <= allowed}
             level = [c for c in nxt if c not in covers]
         return sorted(Cover(m, u) for m, u in covers.items())

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import baselines, evidence as ev, measures
-from .cover import EvidenceTable, find_covers
+from .cover import EvidenceTable, budget, find_covers
 from .encode import Encoded, rank_encode
 from .implication import remove_implied as without_implied
 from .model import DenialConstraint
@@ -25,7 +25,7 @@ def evidence_set(df: DataFrame, cols: list[str] | None = None, engine: str = "au
     enc = rank_encode(df, space)
     if engine == "auto":
         engine = choose(enc, eps).plan
-    made = {"dense": ev.dense, "collapsed": ev.collapsed, "sparse": ev.sparse, "tiled": ev.tiled, "all_predicate_index": baselines.all_predicate_index}
+    made = {"ahead": ev.ahead, "dense": ev.dense, "collapsed": ev.collapsed, "sparse": ev.sparse, "tiled": ev.tiled, "all_predicate_index": baselines.all_predicate_index}
     if engine == "sample_and_refine":
         raise ValueError("sample_and_refine has no evidence set; use discover()")
     return made[engine](enc), enc
@@ -42,7 +42,8 @@ def discover(
     """All minimal eps-approximate denial constraints, with their measures.
 
     `engine='sampled'` searches a sample's evidence and then counts each constraint exactly on the
-    whole table; such a result may miss constraints, and says so in `complete`."""
+    whole table; such a result may miss constraints, says so in `complete`, and has no coverage.
+    `backend='frontier'` never brings the evidence to the driver."""
     space = build_space(df, cols, cross, min_share, mode=mode)
     spark, complete = df.sparkSession, True
     if engine == "auto":
@@ -60,23 +61,28 @@ def discover(
         part, enc = ev.sampled(df, space, sample)
         table = EvidenceTable.load(part, space)
         found = []
+        n = df.count()
+        pairs, evidence, complete = n * (n - 1), part, False
         for d, _ in constraints(space, find_covers(table, space, eps, max_symbols, max_len)):
             row = check(df, d).first()
-            if row.g1 <= float(eps):
+            if row.violations <= budget(eps, pairs):
                 found.append((d, row.violations))
-        n = df.count()
-        pairs, evidence, complete = n * (n - 1), part, False
+        table = None  # coverage of a sample would be an estimate beside exact counts
     else:
         evidence, enc = evidence_set(df, cols, engine, space, eps)
         evidence = evidence.persist()
-        table = EvidenceTable.load(evidence, space)
-        pairs = table.pairs
+        table = None if backend == "frontier" else EvidenceTable.load(evidence, space)
+        pairs = enc.pairs
         found = constraints(space, find_covers(table if backend == "driver" else evidence, space, eps, max_symbols, max_len, backend=backend))
-        evidence.unpersist()
     if remove_implied:
         kept = set(without_implied([d for d, _ in found]))
         found = [(d, u) for d, u in found if d in kept]
     cover = measures.prefix_tree_coverage(table, [d for d, _ in found]) if table is not None else {}
+    if backend == "frontier" and complete and evidence is not None and found:  # the evidence stays distributed
+        texts = {str(d): d for d, _ in found}
+        cover = {texts[r.dc]: r.coverage for r in measures.coverage(evidence, space, list(texts.values())).collect()}
+    if complete and evidence is not None:
+        evidence.unpersist()
     rows = [
         (str(d), [(p.left, p.op.value, p.right) for p in sorted(d.predicates, key=str)], len(d), u, measures.g1(u, pairs), d.symbols, measures.succinctness(d), cover.get(d), complete)
         for d, u in sorted(found, key=lambda x: (len(x[0]), str(x[0])))

@@ -46,21 +46,28 @@ def _global_order(df: DataFrame, keys: list, name: str, n: int, small: int) -> D
     return cut.withColumn("o_part", part).join(F.broadcast(ends.select("o_part", "o_before")), "o_part").withColumn(name, place).drop("o_part", "o_before", token)
 
 
-def running_before(df: DataFrame, value: str, amount: str, ascending: bool = True, small: int = SMALL) -> DataFrame:
-    """df (one row per value) with `before`: the sum of `amount` over all values before its own.
+def running_before(df: DataFrame, value: str, amount: str, ascending: bool = True, small: int = SMALL, keys: tuple[str, ...] = ()) -> DataFrame:
+    """df (one row per keys and value) with `before`: the sum of `amount` over the values of its
+    keys before its own.
 
-    Up to `small` rows in one window; beyond, in two levels over a range partitioning."""
+    Up to `small` rows in one window; beyond, in two levels over a range partitioning by keys and
+    value, so that a key of any size is spread over many tasks."""
     total = F.sum(F.col(amount).cast("decimal(38,0)"))
     key = F.col(value).asc() if ascending else F.col(value).desc()
     earlier = lambda w: F.coalesce(total.over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)"))
     n = _bounded_count(df, small)
     if n <= small:
-        return df.withColumn("before", earlier(Window.orderBy(key)))
-    cut = written(df.repartitionByRange(n // small + 1, key).withColumn("o_part", F.spark_partition_id()), "running")
-    sums = cut.groupBy("o_part").agg(total.alias("o_sum"))
-    ends = sums.select("o_part", F.coalesce(F.sum("o_sum").over(Window.orderBy("o_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)")).alias("o_before"))
-    out = cut.withColumn("before", earlier(Window.partitionBy("o_part").orderBy(key))).join(F.broadcast(ends), "o_part")
-    return out.withColumn("before", F.col("before") + F.col("o_before")).drop("o_part", "o_before")
+        return df.withColumn("before", earlier(Window.partitionBy(*keys).orderBy(key)))
+    cut = written(df.repartitionByRange(n // small + 1, *keys, key).withColumn("o_part", F.spark_partition_id()), "running")
+    sums = cut.groupBy("o_part", *keys).agg(total.alias("o_sum"))
+    one = Window.partitionBy(*keys).orderBy("o_part").rowsBetween(Window.unboundedPreceding, -1)
+    ends = sums.select("o_part", *[F.col(k).alias(f"o_{k}") for k in keys], F.coalesce(F.sum("o_sum").over(one), F.lit(0).cast("decimal(38,0)")).alias("o_before"))
+    ends = ends.filter("o_before <> 0").withColumnRenamed("o_part", "o_at")  # only keys that go on from an earlier part: at most one a part
+    same = F.col("o_part") == F.col("o_at")
+    for k in keys:
+        same = same & F.col(k).eqNullSafe(F.col(f"o_{k}"))
+    out = cut.withColumn("before", earlier(Window.partitionBy("o_part", *keys).orderBy(key))).join(F.broadcast(ends), same, "left")
+    return out.withColumn("before", F.col("before") + F.coalesce("o_before", F.lit(0))).drop("o_part", "o_at", "o_before", *[f"o_{k}" for k in keys])
 
 
 def assign_tid(df: DataFrame, order_by: list[str] | None = None, small: int = SMALL) -> DataFrame:
@@ -110,14 +117,15 @@ def _bounded_count(df: DataFrame, small: int) -> int:
     return n if n <= small else df.count()
 
 
-def rank_encode(df: DataFrame, space: PredicateSpace, policy: str = "default_value", small: int = SMALL) -> Encoded:
-    """Integer ranks in place of values; columns that are compared share one dictionary."""
-    df = apply_null_policy(df.select(*[f"`{c}`" for c in space.columns]), space, policy)
+def rank_encode(df: DataFrame, space: PredicateSpace, policy: str = "default_value", small: int = SMALL, id_column: str | None = None) -> Encoded:
+    """Integer ranks in place of values; columns that are compared share one dictionary.  `id_column`
+    holds tuple ids that are there already."""
+    df = apply_null_policy(df.select(*[f"`{c}`" for c in space.columns], *([F.col(id_column).alias("tid")] if id_column else [])), space, policy)
     n = df.count()
     name = {c: f"r{i}" for i, c in enumerate(space.columns)}
     if n <= small:
         # One pass: order of each column alone; a shared domain orders its columns' values together.
-        out = _global_order(df, [F.col(f"`{c}`") for c in space.columns], "tid", n, small)
+        out = df if id_column else _global_order(df, [F.col(f"`{c}`") for c in space.columns], "tid", n, small)
         for d in domains(space):
             if len(d) == 1:
                 c = F.col(f"`{d[0]}`")
@@ -125,7 +133,7 @@ def rank_encode(df: DataFrame, space: PredicateSpace, policy: str = "default_val
             else:
                 out = _joined(out, d, dictionary(df, d, small), name)
         return Encoded(out.select(F.col("tid").cast("long").alias("tid"), *[F.col(name[c]).cast("int").alias(name[c]) for c in space.columns]), n, space, name)
-    out = assign_tid(df, small=small)
+    out = df if id_column else assign_tid(df, small=small)
     for d in domains(space):
         out = _joined(out, d, written(dictionary(df, d, small), "dictionary"), name)
     return Encoded(written(out.select("tid", *name.values()), "encoded"), n, space, name)

@@ -64,7 +64,7 @@ def coverage(evidence: DataFrame, space: PredicateSpace, dcs: list[DenialConstra
             for k in range(m):
                 w = F.when((F.col("k") == k) & (F.col("m") == m), F.lit(float(weight(k, m)))).otherwise(w)
     ok = F.col("k") < F.col("m")
-    share = F.sum(F.when(ok, w * F.col("pairs"))) / F.sum(F.when(ok, F.col("pairs")))
+    share = F.try_divide(F.sum(F.when(ok, w * F.col("pairs"))), F.sum(F.when(ok, F.col("pairs"))))
     return h.groupBy("dc").agg(F.coalesce(share, F.lit(0.0)).alias("coverage"))
 
 
@@ -112,7 +112,7 @@ def precision_at_k(ranked: DataFrame, relevant: list[str] | DataFrame, k: int =
     if not isinstance(relevant, DataFrame):
         relevant = ranked.sparkSession.createDataFrame([(d,) for d in relevant], "dc string")
     top = rank(ranked, by, k).select("dc").join(relevant.select("dc", F.lit(1).alias("hit")).distinct(), "dc", "left")
-    return top.agg(F.lit(k).alias("k"), F.count("hit").alias("relevant_found"), F.coalesce(F.count("hit") / F.count("*"), F.lit(0.0)).alias("precision"))
+    return top.agg(F.lit(k).alias("k"), F.count("hit").alias("relevant_found"), F.coalesce(F.try_divide(F.count("hit"), F.count("*")), F.lit(0.0)).alias("precision"))
 
 
 def count_dcs(dcs: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..discover import same_result
-from ..encode import assign_tid
+from ..encode import assign_tid, running_before
 from ..model import DenialConstraint
 from ..violations import _join, pair_count
 
@@ -117,8 +117,7 @@ def common_predicates(evidence: DataFrame, words: list[str]) -> DataFrame:
 def prefix_counts(df: DataFrame, value: str) -> DataFrame:
     """(value, n, before): tuples of each value and of all lower values; one row per value."""
     g = df.groupBy(F.col(value).alias("value")).agg(F.count("*").alias("n"))
-    w = Window.orderBy("value").rowsBetween(Window.unboundedPreceding, -1)
-    return g.withColumn("before", F.coalesce(F.sum("n").over(w), F.lit(0)))
+    return running_before(g, "value", "n").withColumn("before", F.col("before").cast("long"))
 
 
 def blocks(df: DataFrame, order: list[str], n: int) -> DataFrame:

@@ -20,7 +20,8 @@ from .space import PredicateSpace, build_space, same_attribute, split_by_satisfa
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 
-#: Columns and kinds of the tables as used here (l long, d double, s string), and cross pairs.
+#: Columns and kinds of the tables as used here (l long, d double, s string, o ordered), and cross
+#: pairs.  `lineitem` has the columns of few values; `whole_lineitem` has all.
 TABLES = {
     "nation": ("n_nationkey l, n_name s, n_regionkey l", []),
     "supplier": ("s_suppkey l, s_name s, s_nationkey l, s_acctbal d", []),
@@ -29,8 +30,8 @@ TABLES = {
     "documents": ("doc_id l, text s, lang s, source s, n_chars l", []),
     "labels": ("doc_id l, quality l, toxic l", [("quality", "toxic")]),
     "conversations": ("conv_id l, turn l, role s, text s", []),
-    "events": ("event_id l, user_id l, event_type s, value d, props s", []),
-    "orders": ("o_orderkey l, o_custkey l, o_orderstatus s, o_totalprice d, o_orderpriority s", []),
+    "events": ("event_id l, ts o, user_id l, event_type s, value d, props s", []),
+    "orders": ("o_orderkey l, o_custkey l, o_orderstatus s, o_totalprice d, o_orderdate o, o_orderpriority s", []),
     "lineitem": ("l_linenumber l, l_discount d, l_tax d, l_returnflag s, l_linestatus s", [("l_discount", "l_tax")]),
 }
 
@@ -47,13 +48,14 @@ def frame_sql(name: str) -> str:
     return f"(SELECT {', '.join(c for c, _ in columns(name))} FROM {name})"
 
 
-def static_space(name: str) -> PredicateSpace:
-    """The table's space, spelled out for the SQL side; tests hold build_space against it."""
-    kind = {"l": "long", "d": "double", "s": "string"}
-    attrs = [Attribute(c, kind[k]) for c, k in columns(name)]
+def static_space(name: str, cols: list[str] | None = None) -> PredicateSpace:
+    """The table's space, spelled out for the SQL side; tests hold build_space against it.  Of some
+    columns only, it has no cross pairs."""
+    kind = {"l": "long", "d": "double", "s": "string", "o": "ordered"}
+    attrs = [Attribute(c, kind[k]) for c, k in columns(name) if cols is None or c in cols]
     by = {a.name: a for a in attrs}
     groups = same_attribute(attrs)
-    for a, b in TABLES[name][1]:
+    for a, b in TABLES[name][1] if cols is None else []:
         groups += [AttrPair(a, b, by[a].ordered), AttrPair(b, a, by[a].ordered)]
     return PredicateSpace(tuple(groups), tuple(attrs))
 
@@ -101,26 +103,50 @@ def evidence_sql(name: str, table: str | None = None) -> str:
     return f"WITH {weighted_sql(table or name, s.columns)} SELECT {words}, CAST(sum(n) AS BIGINT) AS cnt FROM (SELECT {', '.join(code_sql(s))}, {WEIGHT} AS n FROM t x, t y) GROUP BY {words} HAVING sum(n) > 0"
 
 
-def masks_cte(name: str) -> str:
-    s = static_space(name)
+def masks_cte(name: str, cols: list[str] | None = None) -> str:
+    s = static_space(name, cols)
     bits = " + ".join(f"CASE WHEN {p.to_sql()} THEN {1 << i} ELSE 0 END" for i, p in enumerate(s.predicates))
     return f"{weighted_sql(name, s.columns)}, ev AS (SELECT mask, sum(n) AS cnt FROM (SELECT CAST({bits} AS BIGINT) AS mask, {WEIGHT} AS n FROM t x, t y) GROUP BY mask HAVING sum(n) > 0)"
 
 
-def covers_sql(name: str, eps: str) -> str:
-    """Minimal covers of up to three predicates as constraints, by enumeration."""
-    s = static_space(name)
-    rows = ", ".join(f"({i}, CAST({1 << i} AS BIGINT), {g}, '{p.negate()}', '{p.left}', '{p.right}', '{p.negate().op.value}')" for i, (p, g) in enumerate(zip(s.predicates, s.group_of, strict=True)))
-    sets = (
-        "SELECT i AS a, -1 AS b, -2 AS c, bit AS m FROM p UNION ALL SELECT p.i, q.i, -2, p.bit + q.bit FROM p, p q WHERE p.i < q.i AND p.g <> q.g UNION ALL "
-        "SELECT p.i, q.i, r.i, p.bit + q.bit + r.bit FROM p, p q, p r WHERE p.i < q.i AND q.i < r.i AND p.g <> q.g AND q.g <> r.g AND p.g <> r.g"
+def covers_cte(name: str, eps: str, cols: list[str] | None = None) -> str:
+    """`least` (m, u): minimal covers of any length, from every choice of at most one predicate a
+    group; a superset of a cover covers too, so a cover is minimal if no set of one less is one."""
+    s = static_space(name, cols)
+    rows = ", ".join(f"({i}, CAST({1 << i} AS BIGINT), '{p.negate()}', CAST({s.mask_of([p.negate()])} AS BIGINT))" for i, p in enumerate(s.predicates))
+    choices = []
+    for g in range(len(s.groups)):
+        bits = [1 << i for i, h in enumerate(s.group_of) if h == g]
+        choices.append(f"(VALUES (CAST(0 AS BIGINT)), {', '.join(f'({b})' for b in bits)}) g{g}(b)")
+    sets = f"SELECT {' + '.join(f'g{g}.b' for g in range(len(s.groups)))} AS m FROM {', '.join(choices)}"
+    allowed = f"floor(CAST({eps} AS DECIMAL(18, 9)) * n)"
+    return (
+        f"{masks_cte(name, cols)}, p(i, bit, txt, neg) AS (VALUES {rows}), total AS (SELECT coalesce(sum(cnt), 0) AS n FROM ev), "
+        f"scored AS (SELECT m, coalesce(sum(cnt) FILTER (WHERE mask & m = 0), 0) AS u FROM ({sets}) z LEFT JOIN ev ON true GROUP BY m), "
+        f"ok AS (SELECT m, u FROM scored, total WHERE u <= {allowed}), "
+        "least AS (SELECT m, u FROM ok WHERE m <> 0 AND NOT EXISTS (SELECT 1 FROM ok o JOIN p ON ok.m & p.bit <> 0 AND o.m = ok.m - p.bit))"
+    )
+
+
+def covers_sql(name: str, eps: str, max_len: int | None = None) -> str:
+    """Minimal covers as constraints, of any length or of up to so many predicates."""
+    short = f" AND bit_count(m) <= {max_len}" if max_len else ""
+    return (
+        f"WITH {covers_cte(name, eps)} "
+        f"SELECT 'not(' || string_agg(txt, ' and ' ORDER BY txt) || ')' AS dc, CAST(any_value(u) AS BIGINT) AS violations FROM least, p WHERE m & bit <> 0{short} GROUP BY m"
     )
+
+
+def measured_sql(name: str, eps: str) -> str:
+    """Minimal constraints with all their measures."""
+    s = static_space(name)
+    attr = ", ".join(f"({i}, '{p.left}', '{p.right}', '{p.negate().op.value}')" for i, p in enumerate(s.predicates))
     return (
-        f"WITH {masks_cte(name)}, p(i, bit, g, txt, la, ra, o) AS (VALUES {rows}), sets AS ({sets}), total AS (SELECT coalesce(sum(cnt), 0) AS n FROM ev), "
-        "scored AS (SELECT a, b, c, m, coalesce((SELECT sum(cnt) FROM ev WHERE ev.mask & m = 0), 0) AS u FROM sets), "
-        f"ok AS (SELECT a, b, c, m, u FROM scored, total WHERE u <= floor(CAST({eps} AS DECIMAL(18, 9)) * n) AND n > floor(CAST({eps} AS DECIMAL(18, 9)) * n)), "
-        "least AS (SELECT * FROM ok WHERE NOT EXISTS (SELECT 1 FROM ok o WHERE o.m <> ok.m AND o.m & ok.m = o.m)) "
-        "SELECT 'not(' || string_agg(txt, ' and ' ORDER BY txt) || ')' AS dc, CAST(any_value(u) AS BIGINT) AS violations FROM least, p WHERE p.i IN (a, b, c) GROUP BY m"
+        f"WITH {covers_cte(name, eps)}, a(i, l, r, o) AS (VALUES {attr}), "
+        "named AS (SELECT m, any_value(u) AS u, 'not(' || string_agg(txt, ' and ' ORDER BY txt) || ')' AS dc, sum(neg) AS d, count(*) AS k FROM least, p WHERE m & bit <> 0 GROUP BY m), "
+        "sym AS (SELECT m, count(DISTINCT z) AS c FROM (SELECT m, unnest([l, r, '#' || o]) AS z FROM least, a JOIN p ON a.i = p.i WHERE m & bit <> 0) GROUP BY m), "
+        "cov AS (SELECT m, sum(CASE WHEN h < k THEN (h + 1) / k * cnt END) / sum(CASE WHEN h < k THEN cnt END) AS c FROM (SELECT m, k, cnt, bit_count(mask & CAST(d AS BIGINT)) AS h FROM named, ev) GROUP BY m) "
+        "SELECT dc, CAST(u AS BIGINT) AS violations, round(u / n, 12) AS g1, CAST(sym.c AS INTEGER) AS symbols, round(2 / sym.c, 9) AS succinctness, round(cov.c, 9) AS coverage FROM named JOIN sym ON named.m = sym.m JOIN cov ON named.m = cov.m, total"
     )
 
 
@@ -167,7 +193,7 @@ register(
 register(
     "tid_orders",
     lambda spark, d: assign_tid(frame(spark, d, "orders")).select("tid", "o_orderkey"),
-    f"SELECT CAST(row_number() OVER (ORDER BY o_orderkey, o_custkey, o_orderstatus, o_totalprice, o_orderpriority) - 1 AS BIGINT) AS tid, o_orderkey FROM {frame_sql('orders')}",
+    f"SELECT CAST(row_number() OVER (ORDER BY o_orderkey, o_custkey, o_orderstatus, o_totalprice, o_orderdate, o_orderpriority) - 1 AS BIGINT) AS tid, o_orderkey FROM {frame_sql('orders')}",
 )
 
 
@@ -270,6 +296,7 @@ for _p in ("ne_lt", "ne_gt", "ne_only", "none", "both"):
 # -- evidence plans ------------------------------------------------------------------------------
 
 ENGINES = {
+    "ahead": (lambda e: ev.ahead(e), list(TABLES)),
     "dense": (lambda e: ev.dense(e), [t for t in TABLES if t != "lineitem"]),
     "collapsed": (lambda e: ev.collapsed(e), ["labels", "customer", "lineitem", "conversations", "orders"]),
     "sparse": (lambda e: ev.sparse(e), ["nation", "supplier", "labels"]),
@@ -285,6 +312,27 @@ for _t in ("customer", "documents"):
     register(f"evidence_pairwise_scan_{_t}", lambda spark, d, t=_t: baselines.pairwise_scan(frame(spark, d, t), build_space(frame(spark, d, t))), evidence_sql(_t))
 
 
+def _whole(spark: SparkSession, d: str, t: str) -> DataFrame:
+    df = sources.load(spark, d, t)
+    return ev.evidence_profile(ev.ahead(rank_encode(df, build_space(df))))
+
+
+# All columns and rows; too many pairs for SQL, and held against the other plans in tests.
+register("evidence_ahead_profile_whole_lineitem", partial(_whole, t="lineitem"))
+
+
+def _wide(spark: SparkSession, d: str, view: str, n: int) -> DataFrame:
+    df = sources.prefix(getattr(sources, view)(spark, d), n)
+    enc = rank_encode(df, build_space(df, cross=False))
+    out = ev.ahead(enc)
+    seen = ev.naive(df, enc.space)
+    return out.exceptAll(seen).withColumn("side", F.lit("ahead")).unionAll(seen.exceptAll(out).withColumn("side", F.lit("naive"))).agg(F.count("*").alias("differences"))
+
+
+for _v, _n in (("sales_wide", 200), ("trade_pairs", 300)):  # prefixes, since every pair is evaluated on raw values too
+    register(f"evidence_ahead_equals_naive_prefix{_n}_{_v}", partial(_wide, view=_v, n=_n), "SELECT CAST(0 AS BIGINT) AS differences")
+
+
 def _append(spark: SparkSession, d: str) -> DataFrame:
     """The last quarter of the tuples joins the evidence of the others."""
     enc = encoded(spark, d, "events")
@@ -325,12 +373,13 @@ register(
 
 def _covers(spark: SparkSession, d: str, t: str, eps: str, backend: str = "driver", **how) -> DataFrame:
     enc = encoded(spark, d, t)
-    return dc_rows(spark, enc.space, find_covers(ev.collapsed(enc).persist() if backend != "driver" else ev.collapsed(enc), enc.space, eps, max_len=3, backend=backend, **how))
+    return dc_rows(spark, enc.space, find_covers(ev.collapsed(enc).persist() if backend != "driver" else ev.collapsed(enc), enc.space, eps, backend=backend, **how))
 
 
 for _t in ("nation", "customer", "part", "documents", "supplier", "conversations"):
     for _tag, _eps in (("0", "0"), ("001", "0.01"), ("005", "0.05")):
-        register(f"covers_len3_eps{_tag}_{_t}", partial(_covers, t=_t, eps=_eps), covers_sql(_t, _eps))
+        register(f"covers_len3_eps{_tag}_{_t}", partial(_covers, t=_t, eps=_eps, max_len=3), covers_sql(_t, _eps, 3))
+        register(f"covers_eps{_tag}_{_t}", partial(_covers, t=_t, eps=_eps), covers_sql(_t, _eps))
 for _b in ("branches", "frontier"):
     register(f"covers_{_b}_documents", partial(_covers, t="documents", eps="0.01", backend=_b), covers_sql("documents", "0.01"))
 for _o in ("static", "schema"):
@@ -341,7 +390,7 @@ register("covers_siblings_all_documents", partial(_covers, t="documents", eps="0
 def _inverted(spark: SparkSession, d: str) -> DataFrame:
     enc = encoded(spark, d, "documents")
     table = EvidenceTable.load(ev.collapsed(enc), enc.space)
-    return spark.createDataFrame([(str(enc.space.dc(m)), 0) for m in baselines.invert(table.masks, enc.space) if m.bit_count() <= 3], "dc string, violations long")
+    return spark.createDataFrame([(str(enc.space.dc(m)), 0) for m in baselines.invert(table.masks, enc.space)], "dc string, violations long")
 
 
 register("covers_inversion_documents", _inverted, covers_sql("documents", "0"))
@@ -349,19 +398,24 @@ register("covers_inversion_documents", _inverted, covers_sql("documents", "0"))
 
 def _enumerated(spark: SparkSession, d: str) -> DataFrame:
     enc = encoded(spark, d, "documents")
-    return dc_rows(spark, enc.space, baselines.enumerate_covers(EvidenceTable.load(ev.collapsed(enc), enc.space), enc.space, "0.01", 3))
+    return dc_rows(spark, enc.space, baselines.enumerate_covers(EvidenceTable.load(ev.collapsed(enc), enc.space), enc.space, "0.01", len(enc.space.groups)))
 
 
 register("covers_enumeration_documents", _enumerated, covers_sql("documents", "0.01"))
 for _t, _grid in (("documents", None), ("customer", (2, 2))):
     register(
         f"dcs_sample_refine{'_parallel' if _grid else ''}_{_t}",
-        lambda spark, d, t=_t, g=_grid: spark.createDataFrame([(str(e.space.dc(m)), 0) for e in [encoded(spark, d, t)] for m in baselines.sample_and_refine(e, parallel_grid=g).covers if m.bit_count() <= 3], "dc string, violations long"),
+        lambda spark, d, t=_t, g=_grid: spark.createDataFrame([(str(e.space.dc(m)), 0) for e in [encoded(spark, d, t)] for m in baselines.sample_and_refine(e, parallel_grid=g).covers], "dc string, violations long"),
         covers_sql(_t, "0"),
     )
 for _t in ("nation", "customer", "documents", "part"):
-    register(f"dcs_exact_{_t}", lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0", max_len=3, remove_implied=False).select("dc", "violations"), covers_sql(_t, "0"))
-    register(f"dcs_approx_{_t}", lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0.01", max_len=3, remove_implied=False).select("dc", "violations"), covers_sql(_t, "0.01"))
+    register(f"dcs_exact_{_t}", lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0", remove_implied=False).select("dc", "violations"), covers_sql(_t, "0"))
+    register(f"dcs_approx_{_t}", lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0.01", remove_implied=False).select("dc", "violations"), covers_sql(_t, "0.01"))
+    register(
+        f"dcs_measured_{_t}",
+        lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0.01", remove_implied=False).select("dc", "violations", F.round("g1", 12).alias("g1"), "symbols", F.round("succinctness", 9).alias("succinctness"), F.round("coverage", 9).alias("coverage")),
+        measured_sql(_t, "0.01"),
+    )
     register(f"dcs_irreducible_{_t}", lambda spark, d, t=_t: disc.discover(frame(spark, d, t), "0"))
 register("discover_employees", lambda spark, d: disc.discover(sources.employees(spark)).select("dc", "violations", "symbols"),
     "SELECT dc, CAST(0 AS BIGINT) AS violations, CAST(s AS INTEGER) AS symbols FROM (VALUES ('not(x.Salary = y.Salary)', 2), ('not(x.Hired > y.Hired and x.Salary >= y.Salary)', 4), ('not(x.Hired > y.Hired and x.Name = y.Name and x.Position = y.Position)', 5), "
@@ -370,7 +424,7 @@ register("discover_employees", lambda spark, d: disc.discover(sources.employees(
 for _s in range(2, 7):
     register(
         f"covers_symbols{_s}_documents",
-        lambda spark, d, s=_s: disc.discover(frame(spark, d, "documents"), "0.01", max_symbols=s, max_len=3, remove_implied=False).select("dc", "violations", "symbols"),
+        lambda spark, d, s=_s: disc.discover(frame(spark, d, "documents"), "0.01", max_symbols=s, remove_implied=False).select("dc", "violations", "symbols"),
         f"WITH c AS ({covers_sql('documents', '0.01')}), s AS (SELECT *, CAST((SELECT count(DISTINCT z) FROM (SELECT unnest(regexp_extract_all(dc, '[xy]\\.[a-z_]+')) AS q) v, LATERAL (SELECT substr(q, 3) AS z) w) + "
         f"(SELECT count(DISTINCT q) FROM (SELECT unnest(regexp_extract_all(dc, '[!<>=]+')) AS q) v) AS INTEGER) AS symbols FROM c) SELECT dc, violations, symbols FROM s WHERE symbols <= {_s}",
     )
@@ -580,42 +634,64 @@ for _t, _sizes in {"part": (250, 500, 1000), "events": (500, 1000, 2000), "linei
     register(f"rows_scaling_{_t}", partial(_rows_scaling, t=_t, sizes=_sizes), _rows_sql(_t, _sizes))
 
 
-def _attrs_scaling(spark: SparkSession, d: str, t: str, counts: tuple[int, ...]) -> DataFrame:
+def _attrs_scaling(spark: SparkSession, d: str, t: str, counts: tuple[int, ...], cols: list[str]) -> DataFrame:
     rows = []
     for k in counts:
-        df = frame(spark, d, t).select(*[c for c, _ in columns(t)][:k])
+        df = sources.load(spark, d, t, cols=cols[:k])
         space = build_space(df, cross=False)
-        enc = rank_encode(df, space)
-        covers = find_covers(ev.collapsed(enc), space, "0", max_len=3)
-        rows.append((k, len(space.predicates), len(covers)))
+        rows.append((k, len(space.predicates), len(find_covers(ev.collapsed(rank_encode(df, space)), space, "0"))))
     return spark.createDataFrame(rows, "attributes int, predicates int, dcs int")
 
 
-register("attrs_scaling_part", partial(_attrs_scaling, t="part", counts=(2, 3, 4, 5, 6)))
-register("attrs_scaling_lineitem", partial(_attrs_scaling, t="lineitem", counts=(2, 3, 4, 5)))
+def _attrs_sql(t: str, sets: list[list[str]], eps: str, label: str) -> str:
+    out = []
+    for i, cols in enumerate(sets):
+        s = static_space(t, cols)
+        out.append(f"SELECT CAST({i} AS INTEGER) AS at_, '{','.join(s.columns)}' AS cols, CAST({len(cols)} AS INTEGER) AS attributes, CAST({len(s.predicates)} AS INTEGER) AS predicates, (WITH {covers_cte(t, eps, cols)} SELECT CAST(count(*) AS INTEGER) FROM least) AS dcs")
+    return f"SELECT {label}, predicates, dcs FROM ({' UNION ALL '.join(out)})"
 
 
-def _predicate_scaling(spark: SparkSession, d: str, draws: int = 5) -> DataFrame:
+for _t, _counts in {"part": (2, 3, 4, 5, 6), "customer": (2, 3, 4, 5), "lineitem": (2, 3, 4, 5)}.items():
+    _cols = [c for c, _ in columns(_t)]
+    register(f"attrs_scaling_{_t}", partial(_attrs_scaling, t=_t, counts=_counts, cols=_cols), _attrs_sql(_t, [_cols[:k] for k in _counts], "0", "attributes"))
+
+
+def _draws(t: str, draws: int) -> list[list[str]]:
+    """Twenty different combinations of a table's columns, of two to all of them."""
+    import random
+
+    names, rng, out = [c for c, _ in columns(t)], random.Random(7), []
+    while len(out) < draws:
+        some = sorted(rng.sample(names, rng.randint(2, len(names))), key=names.index)
+        if some not in out:
+            out.append(some)
+    return out
+
+
+def _predicate_scaling(spark: SparkSession, d: str, t: str, draws: int) -> DataFrame:
     rows = []
-    for seed in range(draws):
-        df = sources.attribute_sample(frame(spark, d, "lineitem"), 3, seed)
+    for i, cols in enumerate(_draws(t, draws)):
+        df = sources.load(spark, d, t, cols=cols)
         space = build_space(df, cross=False)
-        rows.append((seed, ",".join(df.columns), len(space.predicates), len(find_covers(ev.collapsed(rank_encode(df, space)), space, "0.01", max_len=4))))
+        rows.append((i, ",".join(cols), len(space.predicates), len(find_covers(ev.collapsed(rank_encode(df, space)), space, "0.01"))))
     return spark.createDataFrame(rows, "draw int, attributes string, predicates int, dcs int")
 
 
-register("predicate_scaling_lineitem", _predicate_scaling)
+for _t in ("lineitem", "part"):
+    register(f"predicate_scaling_{_t}", partial(_predicate_scaling, t=_t, draws=20), _attrs_sql(_t, _draws(_t, 20), "0.01", "at_ AS draw, cols AS attributes"))
+
+EPS = ("0", "0.000001", "0.0001", "0.001", "0.01", "0.05", "0.1", "0.2")
 
 
-def _eps_sweep(spark: SparkSession, d: str, t: str) -> DataFrame:
+def _eps_sweep(spark: SparkSession, d: str, t: str, implied: bool) -> DataFrame:
     """Constraints for growing budgets; the evidence is made once."""
     enc = encoded(spark, d, t)
     table = EvidenceTable.load(ev.collapsed(enc), enc.space)
     rows = []
-    for eps in ("0", "0.000001", "0.0001", "0.001", "0.01", "0.05", "0.1", "0.2"):
+    for eps in EPS:
         dcs = [enc.space.dc(c.mask) for c in find_covers(table, enc.space, eps)]
-        rows.append((eps, len(dcs), len(remove_implied(dcs))))
-    return spark.createDataFrame(rows, "eps string, minimal int, irreducible int")
+        rows.append((eps, len(remove_implied(dcs)) if implied else len(dcs)))
+    return spark.createDataFrame(rows, f"eps string, {'irreducible' if implied else 'minimal'} int")
 
 
 def _symbol_sweep(spark: SparkSession, d: str, t: str) -> DataFrame:
@@ -625,8 +701,9 @@ def _symbol_sweep(spark: SparkSession, d: str, t: str) -> DataFrame:
 
 
 for _t in ("documents", "part", "customer"):
-    register(f"eps_sweep_{_t}", partial(_eps_sweep, t=_t))
-    register(f"symbol_sweep_{_t}", partial(_symbol_sweep, t=_t))
+    register(f"eps_sweep_{_t}", partial(_eps_sweep, t=_t, implied=False), " UNION ALL ".join(f"SELECT '{e}' AS eps, (WITH {covers_cte(_t, e)} SELECT CAST(count(*) AS INTEGER) FROM least) AS minimal" for e in EPS))
+    register(f"eps_sweep_irreducible_{_t}", partial(_eps_sweep, t=_t, implied=True))
+    register(f"symbol_sweep_{_t}", partial(_symbol_sweep, t=_t), f"WITH s AS ({measured_sql(_t, '0.01')}) SELECT CAST(k AS INTEGER) AS max_symbols, CAST((SELECT count(*) FROM s WHERE symbols <= k) AS INTEGER) AS dcs FROM range(2, 11) r(k)")
 
 
 def _touched(spark: SparkSession, d: str) -> DataFrame:

@@ -53,10 +53,10 @@ def value_overlap(df: DataFrame, pairs: list[tuple[str, str]], mode: str = "jacc
     place = {c: i for i, c in enumerate(cols)}
     cast = {c: "double" if isinstance(df.schema[c].dataType, (*LONGS, *DOUBLES)) else "string" for c in cols}
     values = df.select(F.explode(F.array(*(F.struct(F.lit(place[c]).alias("c"), F.lit(cast[c]).alias("k"), F.col(f"`{c}`").cast("string").alias("v")) for c in cols))).alias("u")).select("u.*")
-    held = values.filter("v is not null").groupBy("k", "v").agg(F.bit_or(F.expr("shiftleft(1L, c)")).alias("cols"))
+    held = values.filter("v is not null").groupBy("k", "v").agg(F.sort_array(F.collect_set("c")).alias("cols"))  # at most one entry a column
     sets = held.groupBy("cols").agg(F.count("*").alias("n"))
-    table = df.sparkSession.createDataFrame([(a, b, 1 << place[a], 1 << place[b]) for a, b in pairs], "a string, b string, ba long, bb long")
-    has = lambda b: F.col("cols").bitwiseAND(F.col(b)) != 0
+    table = df.sparkSession.createDataFrame([(a, b, place[a], place[b]) for a, b in pairs], "a string, b string, ba int, bb int")
+    has = lambda b: F.coalesce(F.array_contains("cols", F.col(b)), F.lit(False))
     total = lambda cond: F.coalesce(F.sum(F.when(cond, F.col("n"))), F.lit(0))
     out = table.join(F.broadcast(sets), has("ba") | has("bb"), "left").groupBy("a", "b").agg(
         total(has("ba") & has("bb")).alias("common"), total(has("ba")).alias("distinct_a"), total(has("bb")).alias("distinct_b")

@@ -9,10 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..evidence import append, dense
-from ..encode import apply_null_policy, rank_encode
+from ..encode import apply_null_policy, assign_tid, rank_encode
 from ..space import PredicateSpace
 from ..storage import written
 
+#: Batches after which their tables become one.
+COMPACT = 32
+
+
 def read_events(spark: SparkSession, folder: str, max_files: int = 1) -> DataFrame:
     """The events table as a file stream, with times that watermarks accept."""
     schema = spark.read.parquet(f"{folder}/events.parquet").schema
@@ -83,31 +87,20 @@ class EvidenceStream:
     State is the evidence set and the tuples so far, written after every batch."""
 
     def __init__(self, space: PredicateSpace):
-        self.space, self.rows, self.evidence, self.n = space, None, None, 0
+        self.space, self.rows, self.evidence, self.n, self.held = space, None, None, 0, 0
 
     def update(self, batch: DataFrame, batch_id: int = 0) -> None:
-        from pyspark.sql import Window
-
-        cols = [f"`{c}`" for c in self.space.columns]
-        new = apply_null_policy(batch.select(*cols), self.space)
-        place = F.row_number().over(Window.orderBy(*[F.col(c) for c in cols])) - 1 + self.n
-        new = written(new.withColumn("e_at", place.cast("long")), "stream-batch")  # one micro-batch, bounded by its trigger
-        rows = new if self.rows is None else written(self.rows.unionByName(new), "stream-rows")
-        enc = rank_encode(rows, self.space)
+        new = apply_null_policy(batch.select(*[f"`{c}`" for c in self.space.columns]), self.space)
+        new = assign_tid(new).withColumn("e_at", F.col("tid") + self.n).drop("tid")
+        new = written(new, "stream-batch")  # only the batch is written; earlier ones stay as they are
+        rows = new if self.rows is None else self.rows.unionByName(new)
+        self.held += 1
+        if self.held >= COMPACT:  # one table of many small ones, so that plans stay short
+            rows, self.held = written(rows, "stream-rows"), 0
         # ranks are made anew with each batch; the place of arrival takes the id's part
-        ids = rank_encode_with(rows, enc, "e_at")
-        out = dense(ids) if self.evidence is None else append(self.evidence, ids, self.n)
+        enc = rank_encode(rows, self.space, id_column="e_at")
+        out = dense(enc) if self.evidence is None else append(self.evidence, enc, self.n)
         self.evidence, self.rows, self.n = written(out, "stream-evidence"), rows, enc.n
 
     def start(self, stream: DataFrame, checkpoint: str):
         return stream.writeStream.foreachBatch(self.update).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-
-
-def rank_encode_with(rows: DataFrame, enc, id_column: str):
-    """Encoded table whose tid is a given column."""
-    from dataclasses import replace
-
-    from pyspark.sql import Window
-
-    ranks = [F.dense_rank().over(Window.orderBy(F.col(f"`{c}`").asc_nulls_first())).cast("int").alias(enc.column[c]) for c in enc.column]
-    return replace(enc, df=rows.select(F.col(id_column).alias("tid"), *ranks))

@@ -7,7 +7,7 @@ from __future__ import annotations
 from functools import reduce
 from itertools import combinations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .encode import assign_tid, running_before
@@ -62,17 +62,14 @@ def count_cross_equal(df: DataFrame, x: list[str], a: str, b: str) -> DataFrame:
 def count_order(df: DataFrame, x: list[str], pred: Predicate) -> DataFrame:
     """Pairs that agree on x and satisfy one order predicate: running counts along the values.
 
-    Values are counted first, so a window holds one row per value and column of its group."""
+    Values are counted first; running counts go in two levels, so that no group, however large,
+    is in one task."""
     keys = [_c(k).alias(f"k{i}") for i, k in enumerate(x)]
     names = [f"k{i}" for i in range(len(x))]
     side = lambda c, l, r: df.groupBy(*keys, _c(c).alias("v")).agg(F.count("*").alias("n")).select(*names, "v", (F.col("n") * l).alias("ln"), (F.col("n") * r).alias("rn"))
     rows = side(pred.left, 1, 0).unionByName(side(pred.right, 0, 1)).filter("v is not null").groupBy(*names, "v").agg(F.sum("ln").alias("ln"), F.sum("rn").alias("rn"))
     greater = pred.op in (Op.GT, Op.GE)
-    if x:
-        w = Window.partitionBy(*names).orderBy(F.col("v").asc() if greater else F.col("v").desc()).rowsBetween(Window.unboundedPreceding, -1)
-        rows = rows.withColumn("before", F.coalesce(F.sum(F.col("rn").cast("decimal(38,0)")).over(w), F.lit(0)))
-    else:
-        rows = running_before(rows, "v", "rn", greater)
+    rows = running_before(rows, "v", "rn", greater, keys=tuple(names))
     before = F.col("before")
     tie = F.col("rn") if pred.op in (Op.LE, Op.GE) else F.lit(0)
     total = rows.select((F.col("ln") * (before + tie)).alias("p")).agg(F.coalesce(F.sum("p"), F.lit(0)).alias("t"))
@@ -223,9 +220,9 @@ def segment_g1(df: DataFrame, dc: DenialConstraint | str, dims: list[str], mode:
         raise ValueError("segments are counted for equality constraints")
     cells = df.groupBy(*[_c(d) for d in dims], *[_c(a).alias(f"e{i}") for i, a in enumerate(args["x"])]).agg(F.count("*").alias("n"))
     keys = [f"e{i}" for i in range(len(args["x"]))]
-    out = []
     sets = {"rollup": [dims[:i] for i in range(len(dims), -1, -1)], "cube": [list(s) for r in range(len(dims), -1, -1) for s in combinations(dims, r)], "sets": [[d] for d in dims]}[mode]
-    for s in sets:  # a segment's groups are sums of cells, so the table is read once and counted up
-        g = cells.groupBy(*s, *keys).agg(F.sum("n").alias("n")).groupBy(*s).agg(pair_count("n").cast("long").alias("violations"), F.sum("n").alias("t"))
-        out.append(g.select(*[F.col(d) if d in s else F.lit(None).cast(df.schema[d].dataType).alias(d) for d in dims], "violations", (F.col("t") * (F.col("t") - 1)).alias("pairs")))
-    return reduce(lambda a, b: a.unionByName(b), out).withColumn("g1", F.when(F.col("pairs") > 0, F.col("violations") / F.col("pairs")).otherwise(0.0))
+    # All sets of dimensions in one pass over the cells; the set's number keeps its totals apart.
+    grouped = cells.groupingSets([[F.col(c) for c in (*s, *keys)] for s in sets], *[F.col(c) for c in (*dims, *keys)]).agg(F.sum("n").alias("s_n"), F.grouping_id().alias("s_id"))
+    out = grouped.groupBy(*dims, "s_id").agg(pair_count("s_n").cast("long").alias("violations"), F.sum("s_n").alias("t"))
+    out = out.select(*dims, "violations", (F.col("t") * (F.col("t") - 1)).alias("pairs"))
+    return out.withColumn("g1", F.when(F.col("pairs") > 0, F.col("violations") / F.col("pairs")).otherwise(0.0))

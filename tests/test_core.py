@@ -13,7 +13,7 @@ from dcspark.implication import as_fd, as_key, as_order, implies, is_trivial, re
 from dcspark.model import DenialConstraint as DC
 from dcspark.model import Op, Predicate
 from dcspark.plans import TooManyPairs, choose
-from dcspark.space import POLICIES, build_space, classify
+from dcspark.space import POLICIES, build_space, classify, value_overlap
 
 PHI = [
     "not(x.Name = y.Name and x.Phone = y.Phone and x.Position != y.Position)",
@@ -298,3 +298,94 @@ def test_observation(spark, small, tmp_path):
     (tmp_path / "log").write_text("\n".join(json.dumps(e | {"Task Metrics": e["Task Metrics"] | {"Executor Run Time": t}}) for t in (10, 10, 40)))
     got = task_metrics(str(tmp_path / "log"))
     assert got["tasks"] == 3 and got["cpu_s"] == 6.0 and got["spill_mb"] == 9.0 and got["skew"] == 4.0
+
+
+def test_tiles_against_every_pair():
+    """Fragments, lists and places, weights and many planes, without Spark."""
+    import numpy as np
+
+    from dcspark.evidence import Tile
+    from dcspark.model import AttrPair
+    from dcspark.space import PredicateSpace
+
+    rng = np.random.default_rng(2)
+    names = [f"a{i}" for i in range(9)]
+    groups = tuple(AttrPair(c, c, i % 3 != 0) for i, c in enumerate(names)) + (AttrPair("a1", "a2", True), AttrPair("a2", "a1", True))
+    space = PredicateSpace(groups)
+    x, y = ({c: rng.integers(0, 2 + 9 * i, n).astype(np.int32) for i, c in enumerate(names)} for n in (37, 53))
+    heavy = rng.integers(1, 9, 37), rng.integers(1, 9, 53)
+
+    def brute(u, v, same, w):
+        out = {}
+        for i in range(len(u["a0"])):
+            for j in range(i + 1 if same else 0, len(v["a0"])):
+                code = [0] * space.n_words
+                for g, (word, at) in zip(space.groups, space.layout, strict=True):
+                    p, q = u[g.left][i], v[g.right][j]
+                    code[word] |= (1 if p == q else 2 if g.ordered and p > q else 0) << at
+                out[tuple(code)] = out.get(tuple(code), 0) + (int(w[0][i] * w[1][j]) if w else 1)
+        return out
+
+    for u, v, same, w in ((x, y, False, None), (x, y, False, heavy), (x, x, True, None), (y, y, True, (heavy[1], heavy[1]))):
+        for fragment in (1, 60, 100_000):
+            words, n = Tile(space, u, v, same, w).counts(fragment)
+            assert {tuple(map(int, k)): int(c) for k, c in zip(words, n, strict=True)} == brute(u, v, same, w)
+
+
+def test_ranking_pruning_and_precision(spark):
+    rows = [("a", 0.9, 0.5, 0.02, 4), ("b", 0.9, 1.0, 0.0, 2), ("c", 0.2, 0.25, 0.01, 8), ("d", 0.5, 0.4, 0.0, 5)]
+    df = spark.createDataFrame(rows, "dc string, coverage double, succinctness double, g1 double, symbols int")
+    names = lambda out: [r.dc for r in out.collect()]
+    assert names(measures.rank(df)) == ["a", "b", "d", "c"] and names(measures.rank(df, "succinctness", 2)) == ["b", "a"]
+    assert names(measures.rank(df, "g1")) == ["b", "d", "c", "a"] and names(measures.rank(df, "g1", best_first=False))[0] == "a"
+    assert names(measures.rank(df, {"coverage": 0.5, "succinctness": 0.5}, 1)) == ["b"] and names(measures.rank(df, ascending=True))[0] == "c"
+    assert sorted(names(measures.prune(df, min_coverage=0.5, max_symbols=4))) == ["a", "b"] and sorted(names(measures.prune(df, max_g1=0.0))) == ["b", "d"]
+    assert tuple(measures.precision_at_k(df, ["b", "c", "x"], 2).first()) == (2, 1, 0.5)
+    assert tuple(measures.precision_at_k(df.limit(0), ["b"], 2).first()) == (2, 0, 0.0)
+
+
+def test_many_comparable_columns(spark):
+    df = spark.createDataFrame([tuple(range(70)), tuple(range(1, 71))], [f"c{i}" for i in range(70)])
+    got = {(r.a, r.b): r.share for r in value_overlap(df, [("c0", "c1"), ("c0", "c69"), ("c68", "c69")]).collect()}
+    assert got == {("c0", "c1"): 1 / 3, ("c0", "c69"): 0.0, ("c68", "c69"): 1 / 3}
+
+
+def test_running_counts_of_large_groups(spark):
+    from dcspark.encode import running_before
+
+    df = spark.range(4_000).selectExpr("case when id % 3 = 0 then null else id % 2 end as k", "id as v", "id % 7 as c")
+    want = sorted(map(str, running_before(df, "v", "c", True, 10_000, ("k",)).select("k", "v", "before").collect()))
+    cut = running_before(df, "v", "c", True, 300, ("k",))
+    assert sorted(map(str, cut.select("k", "v", "before").collect())) == want
+    assert "SinglePartition" not in cut._jdf.queryExecution().toString().split("Physical Plan")[1].split("Window")[0]
+
+
+def test_append_needs_no_nested_loop(spark, small):
+    df = sources.load(spark, small, "customer")
+    enc = rank_encode(df, build_space(df))
+    first = enc.n - 20
+    import dataclasses
+
+    from dcspark.evidence import plans
+
+    old = dataclasses.replace(enc, df=enc.df.filter(f"tid < {first}"), n=first)
+    assert rows(ev.append(ev.dense(old), enc, first)) == rows(ev.dense(enc))
+    kept, plans.BROADCAST_TUPLES = plans.BROADCAST_TUPLES, 10
+    try:
+        out = plans._pair_codes(enc.df, enc.df.filter(f"tid >= {first}"), enc.n, enc, "tid", block=40)
+        assert "NestedLoop" not in out._jdf.queryExecution().toString()
+        assert out.count() == 20 * first + 190
+    finally:
+        plans.BROADCAST_TUPLES = kept
+
+
+def test_sampled_and_frontier_limits(spark, small):
+    from dcspark.cover import SearchLimitExceeded, frontier
+
+    df = sources.load(spark, small, "customer", cols=["c_custkey", "c_nationkey", "c_mktsegment"])
+    got = {r.dc: (r.violations, r.complete) for r in discover.discover(df, "0.05", engine="sampled", sample=40).collect()}
+    exact = {r.dc: r.violations for r in discover.discover(df, "0.05", backend="frontier").collect()}
+    assert got and all(not c for _, c in got.values()) and all(exact.get(d, v) == v for d, (v, _) in got.items())
+    enc = rank_encode(df, build_space(df))
+    with pytest.raises(SearchLimitExceeded):
+        frontier(ev.dense(enc), enc.space, "0", 3, node_limit=5)

@@ -46,22 +46,23 @@ def _global_order(df: DataFrame, keys: list, name: str, n: int, small: int) -> D
     return cut.withColumn("o_part", part).join(F.broadcast(ends.select("o_part", "o_before")), "o_part").withColumn(name, place).drop("o_part", "o_before", token)
 
 
-def running_before(df: DataFrame, value: str, amount: str, ascending: bool = True, small: int = SMALL, keys: tuple[str, ...] = ()) -> DataFrame:
+def running_before(df: DataFrame, value: str, amount: str, ascending: bool = True, small: int = SMALL, keys: tuple[str, ...] = (), kind: str = "decimal(38,0)") -> DataFrame:
     """df (one row per keys and value) with `before`: the sum of `amount` over the values of its
     keys before its own.
 
     Up to `small` rows in one window; beyond, in two levels over a range partitioning by keys and
-    value, so that a key of any size is spread over many tasks."""
-    total = F.sum(F.col(amount).cast("decimal(38,0)"))
+    value, so that a key of any size is spread over many tasks.  `kind` is the sums' type; long will do
+    for numbers of rows."""
+    total = F.sum(F.col(amount).cast(kind))
     key = F.col(value).asc() if ascending else F.col(value).desc()
-    earlier = lambda w: F.coalesce(total.over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("decimal(38,0)"))
+    earlier = lambda w: F.coalesce(total.over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast(kind))
     n = _bounded_count(df, small)
     if n <= small:
         return df.withColumn("before", earlier(Window.partitionBy(*keys).orderBy(key)))
     cut = written(df.repartitionByRange(n // small + 1, *keys, key).withColumn("o_part", F.spark_partition_id()), "running")
     sums = cut.groupBy("o_part", *keys).agg(total.alias("o_sum"))
     one = Window.partitionBy(*keys).orderBy("o_part").rowsBetween(Window.unboundedPreceding, -1)
-    ends = sums.select("o_part", *[F.col(k).alias(f"o_{k}") for k in keys], F.coalesce(F.sum("o_sum").over(one), F.lit(0).cast("decimal(38,0)")).alias("o_before"))
+    ends = sums.select("o_part", *[F.col(k).alias(f"o_{k}") for k in keys], F.coalesce(F.sum("o_sum").over(one), F.lit(0).cast(kind)).alias("o_before"))
     ends = ends.filter("o_before <> 0").withColumnRenamed("o_part", "o_at")  # only keys that go on from an earlier part: at most one a part
     same = F.col("o_part") == F.col("o_at")
     for k in keys:

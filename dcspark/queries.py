@@ -515,6 +515,8 @@ CHECKS = {
     "nation_cross": ("nation", "not(x.n_nationkey = y.n_regionkey)"),
     "orders_key": ("orders", "not(x.o_custkey = y.o_custkey and x.o_orderdate = y.o_orderdate)"),
     "orders_status_order": ("orders", "not(x.o_orderstatus = y.o_orderstatus and x.o_totalprice < y.o_totalprice)"),
+    "orders_date_price": ("orders", "not(x.o_orderdate < y.o_orderdate and x.o_totalprice > y.o_totalprice)"),
+    "orders_status_date_price": ("orders", "not(x.o_orderstatus = y.o_orderstatus and x.o_orderdate <= y.o_orderdate and x.o_totalprice >= y.o_totalprice)"),
     "labels_quality_toxic": ("labels", "not(x.quality = y.quality and x.toxic != y.toxic)"),
     "labels_toxic_quality": ("labels", "not(x.quality != y.quality and x.toxic = y.toxic)"),
     "labels_cross_le": ("labels", "not(x.quality <= y.toxic)"),

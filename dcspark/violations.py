@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from .encode import assign_tid, running_before
 from .model import DenialConstraint, Op, Predicate
+from .storage import written
 
 ORDER = (Op.LT, Op.LE, Op.GT, Op.GE)
 
@@ -67,63 +68,58 @@ def count_order(df: DataFrame, x: list[str], pred: Predicate) -> DataFrame:
     keys = [_c(k).alias(f"k{i}") for i, k in enumerate(x)]
     names = [f"k{i}" for i in range(len(x))]
     side = lambda c, l, r: df.groupBy(*keys, _c(c).alias("v")).agg(F.count("*").alias("n")).select(*names, "v", (F.col("n") * l).alias("ln"), (F.col("n") * r).alias("rn"))
-    rows = side(pred.left, 1, 0).unionByName(side(pred.right, 0, 1)).filter("v is not null").groupBy(*names, "v").agg(F.sum("ln").alias("ln"), F.sum("rn").alias("rn"))
-    greater = pred.op in (Op.GT, Op.GE)
-    rows = running_before(rows, "v", "rn", greater, keys=tuple(names))
-    before = F.col("before")
-    tie = F.col("rn") if pred.op in (Op.LE, Op.GE) else F.lit(0)
-    total = rows.select((F.col("ln") * (before + tie)).alias("p")).agg(F.coalesce(F.sum("p"), F.lit(0)).alias("t"))
+    total = _running_pairs(side(pred.left, 1, 0).unionByName(side(pred.right, 0, 1)).filter("v is not null"), names, pred)
     own = df.agg(F.coalesce(F.sum(_self(pred).cast("long")), F.lit(0)).alias("o"))
     return total.crossJoin(own).select(_one(F.col("t") - F.col("o")))
 
 
+def _running_pairs(rows: DataFrame, names: list[str], pred: Predicate) -> DataFrame:
+    """One row t: over rows (names, v, ln, rn), the pairs of a left and a right tuple of equal names whose v satisfy pred."""
+    rows = running_before(_summed(rows, [*names, "v"]), "v", "rn", pred.op in (Op.GT, Op.GE), keys=tuple(names), kind="long")
+    tie = F.col("rn") if pred.op in (Op.LE, Op.GE) else F.lit(0)
+    return rows.select((F.col("ln").cast("decimal(38,0)") * (F.col("before") + tie)).alias("p")).agg(F.coalesce(F.sum("p"), F.lit(0)).alias("t"))
+
+
+def _summed(rows: DataFrame, names: list[str]) -> DataFrame:
+    return rows.groupBy(*names).agg(F.sum("ln").alias("ln"), F.sum("rn").alias("rn"))
+
+
 def _self(p: Predicate) -> Column:
     a, b = _c(p.left), _c(p.right)
     return {Op.EQ: a == b, Op.NE: a != b, Op.LT: a < b, Op.LE: a <= b, Op.GT: a > b, Op.GE: a >= b}[p.op]
 
 
-def count_dominance(df: DataFrame, x: list[str], p1: Predicate, p2: Predicate, blocks: int = 32) -> DataFrame:
-    """Pairs that agree on x and satisfy two order predicates, by a grid of value blocks.
+def count_dominance(df: DataFrame, x: list[str], p1: Predicate, p2: Predicate) -> DataFrame:
+    """Pairs that agree on x and satisfy two order predicates, by merge counting over the bits of a rank.
 
-    Pairs of blocks in strict order are counted as products of cell sizes; only pairs that share a
-    block in one dimension are compared, a share of about 2/blocks of all."""
-    def cuts(p: Predicate) -> list:
-        values = df.select(_c(p.left).alias("v")).union(df.select(_c(p.right).alias("v"))).filter("v is not null")
-        got = values.agg(F.percentile_approx("v", [i / blocks for i in range(1, blocks)], 10_000).alias("q")).first().q if _numeric(df, p.left) else None
-        if got is None:  # strings and times: cuts from the ranks of a bounded list of distinct values
-            some = [r.v for r in values.distinct().orderBy(F.xxhash64("v")).limit(50 * blocks).collect()]
-            some.sort()
-            got = some[:: max(1, len(some) // blocks)]
-        return sorted(set(got or []))
-
-    def block(c: Column, bounds: list) -> Column:
-        return F.size(F.filter(F.array(*[F.lit(b) for b in bounds]), lambda b: b <= c)) if bounds else F.lit(0)
-
-    b1, b2 = cuts(p1), cuts(p2)
+    Values of the first predicate are ranked within their group of x.  Two ranks in order part at
+    exactly one bit, below a prefix they share, so each row counts once at each bit, and within a
+    group, bit and prefix the second predicate is a running count.  Rows are n log n and no pair is
+    made; equal ranks are one more level where the first predicate allows them."""
     keys = [_c(k).alias(f"k{i}") for i, k in enumerate(x)]
     names = [f"k{i}" for i in range(len(x))]
-    cols = sorted({*x, p1.left, p1.right, p2.left, p2.right})
-    # Tuples that agree on all of them are one, with a weight.
-    rows = assign_tid(df.groupBy(*[_c(c) for c in cols]).agg(F.count("*").alias("v_w")), cols)
-    side = lambda u, v: rows.select("tid", F.col("v_w").cast("decimal(38,0)").alias("w"), *keys, _c(u).alias("u"), _c(v).alias("v")).filter("u is not null and v is not null").withColumn("i", block(F.col("u"), b1)).withColumn("j", block(F.col("v"), b2))
-    left, right = side(p1.left, p2.left), side(p1.right, p2.right)
-    up = lambda p: p.op in (Op.GT, Op.GE)
-    strict = lambda p, c: (F.col(f"x.{c}") > F.col(f"y.{c}")) if up(p) else (F.col(f"x.{c}") < F.col(f"y.{c}"))
-    exact = lambda p, c: {Op.LT: F.col(f"x.{c}") < F.col(f"y.{c}"), Op.LE: F.col(f"x.{c}") <= F.col(f"y.{c}"), Op.GT: F.col(f"x.{c}") > F.col(f"y.{c}"), Op.GE: F.col(f"x.{c}") >= F.col(f"y.{c}")}[p.op]
-    same = [F.col(f"x.{n}").eqNullSafe(F.col(f"y.{n}")) for n in names]
-    both = lambda conds: reduce(lambda p, q: p & q, conds, F.lit(True))
-    cells = lambda d: d.groupBy(*names, "i", "j").agg(F.sum("w").alias("c"))
-    whole = cells(left).alias("x").join(cells(right).alias("y"), both([*same, strict(p1, "i"), strict(p2, "j")])).agg(F.sum(F.col("x.c") * F.col("y.c")).alias("n"))
-    weight = F.sum(F.col("x.w") * F.when(F.col("x.tid") == F.col("y.tid"), F.col("y.w") - 1).otherwise(F.col("y.w"))).alias("n")
-    compared = lambda cond: left.alias("x").join(right.alias("y"), both([*same, *cond, exact(p1, "u"), exact(p2, "v")])).agg(weight)
-    edges = [compared([F.col("x.i") == F.col("y.i")]), compared([F.col("x.j") == F.col("y.j"), F.col("x.i") != F.col("y.i")])]
-    # In the products of cells a tuple that meets itself across columns counts with itself; that goes.
-    selves = left.alias("x").join(right.alias("y"), F.col("x.tid") == F.col("y.tid")).filter(strict(p1, "i") & strict(p2, "j")).agg((-F.sum("x.w")).alias("n"))
-    return reduce(lambda p, q: p.unionAll(q), [whole, *edges, selves]).agg(_one(F.coalesce(F.sum("n"), F.lit(0))))
-
-
-def _numeric(df: DataFrame, c: str) -> bool:
-    return df.schema[c].dataType.typeName() in ("byte", "short", "integer", "long", "float", "double")
+    side = lambda u, v, l, r: df.select(*keys, _c(u).alias("u"), _c(v).alias("v"), F.lit(l).alias("ln"), F.lit(r).alias("rn"))
+    rows = side(p1.left, p2.left, 1, 0).unionByName(side(p1.right, p2.right, 0, 1)).filter("u is not null and v is not null")
+    rows = written(_summed(rows, [*names, "u", "v"]), "dominance")
+    ranks = running_before(rows.select(*names, "u").distinct().withColumn("one", F.lit(1)), "u", "one", keys=tuple(names), kind="long").withColumnRenamed("before", "k").drop("one")
+    top = ranks.groupBy(*names).agg(F.length(F.bin(F.max("k"))).alias("bits"))
+    rows, tie = _same(rows, _same(ranks, top, names), [*names, "u"]), p1.op in (Op.LE, Op.GE)
+    rows = rows.withColumn("bit", F.explode(F.sequence(F.lit(-1 if tie else 0), F.col("bits") - 1)))
+    high = F.expr("shiftright(k, bit) & 1") == (1 if p1.op in (Op.GT, Op.GE) else 0)
+    part = lambda c, here: F.when((F.col("bit") < 0) | here, F.col(c)).otherwise(0).alias(c)
+    rows = rows.select(*names, "bit", F.expr("shiftright(k, bit + 1)").alias("prefix"), "v", part("ln", high), part("rn", ~high)).filter("ln > 0 or rn > 0")
+    nodes = [*names, "bit", "prefix"]  # written, since the running count reads its rows more than once
+    total = _running_pairs(written(_summed(rows, [*nodes, "v"]), "dominance-bits"), nodes, p2)
+    own = df.agg(F.coalesce(F.sum((_self(p1) & _self(p2)).cast("long")), F.lit(0)).alias("o"))
+    return total.crossJoin(own).select(_one(F.col("t") - F.col("o")))
+
+
+def _same(a: DataFrame, b: DataFrame, names: list[str]) -> DataFrame:
+    """a with the columns of b's one row of the same names, nulls equal; without names b is one row."""
+    if not names:
+        return a.crossJoin(F.broadcast(b))
+    b = b.withColumnsRenamed({n: f"s_{n}" for n in names})
+    return a.join(b, reduce(lambda p, q: p & q, [F.col(n).eqNullSafe(F.col(f"s_{n}")) for n in names])).drop(*[f"s_{n}" for n in names])
 
 
 def _join(df: DataFrame, dc: DenialConstraint) -> DataFrame:

@@ -389,3 +389,16 @@ def test_sampled_and_frontier_limits(spark, small):
     enc = rank_encode(df, build_space(df))
     with pytest.raises(SearchLimitExceeded):
         frontier(ev.dense(enc), enc.space, "0", 3, node_limit=5)
+
+
+def test_two_orders_make_no_pairs(spark):
+    rng = random.Random(11)
+    data = [(rng.randint(0, 2), rng.choice([None, *range(6)]), rng.randint(0, 40), rng.choice([0.5, -0.0, 0.0, 2.5, float("nan")])) for _ in range(70)]
+    df = spark.createDataFrame(data, "g long, a long, b long, d double")
+    for text in ("x.a <= y.a and x.b >= y.b", "x.g = y.g and x.b < y.b and x.d >= y.d", "x.d > y.d and x.a > y.b", "x.g = y.g and x.a >= y.b and x.b <= y.a"):
+        out = vio.violation_count(df, f"not({text})")
+        assert out.first().violations == vio.violation_count(df, f"not({text})", "self_join").first().violations, text
+        assert "NestedLoop" not in out._jdf.queryExecution().executedPlan().toString().replace("BroadcastNestedLoopJoin BuildRight, Cross", "")
+    one = spark.createDataFrame([(1, 1), (1, 1), (1, None)], "a long, b long")
+    assert vio.violation_count(one, "not(x.a <= y.a and x.b <= y.b)").first().violations == 2
+    assert vio.violation_count(one, "not(x.a < y.a and x.b <= y.b)").first().violations == 0

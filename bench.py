@@ -1,7 +1,7 @@
 """Headline queries and the experiments' measures; prints one JSON line.
 
     python bench.py                    the headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]
-    python bench.py threads|breakdown|grid|heap   one experiment, a JSON line of its own
+    python bench.py threads|breakdown|grid|heap|engines   one experiment, a JSON line of its own
 """
 
 from __future__ import annotations
@@ -61,7 +61,7 @@ def headline(spark) -> dict[str, float]:
     enc = rank_encode(small, space)
     enc.df.persist().count()
     plans = {
-        "proposed": lambda: ev.dense(enc).count(), "tiled": lambda: ev.tiled(enc).count(), "collapsed": lambda: ev.collapsed(enc).count(),
+        "proposed": lambda: ev.ahead(enc).count(), "dense": lambda: ev.dense(enc).count(), "tiled": lambda: ev.tiled(enc).count(), "collapsed": lambda: ev.collapsed(enc).count(),
         "pairwise_scan": lambda: baselines.pairwise_scan(small, space).count(), "all_predicate_index": lambda: baselines.all_predicate_index(enc).count(),
     }
     for name, fn in plans.items():
@@ -124,6 +124,25 @@ def grid(spark) -> dict[str, float]:
     return {f"{c:g}/{f:g}": round(run(lambda c=c, f=f: ev.tiled(enc, c, f).count()), 3) for c in (10**5, 10**6, 5 * 10**6) for f in (10**3, 5 * 10**3, 10**5) if f <= c}
 
 
+def engines(spark, n: int = 500) -> dict[str, dict[str, float]]:
+    """Seconds of each engine's evidence, of sample-and-refine, and of the search by eps, on prefixes of five tables."""
+    from dcspark import baselines, evidence as ev, sources
+    from dcspark.cover import EvidenceTable, find_covers
+    from dcspark.encode import rank_encode
+    from dcspark.space import build_space
+
+    out = {}
+    for t in ("customer", "part", "documents", "orders", "events"):
+        df = sources.prefix(sources.load(spark, SF, t), n).persist()
+        enc = rank_encode(df, build_space(df, cross=False))
+        enc.df.persist().count()
+        table = EvidenceTable.load(ev.dense(enc), enc.space)
+        plans = {"ahead": lambda e=enc: ev.ahead(e).count(), "dense": lambda e=enc: ev.dense(e).count(), "pairwise_scan": lambda d=df, e=enc: baselines.pairwise_scan(d, e.space).count(), "all_predicate_index": lambda e=enc: baselines.all_predicate_index(e).count(), "sample_and_refine": lambda e=enc: baselines.sample_and_refine(e)}
+        out[t] = {k: round(run(f), 2) for k, f in plans.items()} | {f"search_eps{e}": round(run(lambda x=table, s=enc.space, e=e: find_covers(x, s, e)), 2) for e in ("0", "0.01", "0.05")}
+        print(t, json.dumps(out[t]), file=sys.stderr, flush=True)
+    return out
+
+
 def heap() -> dict[str, str]:
     """The smallest heap, doubling from 256 MB, with which the evidence of 5,000 line items is made."""
     code = "import bench,sys; s=bench.session(4,sys.argv[1]+'m')\nfrom dcspark import evidence as ev, sources\nfrom dcspark.encode import rank_encode\nfrom dcspark.space import build_space\ndf=sources.prefix(sources.load(s,bench.SF,'lineitem'),5000); e=rank_encode(df,build_space(df,cross=False)); print('OK',ev.dense(e).count())"
@@ -143,7 +162,7 @@ def main() -> None:
         return
     spark = session()
     if what:
-        print(json.dumps({what: {"breakdown": breakdown, "grid": grid}[what](spark)}))
+        print(json.dumps({what: {"breakdown": breakdown, "grid": grid, "engines": engines}[what](spark)}))
         return
     q = headline(spark)
     total = sum(v for k, v in q.items() if not k.startswith("mega_"))

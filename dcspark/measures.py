@@ -48,6 +48,16 @@ def satisfied_histogram(evidence: DataFrame, space: PredicateSpace, dcs: list[De
     return masked.crossJoin(F.broadcast(table)).groupBy("dc", "m", k.cast("int").alias("k")).agg(F.sum("cnt").alias("pairs"))
 
 
+def histogram_maps(evidence: DataFrame, space: PredicateSpace, dcs: list[DenialConstraint]) -> DataFrame:
+    """(dc, pairs, shares): coverage in detail, as maps from k to the pairs that satisfy exactly k
+    predicates and, below violation, to their share of all pairs that do not violate."""
+    h = satisfied_histogram(evidence, space, dcs)
+    maps = h.groupBy("dc", "m").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("k", "pairs")))).alias("pairs"))  # at most m + 1 entries
+    ok = F.map_filter("pairs", lambda k, _: k < F.col("m"))
+    maps = maps.withColumn("h_all", F.aggregate(F.map_values(ok), F.lit(0).cast("long"), lambda t, n: t + n))
+    return maps.select("dc", "pairs", F.transform_values(ok, lambda _, n: n / F.col("h_all")).alias("shares"))
+
+
 def coverage(evidence: DataFrame, space: PredicateSpace, dcs: list[DenialConstraint], weight: Callable[[int, int], float] | None = None, strategy: str = "broadcast") -> DataFrame:
     """(dc, coverage): weighted share of non-violating pairs by how many predicates they satisfy."""
     spark = evidence.sparkSession

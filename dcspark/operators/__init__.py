@@ -13,7 +13,7 @@ from ..model import DenialConstraint
 from ..violations import _join, pair_count
 
 __all__ = [
-    "blocks", "cardinality", "cluster_join", "common_predicates", "dc_join", "grid_join", "half_pairs", "interval_join", "nearest_by_rank", "ordered_pairs", "pair_count",
+    "blocks", "cardinality", "cluster_join", "common_predicates", "dc_join", "grid_join", "half_pairs", "interval_join", "nearest_by_rank", "ntile", "ordered_pairs", "pair_count",
     "pair_join", "prefix_counts", "previous_value", "project", "range_join", "same_result", "where",
 ]
 
@@ -66,12 +66,22 @@ def grid_join(a: DataFrame, b: DataFrame, cond: Column, bx: int, by: int) -> Dat
 def range_join(a: DataFrame, b: DataFrame, left: str, right: str, width: int) -> DataFrame:
     """Rows of x and y with x.left > y.right, by whole buckets of `width` and one shared bucket.
 
-    Buckets of whole numbers; the order of buckets decides all but the pairs inside one."""
+    Buckets are whole numbers; two in order part at exactly one bit below a prefix they share, so
+    an equality join of bit and prefix finds the pairs of buckets, and no nested loop is needed."""
     x = a.withColumn("r_b", F.floor(F.col(left) / width)).alias("x")
     y = b.withColumn("r_b", F.floor(F.col(right) / width)).alias("y")
-    inside = x.join(y, (F.col("x.r_b") == F.col("y.r_b")) & (F.col(f"x.{left}") > F.col(f"y.{right}")))
-    across = x.join(y, F.col("x.r_b") > F.col("y.r_b"))
-    return inside.unionAll(across).drop("r_b")
+    inside = x.join(y, (F.col("x.r_b") == F.col("y.r_b")) & (F.col(f"x.{left}") > F.col(f"y.{right}"))).drop("r_b")
+    ends = x.select("r_b").unionAll(y.select("r_b")).agg(F.min("r_b").alias("low"), F.max("r_b").alias("high")).first()
+    bits = 0 if ends.low is None else int(ends.high - ends.low).bit_length()
+    if not bits:
+        return inside
+
+    def parts(df: DataFrame, side: int) -> DataFrame:
+        out = df.withColumn("r_b", F.col("r_b") - F.lit(ends.low)).withColumn("r_bit", F.explode(F.sequence(F.lit(0), F.lit(bits - 1))))
+        return out.filter(F.expr(f"shiftright(r_b, r_bit) & 1 = {side}")).withColumn("r_prefix", F.expr("shiftright(r_b, r_bit + 1)"))
+
+    across = parts(x, 1).alias("x").join(parts(y, 0).alias("y"), (F.col("x.r_bit") == F.col("y.r_bit")) & (F.col("x.r_prefix") == F.col("y.r_prefix")))
+    return inside.unionAll(across.drop("r_b", "r_bit", "r_prefix"))
 
 
 def interval_join(a: DataFrame, b: DataFrame, key: str, ts: str, seconds: int) -> DataFrame:
@@ -127,5 +137,14 @@ def blocks(df: DataFrame, order: list[str], n: int) -> DataFrame:
     return t.withColumn("block", F.floor(F.col("tid") * n / total).cast("int"))
 
 
+def ntile(df: DataFrame, order: list[str], n: int) -> DataFrame:
+    """df with `tile` 1..n as SQL's ntile gives it, the first tiles one row larger; from tuple ids, like blocks."""
+    t, total = assign_tid(df, order), df.count()
+    small, large = divmod(total, n)
+    head = large * (small + 1)
+    rest = F.floor((F.col("tid") - head) / max(small, 1)) + large
+    return t.withColumn("tile", (F.when(F.col("tid") < head, F.floor(F.col("tid") / (small + 1))).otherwise(rest) + 1).cast("int"))
+
+
 def union_all(parts: list[DataFrame]) -> DataFrame:
     return reduce(lambda a, b: a.unionByName(b), parts)

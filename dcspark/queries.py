@@ -437,13 +437,17 @@ RULES = {
 }
 
 
-def _coverage_sql(name: str) -> str:
+def _histogram_cte(name: str) -> str:
     s = static_space(name)
     parts = []
     for text in RULES[name]:
         dc = DenialConstraint.parse(text)
         parts.append(f"SELECT '{dc}' AS dc, {len(dc)} AS m, bit_count(mask & {s.mask_of(dc.predicates)}) AS k, cnt FROM ev")
-    return f"WITH {masks_cte(name)}, h AS ({' UNION ALL '.join(parts)}) SELECT dc, round(sum(CASE WHEN k < m THEN (k + 1.0) / m * cnt END) / sum(CASE WHEN k < m THEN cnt END), 6) AS coverage FROM h GROUP BY dc"
+    return f"{masks_cte(name)}, h AS ({' UNION ALL '.join(parts)})"
+
+
+def _coverage_sql(name: str) -> str:
+    return f"WITH {_histogram_cte(name)} SELECT dc, round(sum(CASE WHEN k < m THEN (k + 1.0) / m * cnt END) / sum(CASE WHEN k < m THEN cnt END), 6) AS coverage FROM h GROUP BY dc"
 
 
 for _t in RULES:
@@ -454,6 +458,12 @@ for _t in RULES:
             _coverage_sql(_t),
         )
 
+    register(
+        f"coverage_histogram_{_t}",
+        lambda spark, d, t=_t: measures.histogram_maps(ev.collapsed(e := encoded(spark, d, t)), e.space, [DenialConstraint.parse(x) for x in RULES[t]]).select("dc", "pairs", F.explode("shares").alias("k", "share")).select("dc", "k", F.col("pairs")[F.col("k")].alias("pairs"), F.round("share", 9).alias("share")),
+        f"WITH {_histogram_cte(_t)}, c AS (SELECT dc, CAST(k AS INTEGER) AS k, CAST(sum(cnt) AS BIGINT) AS pairs FROM h WHERE k < m GROUP BY dc, k) SELECT dc, k, pairs, round(pairs / sum(pairs) OVER (PARTITION BY dc), 9) AS share FROM c",
+    )
+
     def _g1(spark: SparkSession, d: str, t: str) -> DataFrame:
         enc, out = encoded(spark, d, t), []
         e = ev.collapsed(enc)
@@ -758,11 +768,14 @@ register("cardinality_customer", lambda spark, d: op.cardinality(frame(spark, d,
 register("cardinality_approx_customer", lambda spark, d: op.cardinality(frame(spark, d, "customer"), approx=True))
 register("common_predicates_part", lambda spark, d: op.common_predicates(ev.dense(encoded(spark, d, "part")), ["w0"]), f"SELECT bit_and(w0) AS all_w0, bit_or(w0) AS some_w0, bit_xor(w0) AS odd_w0 FROM ({evidence_sql('part')})")
 register("prefix_counts_part", lambda spark, d: op.prefix_counts(sources.load(spark, d, "part"), "p_size"), "SELECT value, n, CAST(coalesce(sum(n) OVER (ORDER BY value ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM (SELECT p_size AS value, count(*) AS n FROM part GROUP BY p_size)")
+register("ntile_customer", lambda spark, d: op.ntile(sources.load(spark, d, "customer", cols=["c_custkey", "c_acctbal"]), ["c_acctbal", "c_custkey"], 7).select("c_custkey", "tile"), "SELECT c_custkey, CAST(ntile(7) OVER (ORDER BY c_acctbal, c_custkey) AS INTEGER) AS tile FROM customer")
 register("blocks_orders", lambda spark, d: op.blocks(frame(spark, d, "orders"), ["o_totalprice", "o_orderkey"], 8).groupBy("block").agg(F.count("*").alias("n"), F.min("o_totalprice").alias("low")), f"SELECT CAST(floor(t * 8 / (SELECT count(*) FROM orders)) AS INTEGER) AS block, count(*) AS n, min(o_totalprice) AS low FROM (SELECT *, row_number() OVER (ORDER BY o_totalprice, o_orderkey) - 1 AS t FROM {frame_sql('orders')}) GROUP BY 1")
 register("pair_count_orders", lambda spark, d: sources.load(spark, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).agg(op.pair_count("n").cast("long").alias("pairs")), "SELECT CAST(sum(n * (n - 1)) AS BIGINT) AS pairs FROM (SELECT count(*) AS n FROM orders GROUP BY o_custkey)")
 register("same_result_engines", lambda spark, d: op.same_result(ev.dense(e := encoded(spark, d, "customer")), ev.collapsed(e)), "SELECT CAST(0 AS BIGINT) AS w0, CAST(0 AS BIGINT) AS cnt, '' AS side WHERE false")
 register("derived_dates_orders", lambda spark, d: op.project(sources.load(spark, d, "orders"), ["o_orderkey"], y="year(o_orderdate)", us="unix_micros(cast(o_orderdate as timestamp))", m="cast(date_trunc('month', o_orderdate) as string)"), "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, epoch_us(o_orderdate) AS us, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d %H:%M:%S') AS m FROM orders")
 register("derived_json_events", lambda spark, d: op.project(sources.load(spark, d, "events"), ["event_id"], k="cast(get_json_object(props, '$.k') as int)"), "SELECT event_id, CAST(regexp_extract(props, '-?[0-9]+') AS INTEGER) AS k FROM events")
+register("derived_json_fields_events", lambda spark, d: op.project(sources.load(spark, d, "events"), ["event_id"], k="from_json(props, 'k int').k", j="to_json(named_struct('event_type', event_type, 'user_id', user_id))"), """SELECT event_id, CAST(regexp_extract(props, '-?[0-9]+') AS INTEGER) AS k, '{"event_type":"' || event_type || '","user_id":' || user_id || '}' AS j FROM events""")
+register("derived_strings_customer", lambda spark, d: op.project(sources.load(spark, d, "customer"), ["c_custkey"], low="lower(trim(c_name))", both="concat_ws('|', c_mktsegment, c_name)", bare="regexp_replace(c_name, '[0-9]+', '#')", far="levenshtein(c_name, c_mktsegment)", digest="md5(c_name)"), "SELECT c_custkey, lower(trim(c_name)) AS low, concat_ws('|', c_mktsegment, c_name) AS \"both\", regexp_replace(c_name, '[0-9]+', '#', 'g') AS bare, CAST(levenshtein(c_name, c_mktsegment) AS INTEGER) AS far, md5(c_name) AS digest FROM customer")
 register("derived_array_embeddings", lambda spark, d: op.project(sources.load(spark, d, "embeddings"), ["vec_id"], e1="cast(element_at(embedding, 1) as double)", n="size(embedding)"), "SELECT vec_id, CAST(embedding[1] AS DOUBLE) AS e1, CAST(len(embedding) AS INTEGER) AS n FROM embeddings")
 register("derived_hash_documents", lambda spark, d: op.project(sources.load(spark, d, "documents"), ["doc_id"], h="sha2(text, 256)"), "SELECT doc_id, sha256(text) AS h FROM documents")
 register("derived_bits_lineitem", lambda spark, d: op.project(sources.load(spark, d, "lineitem").distinct(), ["l_orderkey", "l_linenumber"], code="(l_linenumber << 2) | (l_orderkey & 3)", x="l_orderkey div 7", y="l_orderkey % 7").distinct(), "SELECT DISTINCT l_orderkey, l_linenumber, (l_linenumber << 2) | (l_orderkey & 3) AS code, l_orderkey // 7 AS x, l_orderkey % 7 AS y FROM lineitem")

@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 
 from ..evidence import append, dense
 from ..encode import apply_null_policy, assign_tid, rank_encode
@@ -46,6 +47,11 @@ def violations_by_window(groups: DataFrame) -> DataFrame:
     return groups.groupBy("start").agg(F.sum(F.col("n") * (F.col("n") - 1)).cast("long").alias("violations"))
 
 
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came after the watermark and were left out, by the operators' own count over all batches."""
+    return sum(o["numRowsDroppedByWatermark"] for p in query.recentProgress for o in p["stateOperators"])
+
+
 def drop_duplicate_keys(df: DataFrame, keys: list[str], ts: str = "ts", watermark: str = "10 minutes") -> DataFrame:
     """First tuple of each key within the watermark; a batch keeps one of each key."""
     return df.withWatermark(ts, watermark).dropDuplicatesWithinWatermark(keys) if df.isStreaming else df.dropDuplicates(keys)

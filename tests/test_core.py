@@ -402,3 +402,45 @@ def test_two_orders_make_no_pairs(spark):
     one = spark.createDataFrame([(1, 1), (1, 1), (1, None)], "a long, b long")
     assert vio.violation_count(one, "not(x.a <= y.a and x.b <= y.b)").first().violations == 2
     assert vio.violation_count(one, "not(x.a < y.a and x.b <= y.b)").first().violations == 0
+
+
+def test_range_join_needs_no_nested_loop(spark):
+    from dcspark import operators as op
+
+    rng = random.Random(3)
+    xs, ys = [rng.choice([None, rng.randint(-60, 60)]) for _ in range(40)], [rng.randint(-60, 60) for _ in range(30)]
+    a, b = spark.createDataFrame([(v,) for v in xs], "l long"), spark.createDataFrame([(v,) for v in ys], "r long")
+    for width in (1, 7, 1000):
+        out = op.range_join(a, b, "l", "r", width)
+        assert "NestedLoop" not in out._jdf.queryExecution().executedPlan().toString()
+        assert rows(out) == sorted((x, y) for x in xs for y in ys if x is not None and x > y)
+    assert op.range_join(a.limit(0), b.limit(0), "l", "r", 5).count() == 0
+
+
+def test_tiles_as_sql(spark):
+    from dcspark import operators as op
+
+    for n, k in ((10, 3), (9, 3), (2, 5), (0, 4)):
+        df = spark.range(n).withColumnRenamed("id", "v")
+        want = [r.t for r in df.selectExpr(f"ntile({k}) over (order by v) as t", "v").orderBy("v").collect()]
+        assert [r.tile for r in op.ntile(df, ["v"], k).orderBy("v").collect()] == want
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from dcspark import streaming
+
+    made = spark.sql("select timestamp'2024-01-01 10:00:00' as ts, 1L as user_id union all select timestamp'2024-01-01 12:00:00', 1L")
+    made.coalesce(1).write.parquet(str(tmp_path / "in"))
+    out, at = str(tmp_path / "out"), str(tmp_path / "at")
+
+    def go():
+        stream = spark.readStream.schema(made.schema).parquet(str(tmp_path / "in"))
+        q = streaming.key_groups(stream, ["user_id"], "1 hour").writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", at).trigger(availableNow=True).start()
+        q.awaitTermination()
+        return q
+
+    assert streaming.late_rows(go()) == 0
+    late = spark.sql("select timestamp'2024-01-01 10:05:00' as ts, 1L as user_id union all select timestamp'2024-01-01 15:00:00', 1L")
+    late.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    assert streaming.late_rows(go()) == 1
+    assert [(str(r.start), r.n) for r in spark.read.parquet(out).orderBy("start").collect()] == [("2024-01-01 10:00:00", 1), ("2024-01-01 12:00:00", 1)]

@@ -185,7 +185,7 @@ def ahead(enc: Encoded, chunk: int = CHUNK, fragment: int = FRAGMENT, parallelis
     side = lambda other, name: blocks.withColumn(other, F.explode(F.sequence(F.lit(0), F.lit(k - 1)))).withColumnRenamed("block", name)
     both = space.mirrored is None  # then each order of two blocks is a tile of its own
     x = side("j", "i")
-    y = side("i", "j")
+    y = side("i", "j").withColumnsRenamed({"ranks": "y_ranks", "heavy": "y_heavy"})  # names of its own: shared ones are pruned from one side
     if not both:
         x, y = x.filter("i <= j"), y.filter("i <= j")
     # Dealt out explicitly: tiles are few and small beside the work in them.
@@ -193,16 +193,16 @@ def ahead(enc: Encoded, chunk: int = CHUNK, fragment: int = FRAGMENT, parallelis
     parts = parallelism or max(1, min(cells, max(min(4 * cores, 1 + enc.pairs // 200_000), k * k // 8)))
     x, y = x.repartition(parts, "i", "j"), y.repartition(parts, "i", "j")
 
-    def arrays(t: pa.Table) -> tuple[dict[str, np.ndarray], np.ndarray]:
-        data = np.frombuffer(t.column("ranks")[0].as_py(), np.int32).reshape(len(names), -1)
-        return dict(zip(names, data, strict=True)), np.frombuffer(t.column("heavy")[0].as_py(), np.int64)
+    def arrays(t: pa.Table, prefix: str = "") -> tuple[dict[str, np.ndarray], np.ndarray]:
+        data = np.frombuffer(t.column(f"{prefix}ranks")[0].as_py(), np.int32).reshape(len(names), -1)
+        return dict(zip(names, data, strict=True)), np.frombuffer(t.column(f"{prefix}heavy")[0].as_py(), np.int64)
 
     schema = ", ".join(f"{w} long" for w in (*space.words, "cnt"))
 
     def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows or not right.num_rows:  # a block without tuples
             return pa.table({w: pa.array([], pa.int64()) for w in (*space.words, "cnt")})
-        (a, wa), (b, wb) = arrays(left), arrays(right)
+        (a, wa), (b, wb) = arrays(left), arrays(right, "y_")
         same = key[0].as_py() == key[1].as_py()
         heavy = (wa, wb) if weight else None
         words, n = Tile(space, a, b, same, heavy).counts(fragment)

@@ -444,3 +444,11 @@ def test_late_rows_are_counted(spark, tmp_path):
     late.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     assert streaming.late_rows(go()) == 1
     assert [(str(r.start), r.n) for r in spark.read.parquet(out).orderBy("start").collect()] == [("2024-01-01 10:00:00", 1), ("2024-01-01 12:00:00", 1)]
+
+
+def test_tiles_under_column_pruning(spark, small):
+    df = sources.load(spark, small, "customer")
+    enc = rank_encode(df, build_space(df, cross=False))
+    want = ev.dense(enc)
+    assert ev.ahead(enc).count() == want.count()
+    assert rows(ev.ahead(enc).select("cnt")) == rows(want.select("cnt"))

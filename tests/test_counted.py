@@ -59,3 +59,45 @@ def test_few_distinct_tuples_are_taken_together(spark, small, monkeypatch):
     monkeypatch.setattr(tiles, "COUNTED_PAIRS", n * n)
     assert enc.pairs // 2 >= n * n and (found := ev.without_pairs(enc)) is not None
     assert rows(found) == rows(ev.ahead(enc)) == rows(ev.collapsed(enc))
+
+
+def test_append_without_pairs(spark, small, many):
+    enc = encoded(spark, small, "events")
+    first = enc.n - enc.n // 4
+    old = plans.Encoded(enc.df.filter(f"tid < {first}"), first, enc.space, enc.column)
+    assert rows(ev.append(ev.tiled(old), enc, first)) == rows(ev.tiled(enc))
+
+
+def test_projected_evidence(spark, small):
+    """Fewer attributes from the evidence of all, as attribute scaling takes them."""
+    from dcspark.encode import rank_encode
+    from dcspark.queries import columns, frame, static_space
+
+    enc = encoded(spark, small, "customer")
+    for some in (["c_custkey", "c_acctbal"], ["c_name", "c_mktsegment", "c_nationkey"]):
+        part = static_space("customer", [c for c, _ in columns("customer") if c in some])
+        assert rows(ev.project(ev.tiled(enc), enc.space, part)) == rows(ev.tiled(rank_encode(frame(spark, small, "customer"), part)))
+
+
+def test_residual_takes_equal_tuples_together(spark):
+    """A hundred thousand equal tuples are no ten billion pairs; nulls satisfy nothing."""
+    from dcspark import violations as vio
+
+    df = spark.createDataFrame([("a", "b", 1), ("b", "a", 1), ("b", "b", 2), ("b", "b", 2), (None, "a", 3)], "p string, q string, v long")
+    rule = "not(x.p = y.q and x.v != y.v)"
+    want = df.crossJoin(df.toDF("a", "b", "w")).filter("p = b and v <> w").count()
+    assert vio.violation_count(df, rule).first().violations == want > 0
+    rule = "not(x.p = y.q and x.v <= y.v)"  # ("b", "b", 2) would match itself
+    own = df.filter("p = q").count()
+    assert vio.violation_count(df, rule).first().violations == df.crossJoin(df.toDF("a", "b", "w")).filter("p = b and v <= w").count() - own
+    big = spark.range(100_000).selectExpr("'a' as p", "'a' as q", "id % 2 as v")
+    assert vio.violation_count(big, "not(x.p = y.q and x.v != y.v)").first().violations == 2 * 50_000**2
+
+
+def test_holds_counts_two_orders(spark, monkeypatch):
+    from dcspark import violations as vio
+
+    monkeypatch.setattr(vio, "_join", None)  # no pair is made
+    df = spark.createDataFrame([(i, i // 2) for i in range(50)], "a long, b long")
+    assert vio.holds(df, "not(x.a < y.a and x.b > y.b)")
+    assert not vio.holds(df, "not(x.a < y.a and x.b >= y.b)")

@@ -101,3 +101,9 @@ def test_holds_counts_two_orders(spark, monkeypatch):
     df = spark.createDataFrame([(i, i // 2) for i in range(50)], "a long, b long")
     assert vio.holds(df, "not(x.a < y.a and x.b > y.b)")
     assert not vio.holds(df, "not(x.a < y.a and x.b >= y.b)")
+
+
+def test_blocks_are_few():
+    """The tuples of all blocks are written once for every block, so 600,000 make some twenty blocks."""
+    assert -(-600_000 // tiles.block_rows(600_000, tiles.CHUNK, 8)) <= 20
+    assert tiles.block_rows(15_000, tiles.CHUNK, 8) < 1_000  # and few tuples still go to every core

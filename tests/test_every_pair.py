@@ -63,6 +63,14 @@ def test_scans_as_bits(spark, small, many, name):
     assert rows(plan) == rows(ev.naive(df, space)) == want
 
 
+def test_long_texts_stay_behind(spark, small):
+    """Texts of many kilobytes are not sorted and dealt out; equal ones stay equal, and no others."""
+    df, space = frame(spark, small, "documents"), static_space("documents")
+    short = competitors._short(df, space)
+    assert short.selectExpr("max(length(text)) AS n").first().n == 64
+    assert short.select("text").distinct().count() == df.select("text").distinct().count() and short.columns == df.columns
+
+
 @pytest.mark.parametrize("name", ["supplier", "labels"])
 def test_index_by_tiles(spark, small, many, name):
     enc = encoded(spark, small, name)

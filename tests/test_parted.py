@@ -26,14 +26,15 @@ def every_pair(cols):
 
 def test_four_signs(monkeypatch):
     rng = np.random.default_rng(8)
-    monkeypatch.setattr(cut, "STRIP", 200)
+    for name, value in (("STRIP", 200), ("SPLIT", 100), ("PART", 60)):
+        monkeypatch.setattr(cut, name, value)
     for n, spans in ((700, (700, 60, 9000, 17)), (1, (9, 9, 9, 9)), (450, (2, 3, 4, 5)), (450, (450, 1, 9, 9))):
         cols = [rng.integers(0, s, n) for s in spans]
         cols[2] += cols[0] * spans[2] // spans[0]
-        assert cut.four_bits(cols) == every_pair(cols)
+        assert cut.four_bits(cols) == cut.four_cut(cols) == every_pair(cols)
         group = sums._dense(rng.integers(0, 3, n) * rng.integers(0, 30, n))
         assert cut.four_within(group, cols) == sum(every_pair([c[group == g] for c in cols]) for g in range(group.max() + 1))
-        monkeypatch.setattr(cut, "DIRECT", 10)
+        monkeypatch.setattr(cut, "DIRECT", 0)
         marks = [(c % 7).astype(np.uint8) for c in cols]
         assert cut.coarse_four(marks, [7] * 4) == every_pair([m.astype(int) for m in marks])
         assert cut.coarse_two(*marks[:2], 7, 7) == every_pair([m.astype(int) for m in marks[:2]])

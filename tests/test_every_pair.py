@@ -36,6 +36,20 @@ def test_tiles_agree(monkeypatch, kind, name):
         assert counts(kind(space, x, x, True)) == counts(ev.Tile(space, x, x, True))
 
 
+@pytest.mark.parametrize("name", ["labels", "supplier", "events"])
+def test_shared_lists(monkeypatch, name):
+    """Tuples alike in all attributes but one share the lists of those, and no pair is looked at."""
+    rng, space = np.random.default_rng(7), static_space(name)
+    x, y = ({a: rng.integers(0, 99 if i == 0 else 3, n).astype(np.int32) for i, a in enumerate(space.columns)} for n in (150, 240))
+    want = counts(Indexed(space, x, y, False))
+    assert want == counts(ev.Tile(space, x, y, False))
+    monkeypatch.setattr(competitors, "SHARED", 0)
+    assert Indexed(space, x, y, False).ranges() is None and counts(Indexed(space, x, y, False)) == want
+    monkeypatch.setattr(competitors, "SHARED", 10_000)
+    monkeypatch.setattr(Indexed, "masks", lambda self, row, index=None, made=Indexed.masks: made(self, row, index) if index is not None else 1 / 0)
+    assert counts(Indexed(space, x, y, False)) == want
+
+
 def test_distinct_masks():
     rng = np.random.default_rng(6)
     for few in (20, 5_000):  # the second shares places of the table

@@ -8,8 +8,10 @@ import pytest
 
 from dcspark import baselines, evidence as ev, violations as vio
 from dcspark.baselines.competitors import Indexed, distinct_masks
+from dcspark.encode import rank_encode
 from dcspark.evidence.ahead import merged
 from dcspark.queries import encoded, frame, static_space
+from dcspark.space import build_space
 
 bits, competitors, plans = (import_module(f"dcspark.{m}") for m in ("evidence.bits", "baselines.competitors", "evidence.plans"))
 
@@ -93,6 +95,15 @@ def test_index_by_tiles(spark, small, many, name):
     assert rows(plan) == rows(ev.tiled(enc))
 
 
+def test_sparse_by_tiles(spark):
+    """Lists that name most of two million pairs several times are not written out."""
+    df = spark.range(2000).selectExpr("id AS a", "id * 7 % 300 AS b", "string(id % 9) AS c")
+    enc = rank_encode(df, build_space(df, cross=False))
+    plan = ev.sparse(enc)
+    assert "pair_id" not in plan._jdf.queryExecution().toString()
+    assert rows(plan) == rows(ev.tiled(enc))
+
+
 def test_self_join_as_bits(spark, monkeypatch):
     rng = random.Random(12)
     data = [(rng.choice([None, *range(9)]), rng.choice([0.5, -0.0, 0.0, 2.5, float("nan")]), rng.choice(["", "a", "b", None]), i) for i in range(60)]

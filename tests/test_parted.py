@@ -1,11 +1,12 @@
 """Evidence of large tables, by coarse and fine signs."""
 
+import threading
 from importlib import import_module
 
 import numpy as np
 import pytest
 
-from dcspark import evidence as ev
+from dcspark import encode, evidence as ev
 from dcspark.encode import rank_encode
 from dcspark.queries import encoded
 from dcspark.space import build_space
@@ -58,3 +59,19 @@ def test_one_value_of_most_tuples(spark):
     enc = rank_encode(df, build_space(df, cross=False))
     assert cut.parted(enc, buckets=8, most=100) is None
     assert rows(cut.parted(enc, buckets=8)) == rows(ev.counted(enc)) == rows(ev.tiled(enc))
+
+
+def test_columns_ranked_at_once(spark, monkeypatch):
+    """Columns of a large table do not wait for each other."""
+    df = spark.range(60).selectExpr("id AS a", "id * 7 % 13 AS b", "string(id % 5) AS c")
+    space = build_space(df, cross=False)
+    want = rows(rank_encode(df, space).df)
+    both, made = threading.Barrier(2, timeout=60), encode.dictionary
+
+    def dictionary(df, cols, small):
+        if cols[0] in "ab":
+            both.wait()
+        return made(df, cols, small)
+
+    monkeypatch.setattr(encode, "dictionary", dictionary)
+    assert rows(rank_encode(df, space, small=20).df) == want

@@ -9,7 +9,7 @@ import pytest
 from dcspark import encode, evidence as ev
 from dcspark.encode import rank_encode
 from dcspark.queries import encoded
-from dcspark.space import build_space
+from dcspark.space import build_space, value_overlap
 
 sums, cut = (import_module(f"dcspark.evidence.{m}") for m in ("counted", "parted"))
 
@@ -75,3 +75,11 @@ def test_columns_ranked_at_once(spark, monkeypatch):
 
     monkeypatch.setattr(encode, "dictionary", dictionary)
     assert rows(rank_encode(df, space, small=20).df) == want
+
+
+def test_overlap_without_lists(spark):
+    """The columns that hold a value are bits, which are combined before the shuffle without sorting."""
+    df = spark.range(90).selectExpr("id AS a", "id % 30 + 15 AS b", "nullif(id % 60, 7) AS c")
+    found = value_overlap(df, [("a", "b"), ("a", "c"), ("b", "c")])
+    assert "collect_set" not in found._jdf.queryExecution().toString()
+    assert [(r.common, r.distinct_a, r.distinct_b) for r in found.orderBy("a", "b").collect()] == [(30, 90, 30), (59, 90, 59), (30, 30, 59)]

@@ -6,12 +6,12 @@ from importlib import import_module
 import numpy as np
 import pytest
 
-from dcspark import encode, evidence as ev
+from dcspark import encode, evidence as ev, streaming
 from dcspark.encode import rank_encode
 from dcspark.queries import encoded
 from dcspark.space import build_space, value_overlap
 
-sums, cut = (import_module(f"dcspark.evidence.{m}") for m in ("counted", "parted"))
+sums, cut, tiles = (import_module(f"dcspark.evidence.{m}") for m in ("counted", "parted", "ahead"))
 
 
 def rows(df):
@@ -83,3 +83,15 @@ def test_overlap_without_lists(spark):
     found = value_overlap(df, [("a", "b"), ("a", "c"), ("b", "c")])
     assert "collect_set" not in found._jdf.queryExecution().toString()
     assert [(r.common, r.distinct_a, r.distinct_b) for r in found.orderBy("a", "b").collect()] == [(30, 90, 30), (59, 90, 59), (30, 30, 59)]
+
+
+def test_stream_counts_once(spark, small, monkeypatch):
+    """A large batch is not counted with all tuples and then with the earlier ones again; a small one is appended."""
+    enc = encoded(spark, small, "events")
+    keep, table = streaming.EvidenceStream(enc.space), spark.read.parquet(f"{small}/events.parquet").select(*enc.space.columns)
+    monkeypatch.setattr(streaming, "COUNTED_PAIRS", 10)
+    monkeypatch.setattr(tiles, "COUNTED_PAIRS", 10)
+    monkeypatch.setattr(streaming, "append", None)
+    for k in range(2):
+        keep.update(table.filter(f"event_id % 2 = {k}"), k)
+    assert rows(keep.evidence) == rows(ev.tiled(enc))

@@ -5,10 +5,11 @@ from .corrections import all_fixes, corrections, fix_count, fix_mask, fix_words,
 from .ahead import Tile, ahead, collapse, distinct_codes, over_tiles, without_pairs
 from .bits import Sliced
 from .counted import countable, counted
+from .grouped import Grouped, grouped
 from .parted import parted
 from .plans import append, collapsed, dense, naive, sampled, sparse, tiled, tiles
 
 __all__ = [
-    "Sliced", "Tile", "ahead", "all_fixes", "append", "collapse", "collapsed", "corrections", "count_evidence", "countable", "counted", "dense", "distinct_codes", "evidence_profile", "evidence_ratio", "expand", "fix_count", "fix_mask", "fix_words", "mask_evidence", "merge_evidence",
+    "Grouped", "Sliced", "Tile", "ahead", "all_fixes", "append", "collapse", "collapsed", "corrections", "count_evidence", "countable", "counted", "dense", "distinct_codes", "evidence_profile", "evidence_ratio", "expand", "fix_count", "fix_mask", "fix_words", "grouped", "mask_evidence", "merge_evidence",
     "mirror_code", "multiplicity", "naive", "over_tiles", "parted", "presumed_evidence", "project", "reconstruct", "sampled", "sparse", "state_code", "state_corrections", "tiled", "tiles", "without_pairs",
 ]
